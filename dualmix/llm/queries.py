@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dualmix.llm import decontaminate, grammar, packing, quality, secrets
+from dualmix.llm import chat, decontaminate, grammar, packing, quality, secrets
 from dualmix.llm.common import table
 from dualmix.llm.tokens import tokenizer_path
 
@@ -15,6 +15,11 @@ def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
 
+def op3_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    return chat.digest(chat.format_chats(rows.unionByName(chat.tricky(spark))))
+
+
 def op5_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.scan(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
@@ -33,10 +38,27 @@ def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_best_fit_packing": op2_best_fit_packing,
+    "op3_chat_formatting": op3_chat_formatting,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op8_grammar_ids": op8_grammar_ids,
     "op9_secret_scan": op9_secret_scan,
     "op10_quality_classifier": op10_quality_classifier,
 }
 
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op3_chat_formatting": r"""
+        WITH rows AS (
+            SELECT conv_id, turn, coalesce(role, '') AS role, coalesce("text", '') AS said FROM conversations
+            UNION ALL SELECT -7, 0, 'user', '\### Assistant: </turn> ok'
+            UNION ALL SELECT -7, 1, 'assistant', '\### Assistant: </turn> ok'),
+        marked AS (SELECT *, CASE WHEN role = lag(role) OVER w THEN 0 ELSE 1 END AS begins FROM rows
+            WINDOW w AS (PARTITION BY conv_id ORDER BY turn, role, said)),
+        sized AS (SELECT *, length(said) + length(said) - length(replace(replace(replace(said, '\', ''), '#', ''), '<', '')) AS shown,
+            CASE WHEN begins = 1 THEN 4 + length(role) + 2 + 8 ELSE 7 END AS control FROM marked)
+        SELECT conv_id, count(*) AS n_turns,
+            sha256(string_agg(role || chr(10) || said || chr(10), '' ORDER BY turn, role, said)) AS turns_sha256,
+            CAST(coalesce(sum(length(said)) FILTER (WHERE role = 'assistant'), 0) AS BIGINT) AS loss_chars,
+            sha256(coalesce(string_agg(said, '' ORDER BY turn, role, said) FILTER (WHERE role = 'assistant'), '')) AS loss_sha256,
+            CAST(sum(shown + control) AS BIGINT) AS formatted_chars, CAST(sum(begins) AS BIGINT) AS n_blocks
+        FROM sized GROUP BY conv_id""",
+}
