@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dualmix.llm import chat, decontaminate, fingerprint, grammar, packing, quality, secrets
+from dualmix.llm import chat, decontaminate, fingerprint, grammar, neardup, packing, quality, secrets
 from dualmix.llm.common import table
 from dualmix.llm.tokens import tokenizer_path
 
@@ -20,6 +20,10 @@ def op3_chat_formatting(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.digest(chat.format_chats(rows.unionByName(chat.tricky(spark))))
 
 
+def op4_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return neardup.classes(table(spark, sf_dir, "documents"))
+
+
 def op5_benchmark_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest(decontaminate.scan(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark")))
 
@@ -43,6 +47,7 @@ def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_chat_formatting": op3_chat_formatting,
+    "op4_near_duplicates": op4_near_duplicates,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op6_document_fingerprints": op6_document_fingerprints,
     "op8_grammar_ids": op8_grammar_ids,
