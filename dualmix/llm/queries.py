@@ -6,11 +6,15 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
-from dualmix.llm import chat, decontaminate, fingerprint, grammar, neardup, packing, quality, secrets
+from dualmix.llm import chat, decontaminate, fingerprint, grammar, neardup, packing, quality, secrets, substrings
 from dualmix.llm.common import table
 from dualmix.llm.tokens import tokenizer_path
 
 
+def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return substrings.deduplicate(table(spark, sf_dir, "documents"))
+
+
 def op2_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"), tokenizer_path("byte_bpe_50k.json"))
 
@@ -45,6 +49,7 @@ def op10_quality_classifier(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
+    "op1_substring_dedup": op1_substring_dedup,
     "op2_best_fit_packing": op2_best_fit_packing,
     "op3_chat_formatting": op3_chat_formatting,
     "op4_near_duplicates": op4_near_duplicates,
@@ -56,6 +61,34 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
 }
 
 ORACLES: dict[str, str] = {
+    "op1_substring_dedup": r"""
+        WITH split AS (SELECT doc_id, list_filter(regexp_split_to_array(coalesce("text", ''), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w FROM documents),
+        word AS (SELECT doc_id, unnest(w) AS word, generate_subscripts(w, 1) AS p FROM split),
+        wind AS (SELECT doc_id, p, array_to_string(w[p:p+34], ' ') AS said
+            FROM (SELECT doc_id, w, unnest(generate_series(1, len(w) - 34)) AS p FROM split)),
+        twice AS (SELECT doc_id, p FROM (SELECT doc_id, p, count(*) OVER (PARTITION BY said) AS n FROM wind) WHERE n > 1),
+        marked AS (SELECT word.doc_id, word.p, word.word, max(CASE WHEN twice.p IS NULL THEN 0 ELSE 1 END)
+                OVER (PARTITION BY word.doc_id ORDER BY word.p ROWS BETWEEN 34 PRECEDING AND CURRENT ROW) AS gone
+            FROM word LEFT JOIN twice ON word.doc_id = twice.doc_id AND word.p = twice.p),
+        kept AS (SELECT doc_id, sum(gone) AS n, string_agg(word, ' ' ORDER BY p) FILTER (WHERE gone = 0) AS said FROM marked GROUP BY doc_id)
+        SELECT split.doc_id, CAST(len(w) AS BIGINT) AS n_words, CAST(coalesce(kept.n, 0) AS BIGINT) AS n_removed, sha256(coalesce(kept.said, '')) AS kept_sha256
+        FROM split LEFT JOIN kept ON split.doc_id = kept.doc_id""",
+    "op5_benchmark_decontamination": r"""
+        WITH doc AS (SELECT doc_id, list_filter(regexp_split_to_array(lower_ascii, '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '') AS w
+            FROM (SELECT doc_id, translate(coalesce("text", ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS lower_ascii FROM documents)),
+        item AS (SELECT item_id, list_filter(regexp_split_to_array(lower_ascii, '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '') AS w
+            FROM (SELECT item_id, translate(coalesce("text", ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz') AS lower_ascii FROM benchmark)),
+        pattern AS (SELECT DISTINCT item_id, least(len(w), 10) AS n, array_to_string(w[p:p+9], ' ') AS said
+            FROM (SELECT item_id, w, unnest(generate_series(1, greatest(1, len(w) - 9))) AS p FROM item WHERE len(w) > 0)),
+        sizes AS (SELECT DISTINCT n FROM pattern),
+        spot AS (SELECT doc_id, sizes.n, p, array_to_string(w[p:p+sizes.n-1], ' ') AS said
+            FROM (SELECT doc_id, w, unnest(generate_series(1, len(w))) AS p FROM doc), sizes WHERE p + sizes.n - 1 <= len(w)),
+        hit AS (SELECT spot.doc_id, spot.p, spot.n, pattern.item_id FROM spot JOIN pattern ON spot.n = pattern.n AND spot.said = pattern.said),
+        words AS (SELECT doc_id, count(DISTINCT place) AS n_hit FROM (SELECT doc_id, unnest(generate_series(p, p + n - 1)) AS place FROM hit) GROUP BY doc_id),
+        items AS (SELECT doc_id, count(*) AS n_items, string_agg(item, ',' ORDER BY item) AS listed FROM (SELECT DISTINCT doc_id, CAST(item_id AS VARCHAR) AS item FROM hit) GROUP BY doc_id)
+        SELECT doc.doc_id, CAST(len(w) AS BIGINT) AS n_words, coalesce(n_hit, 0) AS n_hit, coalesce(n_items, 0) AS n_items,
+            sha256(coalesce(listed, '')) AS items_sha256, coalesce(n_hit, 0) > 0 AS contaminated
+        FROM doc LEFT JOIN words ON doc.doc_id = words.doc_id LEFT JOIN items ON doc.doc_id = items.doc_id""",
     "op3_chat_formatting": r"""
         WITH rows AS (
             SELECT conv_id, turn, coalesce(role, '') AS role, coalesce("text", '') AS said FROM conversations
