@@ -50,8 +50,10 @@ def compress(ids: np.ndarray, bounds: np.ndarray, first: int = FIRST_PAIR, room:
         often = (np.bincount(slot, minlength=1 << _SLOTS) >= least)[slot]
         often &= ~last[:-1]
         at = np.flatnonzero(often)
-        names, which, counts = np.unique(key[at], return_inverse=True, return_counts=True)
-        order = np.argsort(-counts, kind="stable")
+        coded = pa.array(key[at]).dictionary_encode()
+        names, which = coded.dictionary.to_numpy(), coded.indices.to_numpy()
+        counts = np.bincount(which, minlength=len(names))
+        order = np.lexsort((names, -counts))
         order = order[counts[order] >= least][: room - known]
         if not len(order):
             break
@@ -63,9 +65,12 @@ def compress(ids: np.ndarray, bounds: np.ndarray, first: int = FIRST_PAIR, room:
         nxt = np.append(r[2:], len(names) + 1)
         take = (mine < len(order)) & (mine < prev) & (mine <= nxt)
         here = np.flatnonzero(take)
-        new, used = np.unique(mine[here], return_inverse=True)
-        if not len(new):
+        if not len(here):
             break
+        some = np.zeros(len(order), bool)
+        some[mine[here]] = True
+        new = np.flatnonzero(some)
+        used = (np.cumsum(some) - 1)[mine[here]]
         name = names[order[new]]
         pairs.append(np.stack([name >> 17, name & 0x1FFFF], 1))
         seq[here] = first + known + used
@@ -78,17 +83,23 @@ def compress(ids: np.ndarray, bounds: np.ndarray, first: int = FIRST_PAIR, room:
     return seq, np.append(0, np.flatnonzero(last) + 1), table
 
 
+def sizes(pairs: np.ndarray, first: int = FIRST_PAIR) -> list[int]:
+    """How many ids each pair stands for."""
+    out: list[int] = []
+    for a, b in pairs.tolist():
+        out.append((1 if a < first else out[a - first]) + (1 if b < first else out[b - first]))
+    return out
+
+
 def expansions(pairs: np.ndarray, first: int = FIRST_PAIR) -> tuple[np.ndarray, np.ndarray]:
     """Ids that each pair stands for, one after another, and their offsets."""
-    size = np.ones(first + len(pairs), np.int64)
-    for k, (a, b) in enumerate(pairs.tolist()):
-        size[first + k] = size[a] + size[b]
-    at = np.append(0, np.cumsum(size[first:]))
+    size = sizes(pairs, first)
+    at = np.append(0, np.cumsum(np.array(size, np.int64)))
     flat = np.empty(at[-1], np.uint32)
     for k, (a, b) in enumerate(pairs.tolist()):
         i = at[k]
         for s in (a, b):
-            n = size[s]
+            n = 1 if s < first else size[s - first]
             flat[i : i + n] = s if s < first else flat[at[s - first] : at[s - first] + n]
             i += n
     return flat, at
@@ -96,7 +107,7 @@ def expansions(pairs: np.ndarray, first: int = FIRST_PAIR) -> tuple[np.ndarray,
 
 def dump(docs: np.ndarray, ids: np.ndarray, bounds: np.ndarray) -> bytes:
     seq, seq_bounds, pairs = compress(ids, bounds)
-    size = np.diff(expansions(pairs)[1])
+    size = np.array(sizes(pairs), np.int64)
     wide = "<u4" if len(seq) and seq.max() >= 1 << 16 else "<u2"
     head = struct.pack("<4sIIIB", MAGIC, len(docs), len(seq), len(pairs), 2 if wide == "<u2" else 4)
     return b"".join([head, docs.astype("<i8").tobytes(), bounds.astype("<i8").tobytes(), seq_bounds.astype("<u4").tobytes(), pairs.astype("<u4").tobytes(), size.astype("<u4").tobytes(), seq.astype(wide).tobytes()])

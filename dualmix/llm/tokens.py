@@ -150,11 +150,15 @@ class Encoder:
         np.cumsum(size, out=before[1:])
         extra = 0 if end is None else 1
         bounds = before[first] + extra * np.arange(len(off))
+        kind = np.int32 if max(self.used, before[-1]) < 1 << 31 else np.int64
+        where = np.repeat((begin - before[:-1]).astype(kind), size)
+        where += np.arange(before[-1], dtype=kind)
+        found = self.ids.take(where)
+        if not extra:
+            return found, bounds
         out = np.empty(bounds[-1], np.uint32)
-        if extra:
-            out[bounds[1:] - 1] = end
-        if len(size):
-            text_of = np.repeat(np.arange(len(off) - 1), np.diff(first))
-            n = np.arange(before[-1])
-            out[n + np.repeat(text_of * extra, size)] = self.ids[n + np.repeat(begin - before[:-1], size)]
+        inner = np.ones(len(out), bool)
+        inner[bounds[1:] - 1] = False
+        out[inner] = found
+        out[bounds[1:] - 1] = end
         return out, bounds
