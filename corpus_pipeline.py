@@ -1,30 +1,67 @@
-"""A corpus pipeline: the stages of STAGES in order, each written as Parquet and read again."""
+"""A corpus pipeline: the stages of STAGES in order, each written as Parquet and read again.
+
+Documents that the quality classifier rejects go, one document of each near-duplicate class stays, documents
+that hold benchmark passages go, secrets are masked, and what is left is packed into sequences. All stages but the
+last return the columns of documents.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from dualmix.llm import packing
+from dualmix.llm import decontaminate, neardup, packing, quality, secrets
 from dualmix.llm.common import Stored, table
 from dualmix.llm.tokens import tokenizer_path
 
+#: The classifier, the signatures and the packing are beyond SQL; the tests hold the result against brute force.
 ORACLE_SQL = None
 
 
+def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keep documents that score at least the threshold; the model learns from ``docs`` that are labelled."""
+    model = quality.train(docs, table(spark, sf_dir, "labels"))
+    return quality.score(docs, model, docs.columns).where(F.col("score") >= quality.THRESHOLD).drop("score")
+
+
+def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Keep the first document of each near-duplicate class."""
+    return neardup.keep_one(docs)
+
+
+def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Drop documents that hold a window of a benchmark item."""
+    return decontaminate.keep_clean(docs, table(spark, sf_dir, "benchmark"))
+
+
+def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Mask secrets in the texts; every document stays."""
+    return secrets.redact(docs)
+
+
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pack what is left into sequences."""
     return packing.pack(docs, tokenizer_path("byte_bpe_50k.json"))
 
 
-STAGES = [("best_fit_packing", best_fit_packing)]
+STAGES = [
+    ("quality_classifier", quality_classifier),
+    ("minhash_near_dedup", minhash_near_dedup),
+    ("benchmark_decontamination", benchmark_decontamination),
+    ("secret_scans", secret_scans),
+    ("best_fit_packing", best_fit_packing),
+]
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     """All stages over the documents of ``sf_dir``; the result is the last stage's."""
     store = Stored(spark, "pipeline")
-    docs = table(spark, sf_dir, "documents")
+    docs, before = table(spark, sf_dir, "documents"), None
     for k, (name, stage) in enumerate(STAGES):
         docs = stage(spark, docs, sf_dir)
         if k + 1 < len(STAGES):
             docs = store.put(name, docs)
+            if before:
+                store.drop(before)
+            before = name
     return docs

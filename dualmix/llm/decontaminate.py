@@ -142,3 +142,20 @@ def digest(found: DataFrame) -> DataFrame:
     return found.select(
         "doc_id", "n_words", n_hit.alias("n_hit"), F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ",").cast("binary"), 256).alias("items_sha256"), (n_hit > 0).alias("contaminated")
     )
+
+
+def keep_clean(docs: DataFrame, items: DataFrame, window: int = WINDOW, limit: int = BLOCK_BYTES) -> DataFrame:
+    """``docs`` without the documents in which any window of ``items`` occurs; a pass over them for each block of items."""
+    names, schema = docs.columns, docs.schema
+    for block in item_blocks(items, window, limit):
+        given = docs.sparkSession.sparkContext.broadcast(block)
+
+        def run(batches: Iterator[pa.RecordBatch], given=given) -> Iterator[pa.RecordBatch]:
+            scanner = Scanner(given.value)
+            for batch in batches:
+                for part in text_slices(batch):
+                    clean = [not scanner.scan(x)[1] for x in part.column("text").to_pylist()]
+                    yield part.filter(pa.array(clean)).select(names)
+
+        docs = docs.mapInArrow(run, schema)
+    return docs
