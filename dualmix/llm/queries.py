@@ -5,8 +5,9 @@ from __future__ import annotations
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
-from dualmix.llm import chat, decontaminate, fingerprint, grammar, neardup, packing, quality, secrets, substrings
+from dualmix.llm import chat, decontaminate, edits, fingerprint, grammar, neardup, packing, quality, secrets, substrings
 from dualmix.llm.common import table
 from dualmix.llm.tokens import tokenizer_path
 
@@ -36,6 +37,11 @@ def op6_document_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
     return fingerprint.compare_edited(table(spark, sf_dir, "documents"))
 
 
+def op7_edit_aware_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents").select("doc_id", "text").withColumn("edits", edits.sample_edits(F.col("text")))
+    return edits.recount(docs, tokenizer_path("byte_bpe_50k.json"))
+
+
 def op8_grammar_ids(spark: SparkSession, sf_dir: str) -> DataFrame:
     return grammar.round_trip(table(spark, sf_dir, "documents"), tokenizer_path("word_bpe_49k.json"))
 
@@ -55,6 +61,7 @@ QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op4_near_duplicates": op4_near_duplicates,
     "op5_benchmark_decontamination": op5_benchmark_decontamination,
     "op6_document_fingerprints": op6_document_fingerprints,
+    "op7_edit_aware_counts": op7_edit_aware_counts,
     "op8_grammar_ids": op8_grammar_ids,
     "op9_secret_scan": op9_secret_scan,
     "op10_quality_classifier": op10_quality_classifier,
