@@ -40,6 +40,39 @@ class Factors:
     times: DataFrame | None = None
 
 
+def _pair_steps(seed: int, rate: float, reg: float):
+    """Stochastic steps over one task's pairs, on the vectors of its user block and its item block."""
+
+    def run(cells: pa.Table, given: pa.Table) -> pa.Table:
+        is_user = given["kind"].to_numpy() == 0
+        ut, vt = given.filter(pa.array(is_user)).sort_by("id"), given.filter(pa.array(~is_user)).sort_by("id")
+        if ut.num_rows and vt.num_rows and cells.num_rows:
+            cells = cells.sort_by([("u", "ascending"), ("v", "ascending")])
+            p, q = _mat(ut), _mat(vt)
+            uid, vid = ut["id"].to_numpy(), vt["id"].to_numpy()
+            ui, vi = np.searchsorted(uid, cells["u"].to_numpy()), np.searchsorted(vid, cells["v"].to_numpy())
+            seen = np.sort(ui * len(vid) + vi)
+            rng = np.random.default_rng([seed, int(cells["task"][0].as_py())])
+            order = rng.permutation(len(ui))
+            for s in range(0, len(order), 1024):
+                i, j = ui[order[s : s + 1024]], vi[order[s : s + 1024]]
+                other = rng.integers(0, len(vid), len(i))
+                at = np.searchsorted(seen, i * len(vid) + other)
+                free = seen[np.minimum(at, len(seen) - 1)] != i * len(vid) + other
+                i, j, other = i[free], j[free], other[free]
+                x = np.einsum("ij,ij->i", p[i], q[j] - q[other])
+                g = (rate / (1 + np.exp(x)))[:, None]
+                du, dj, do = g * (q[j] - q[other]) - rate * reg * p[i], g * p[i] - rate * reg * q[j], -g * p[i] - rate * reg * q[other]
+                du[:, -1] = 0
+                np.add.at(p, i, du)
+                np.add.at(q, j, dj)
+                np.add.at(q, other, do)
+            ut, vt = ut.set_column(ut.schema.get_field_index("vec"), "vec", _vec(p)), vt.set_column(vt.schema.get_field_index("vec"), "vec", _vec(q))
+        return pa.concat_tables([ut.select(["kind", "id", "b", "vec"]), vt.select(["kind", "id", "b", "vec"])])
+
+    return run
+
+
 @dataclass
 class PairMF:
     """Maximises how surely chosen items score above others, by stochastic steps; time plays no part.
@@ -82,34 +115,7 @@ class PairMF:
                 mine = pairs.where(F.pmod(F.col("ub") + shift, F.lit(b)) == F.col("vb")).select("u", "v", F.col("ub").alias("task"))
                 step_seed = seed + 7919 * (epoch * b + shift)
 
-                def run(cells: pa.Table, given: pa.Table, step_seed=step_seed) -> pa.Table:
-                    is_user = given["kind"].to_numpy() == 0
-                    ut, vt = given.filter(pa.array(is_user)).sort_by("id"), given.filter(pa.array(~is_user)).sort_by("id")
-                    if ut.num_rows and vt.num_rows and cells.num_rows:
-                        cells = cells.sort_by([("u", "ascending"), ("v", "ascending")])
-                        p, q = _mat(ut), _mat(vt)
-                        uid, vid = ut["id"].to_numpy(), vt["id"].to_numpy()
-                        ui, vi = np.searchsorted(uid, cells["u"].to_numpy()), np.searchsorted(vid, cells["v"].to_numpy())
-                        seen = np.sort(ui * len(vid) + vi)
-                        rng = np.random.default_rng([step_seed, int(cells["task"][0].as_py())])
-                        order = rng.permutation(len(ui))
-                        for s in range(0, len(order), 1024):
-                            i, j = ui[order[s : s + 1024]], vi[order[s : s + 1024]]
-                            other = rng.integers(0, len(vid), len(i))
-                            at = np.searchsorted(seen, i * len(vid) + other)
-                            free = seen[np.minimum(at, len(seen) - 1)] != i * len(vid) + other
-                            i, j, other = i[free], j[free], other[free]
-                            x = np.einsum("ij,ij->i", p[i], q[j] - q[other])
-                            g = (rate / (1 + np.exp(x)))[:, None]
-                            du, dj, do = g * (q[j] - q[other]) - rate * reg * p[i], g * p[i] - rate * reg * q[j], -g * p[i] - rate * reg * q[other]
-                            du[:, -1] = 0
-                            np.add.at(p, i, du)
-                            np.add.at(q, j, dj)
-                            np.add.at(q, other, do)
-                        ut, vt = ut.set_column(ut.schema.get_field_index("vec"), "vec", _vec(p)), vt.set_column(vt.schema.get_field_index("vec"), "vec", _vec(q))
-                    return pa.concat_tables([ut.select(["kind", "id", "b", "vec"]), vt.select(["kind", "id", "b", "vec"])])
-
-                both = store.put(f"both-{k + 1}", mine.groupBy("task").cogroup(side.groupBy("task")).applyInArrow(run, "kind int, id long, b int, vec array<double>"))
+                both = store.put(f"both-{k + 1}", mine.groupBy("task").cogroup(side.groupBy("task")).applyInArrow(_pair_steps(step_seed, rate, reg), "kind int, id long, b int, vec array<double>"))
                 users, items = both.where("kind = 0").drop("kind"), both.where("kind = 1").drop("kind")
                 store.drop(f"both-{k}" if k else "users-0")
                 k += 1
