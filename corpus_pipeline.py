@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 from dualmix.llm import decontaminate, neardup, packing, quality, secrets
 from dualmix.llm.common import Stored, table
 from dualmix.llm.tokens import tokenizer_path
+from dualmix.session import ship
 
 #: The classifier, the signatures and the packing are beyond SQL; the tests hold the result against brute force.
 ORACLE_SQL = None
@@ -26,6 +27,7 @@ def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Dat
 
 def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep the first document of each near-duplicate class."""
+    ship(spark)
     return neardup.keep_one(docs)
 
 
@@ -36,11 +38,13 @@ def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Mask secrets in the texts; every document stays."""
+    ship(spark)
     return secrets.redact(docs)
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pack what is left into sequences."""
+    ship(spark)
     return packing.pack(docs, tokenizer_path("byte_bpe_50k.json"))
 
 
