@@ -8,12 +8,10 @@ last return the columns of documents.
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from dualmix.llm import decontaminate, neardup, packing, quality, secrets
-from dualmix.llm.common import Stored, table
+from dualmix.llm.common import Stored, prepared, table
 from dualmix.llm.tokens import tokenizer_path
-from dualmix.session import ship
 
 #: The classifier, the signatures and the packing are beyond SQL; the tests hold the result against brute force.
 ORACLE_SQL = None
@@ -22,12 +20,12 @@ ORACLE_SQL = None
 def quality_classifier(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep documents that score at least the threshold; the model learns from ``docs`` that are labelled."""
     model = quality.train(docs, table(spark, sf_dir, "labels"))
-    return quality.score(docs, model, docs.columns).where(F.col("score") >= quality.THRESHOLD).drop("score")
+    return quality.keep_good(docs, model)
 
 
 def minhash_near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keep the first document of each near-duplicate class."""
-    ship(spark)
+    prepared(spark)
     return neardup.keep_one(docs)
 
 
@@ -38,13 +36,13 @@ def benchmark_decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str)
 
 def secret_scans(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Mask secrets in the texts; every document stays."""
-    ship(spark)
+    prepared(spark)
     return secrets.redact(docs)
 
 
 def best_fit_packing(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Pack what is left into sequences."""
-    ship(spark)
+    prepared(spark)
     return packing.pack(docs, tokenizer_path("byte_bpe_50k.json"))
 
 

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -18,8 +20,19 @@ __all__ = ["Stored", "shared_dir"]
 SLICE_BYTES = 4 << 20
 
 
+def prepared(spark: SparkSession) -> SparkSession:
+    """``spark`` with this package on its executors and Arrow batches of a few MB, as rows of text are wide.
+
+    A size that the session was given stays.
+    """
+    size = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(size) in ("67108864b", "64m", "64MB"):  # the default
+        spark.conf.set(size, f"{SLICE_BYTES}b")
+    return ship(spark)
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return ship(spark).read.parquet(f"{sf_dir}/{name}.parquet")
+    return prepared(spark).read.parquet(f"{sf_dir}/{name}.parquet")
 
 
 def parts(df: DataFrame) -> int:
@@ -27,6 +40,25 @@ def parts(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
+#: What operators keep in a Python worker from task to task, by operator.
+KEPT: dict[str, dict] = {}
+
+
+def hold(owner: str) -> dict:
+    """What this worker keeps for ``owner``; what it kept for others is let go, as workers outlive their stages."""
+    others = [k for k in KEPT if k != owner]
+    for k in others:
+        KEPT.pop(k).clear()
+    if others or owner not in KEPT:
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except (AttributeError, OSError):  # another C library
+            pass
+    return KEPT.setdefault(owner, {})
+
+
 def text_slices(batch: pa.RecordBatch, column: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
     """Consecutive slices of ``batch`` of about ``limit`` text bytes, one row at least."""
     n = batch.num_rows

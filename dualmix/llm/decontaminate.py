@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import text_slices
+from dualmix.llm.common import hold, text_slices
 
 WINDOW = 10
 #: Pattern bytes in one automaton; more items than that take further passes, a block of items each.
@@ -105,6 +105,7 @@ def hits(docs: DataFrame, patterns: dict[bytes, tuple[tuple[object, ...], int]])
     given = docs.sparkSession.sparkContext.broadcast(patterns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("decontaminate")
         scanner = Scanner(given.value)
         kind = pa.list_(pa.struct([("first", pa.int64()), ("last", pa.int64())]))
         for batch in batches:
@@ -151,6 +152,7 @@ def keep_clean(docs: DataFrame, items: DataFrame, window: int = WINDOW, limit: i
         given = docs.sparkSession.sparkContext.broadcast(block)
 
         def run(batches: Iterator[pa.RecordBatch], given=given) -> Iterator[pa.RecordBatch]:
+            hold("decontaminate")
             scanner = Scanner(given.value)
             for batch in batches:
                 for part in text_slices(batch):

@@ -8,7 +8,7 @@ its earliest point: two texts agree in a slot with the probability of their weig
 
 Equal texts are one node from the start. Texts that share a band's slots are linked to the least of
 them, which gives loose groups; within a group all overlaps are computed exactly, in blocks of
-bounded size, and links of ``threshold`` or more make the classes. So nothing but the bands' recall (a miss in 5,000 at the
+bounded size, and links of ``threshold`` or more make the classes. So nothing but the bands' recall (a miss in 2,000 at the
 threshold) loses a link, no pairs are emitted, and a group of any size is dealt to many tasks.
 
 Null and empty texts have no shingle and are copies of each other. Rows without a doc_id get a
@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import Stored, mix64, span_hash, text_bytes, text_slices, word_bounds, word_hashes
+from dualmix.llm.common import SLICE_BYTES, Stored, hold, mix64, span_hash, text_bytes, text_slices, word_bounds, word_hashes
 from dualmix.llm.components import connected
 
 SHINGLE = 5
@@ -33,7 +33,7 @@ THRESHOLD = 0.8
 BANDS, ROWS = 32, 7
 #: Texts of a loose group that one task compares; larger groups take a task for each pair of blocks.
 BLOCK = 2_048
-BLOCK_WORDS = 1_500_000
+BLOCK_WORDS = 1_000_000
 _STEP, _SLOT, _PLACE = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
 
 
@@ -100,8 +100,9 @@ def banded(docs: DataFrame) -> DataFrame:
     """doc_id, text digest ``h`` and band keys of every row; no keys for texts without words."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("neardup")
         for batch in batches:
-            for part in text_slices(batch):
+            for part in text_slices(batch, limit=SLICE_BYTES // 2):  # points take more room than text
                 of, value, weight = shingles(part.column("text"))
                 n = part.num_rows
                 keys = band_keys(signatures(of, value, weight, n))
@@ -155,6 +156,7 @@ def _links(of: np.ndarray, element: np.ndarray, size: np.ndarray, threshold: flo
 
 def exact_links(group: pa.Table, threshold: float = THRESHOLD) -> pa.Table:
     """Links of ``threshold`` or more among the texts of one block of a group (or between two blocks)."""
+    hold("neardup")
     _, once = np.unique(group["doc_id"].to_numpy(), return_index=True)  # rows may repeat
     group = group.take(pa.array(once))
     ids, side = group["doc_id"].to_numpy(), (group["block"].to_numpy() != group["p"].to_numpy())
@@ -195,4 +197,4 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """``docs`` without the documents that aren't the least of their class; rows without an id stay."""
     gone = classes(docs, threshold).where(F.col("doc_id") != F.col("class_id")).select(F.col("doc_id").alias("_gone")).distinct()
-    return docs.join(gone, F.col("doc_id") == F.col("_gone"), "left_anti")
+    return docs.join(gone, docs["doc_id"] == gone["_gone"], "left_anti")

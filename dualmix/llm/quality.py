@@ -8,7 +8,8 @@ language, source or id is among them.
 
 A null text is an empty one, and is scored. Rows without a label do not train. Without
 any label of a kind the score is the share of label 1 (0.5 for no labels). Repeated rows
-count as often as they come. Extra columns are ignored, or kept by ``keep``.
+count as often as they come. Extra columns are ignored, or kept by
+``keep`` and ``keep_good``.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import crc_fold, mix64, text_bytes, text_slices, word_bounds, word_hashes
+from dualmix.llm.common import crc_fold, hold, mix64, text_bytes, text_slices, word_bounds, word_hashes
 
 #: Labelled rows that train a model, those of the smallest id hashes.
 SAMPLE_ROWS = 20_000
@@ -207,10 +208,11 @@ def fit(x: np.ndarray, y: np.ndarray, bins: int = 64, cells: int = 8, rounds: in
 def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS, label: str = "quality", **settings: object) -> Model:
     """Fit on at most ``rows`` labelled rows outside the held-out fold."""
     usable = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull() & (crc_fold("doc_id") % FOLDS != 0))
-    sample = usable.select("doc_id", F.col(label).cast("int").alias("_y")).orderBy(F.xxhash64("doc_id"), "doc_id", "_y").limit(rows)
-    joined = docs.select("doc_id", "text").join(F.broadcast(sample), "doc_id")  # of ``rows`` rows at most
+    sample = usable.select(F.col("doc_id").cast("long").alias("doc_id"), F.col(label).cast("int").alias("_y")).orderBy(F.xxhash64("doc_id"), "doc_id", "_y").limit(rows)
+    joined = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").join(F.broadcast(sample), "doc_id")  # of ``rows`` rows at most
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("quality")
         for batch in batches:
             for part in text_slices(batch):
                 x = features(part.column("text"))
@@ -231,6 +233,7 @@ def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataF
     out = source.select(*keep).schema.add("score", "double")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("quality")
         for batch in batches:
             for part in text_slices(batch):
                 s = given.value.score(features(part.column("text")))
@@ -239,6 +242,20 @@ def score(docs: DataFrame, model: Model, keep: list[str] | None = None) -> DataF
     return source.mapInArrow(run, out)
 
 
+def keep_good(docs: DataFrame, model: Model, threshold: float = THRESHOLD) -> DataFrame:
+    """The rows of ``docs`` whose texts score ``threshold`` or more, as they are."""
+    given = docs.sparkSession.sparkContext.broadcast(model)
+    at = docs.columns.index("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("quality")
+        for batch in batches:
+            for part in text_slices(batch):
+                yield part.filter(pa.array(given.value.score(features(part.column(at))) >= threshold))
+
+    return docs.mapInArrow(run, docs.schema)
+
+
 def predict(docs: DataFrame, labels: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """doc_id, whether it is held out, score and predicted label of every document."""
     scored = score(docs, train(docs, labels))

@@ -20,8 +20,9 @@ from collections.abc import Iterator
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
-from dualmix.llm.common import text_slices
+from dualmix.llm.common import hold, text_slices
 
 KINDS = ["assign", "access", "hex", "guess"]
 MIN_BITS = 35.0
@@ -152,6 +153,7 @@ def scan(docs: DataFrame, least: float = MIN_BITS) -> DataFrame:
     """Per document: spans found by each base pattern, their digest, and all spans."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("secrets")
         for batch in batches:
             for part in text_slices(batch):
                 found = [spans(x, least) for x in part.column("text").to_pylist()]
@@ -159,7 +161,7 @@ def scan(docs: DataFrame, least: float = MIN_BITS) -> DataFrame:
                 base = [hashlib.sha256(_join([s for s in f if s[1] < 3]).encode()).hexdigest() for f in found]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), *(pa.array(x, pa.int64()) for x in n), pa.array(base, pa.string()), pa.array(map(_join, found), pa.string())], names=["doc_id", "n_assign", "n_access", "n_hex", "base_sha256", "spans"])
 
-    return docs.select("doc_id", "text").mapInArrow(run, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
 
 
 def mask(text: str | None, least: float = MIN_BITS) -> str | None:
@@ -189,6 +191,7 @@ def redact(docs: DataFrame, least: float = MIN_BITS) -> DataFrame:
     names = docs.columns
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("secrets")
         for batch in batches:
             for part in text_slices(batch):
                 was = part.column("text").to_pylist()

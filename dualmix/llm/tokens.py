@@ -12,7 +12,7 @@ from itertools import chain
 import numpy as np
 import pyarrow as pa
 
-from dualmix.llm.common import text_bytes
+from dualmix.llm.common import hold, text_bytes
 
 #: The id that ends a document.
 END_ID = 2
@@ -28,14 +28,14 @@ _BEFORE = np.zeros(256, bool)
 _BEFORE[[0x20, 0x0A]] = True
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[0x41:0x5B] += 0x20
-_ENCODERS: dict[str, "Encoder"] = {}
 
 
 def encoder(path: str) -> "Encoder":
     """This process's encoder for the tokenizer at ``path``; workers keep it from task to task."""
-    if path not in _ENCODERS:
-        _ENCODERS[path] = Encoder(path)
-    return _ENCODERS[path]
+    held = hold("tokens")
+    if path not in held:
+        held[path] = Encoder(path)
+    return held[path]
 
 
 def tokenizer_path(name: str) -> str:
@@ -65,13 +65,13 @@ def _byte_letters() -> dict[int, int]:
 
 
 class Encoder:
-    """Encodes batches of texts; ``limit`` bounds the chunks whose ids it keeps in memory.
+    """Encodes batches of texts; ``limit`` bounds the chunks whose ids it keeps in memory, of which the often met stay.
 
     A new chunk that is one blank and letters is a single piece, so it goes straight to the
     merges of the tokenizer's model; the whole tokenizer takes any other.
     """
 
-    def __init__(self, path: str, limit: int = 1_200_000):
+    def __init__(self, path: str, limit: int = 800_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -88,8 +88,26 @@ class Encoder:
         self.kept: dict[bytes, int] = {}
         self.ids = np.zeros(1 << 16, np.uint32)
         self.ends = np.zeros(1 << 15, np.int64)
+        self.hits = np.zeros(1 << 15, np.uint16)
         self.used = 0
 
+    def _prune(self) -> None:
+        """Forget the chunks met in the fewest slices, half of the limit at least."""
+        n = len(self.kept)
+        keep = np.zeros(n, bool)
+        keep[np.argsort(self.hits[:n], kind="stable")[max(n - self.limit // 2, int((self.hits[:n] < 2).sum())) :]] = True
+        pieces = [(k, i) for k, i in self.kept.items() if keep[i]]
+        at = np.array([i for _, i in pieces], np.int64)
+        size, hits = self.ends[at + 1] - self.ends[at], self.hits[at] // 2
+        where = np.arange(size.sum()) + np.repeat(self.ends[at] - (np.cumsum(size) - size), size)
+        ids = self.ids[where]
+        self._empty()
+        self.ids = np.append(ids, np.zeros(1 << 16, np.uint32))
+        self.ends = np.concatenate([[0], np.cumsum(size), np.zeros(1 << 15, np.int64)])
+        self.hits = np.append(hits, np.zeros(1 << 15, np.uint16))
+        self.used = len(ids)
+        self.kept = {k: i for i, (k, _) in enumerate(pieces)}
+
     def _add(self, keys: list[bytes]) -> None:
         rows: list[list[int] | None] = [None] * len(keys)
         rest = []
@@ -114,6 +132,8 @@ class Encoder:
             self.ids = np.append(self.ids, np.zeros_like(self.ids))
         while n + len(keys) + 1 > len(self.ends):
             self.ends = np.append(self.ends, np.zeros_like(self.ends))
+        while n + len(keys) > len(self.hits):
+            self.hits = np.append(self.hits, np.zeros_like(self.hits))
         self.ids[self.used : ends[-1]] = np.fromiter(chain.from_iterable(rows), np.uint32, ends[-1] - self.used)
         self.ends[n + 1 : n + 1 + len(keys)] = ends
         self.used = int(ends[-1])
@@ -132,12 +152,14 @@ class Encoder:
         arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()
         keys = arr.dictionary.to_pylist()
         if len(self.kept) > self.limit:
-            self._empty()
+            self._prune()
         at = list(map(self.kept.get, keys))
         if None in at:
             self._add([k for k, i in zip(keys, at) if i is None])
             at = list(map(self.kept.get, keys))
-        at = np.array(at, np.int64)[arr.indices.to_numpy()]
+        at = np.array(at, np.int64)
+        self.hits[at] += 1
+        at = at[arr.indices.to_numpy()]
         return starts, self.ends[at], self.ends[at + 1]
 
     def encode(self, texts: pa.Array, end: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
