@@ -70,10 +70,13 @@ def raw(a: Column, b: int | Column, seed: int | None) -> Column:
     return 0.5 + F.pmod(F.xxhash64(a.cast("long"), b.cast("long"), F.lit(seed)), F.lit(1_000_003)).cast("double") / 1_000_003.0
 
 
+def _divided(df: DataFrame, column: str, sums: list[float]) -> DataFrame:
+    return df.withColumn(column, F.zip_with(column, F.array(*(F.lit(float(s or 0)) for s in sums)).cast("array<double>"), lambda x, s: F.when(s > 0, x / s).otherwise(F.lit(0.0))))
+
+
 def _over_items(df: DataFrame, column: str, size: int) -> DataFrame:
     """Each topic's entries over their sum over all items (a vector of ``size`` on the driver)."""
-    sums = vector_sum(df.select(column), [], column, size).first()[column]
-    return df.withColumn(column, F.zip_with(column, F.array(*(F.lit(float(s)) for s in sums)), lambda x, s: F.when(s > 0, x / s).otherwise(F.lit(0.0))))
+    return _divided(df, column, vector_sum(df.select(column), [], column, size).first()[column])
 
 
 def start(c: DataFrame, spec: Spec, background: DataFrame | None = None) -> Params:
@@ -221,27 +224,48 @@ def step(layout: Layout, params: Params, store: Stored, name: str) -> tuple[Para
     """One iteration: new parameters, and the log-likelihood under the old ones with the number of cells of no probability."""
     spec = params.spec
     sums = store.put(name, layout.cells.groupBy("block").cogroup(_needed(layout, params).groupBy("block")).applyInArrow(step_kernel(spec), _OUT))
-    one = sums.where(F.col("kind") == TOTAL).agg(F.sum("val"), F.sum("val2")).first()
+    width = spec.k1 + spec.k2
+    # one job: likelihood, and each topic's sum over all items
+    is_total, of_item = F.col("kind") == TOTAL, F.col("kind") == ITEM
+    one = sums.where(is_total | of_item).agg(F.sum(F.when(is_total, F.col("val"))).alias("l"), F.sum(F.when(is_total, F.col("val2"))).alias("lost"), *(F.sum(F.when(of_item, F.get("vec", F.lit(k)))).alias(f"s{k}") for k in range(width))).first()
     got = vector_sum(sums.where(F.col("kind") == USER).withColumnRenamed("id", "u"), ["u"], "vec", spec.k1, F.sum("val").alias("mine"), F.sum("val2").alias("all"))
     old = params.users.select("u", F.col("theta").alias("was"), F.col("lam").alias("lam_was"))
     lam = F.col("mine") / F.col("all") if spec.lam is None else F.col("lam_was")
     # without interest mass a user keeps the old interest
     users = got.join(old, "u").select("u", F.when(F.col("mine") > 0, normalise(F.col("vec"))).otherwise(F.col("was")).alias("theta"), lam.alias("lam"))
-    width = spec.k1 + spec.k2
-    items = vector_sum(sums.where(F.col("kind") == ITEM).withColumnRenamed("id", "v"), ["v"], "vec", width)
-    items = _over_items(store.put(f"{name}-items", items), "vec", width).select("v", F.slice("vec", 1, spec.k1).alias("phi"), F.slice("vec", spec.k1 + 1, spec.k2).alias("phix") if spec.k2 else F.array().cast("array<double>").alias("phix"))
+    items = vector_sum(sums.where(of_item).withColumnRenamed("id", "v"), ["v"], "vec", width)
+    items = _divided(items, "vec", [one[f"s{k}"] for k in range(width)])
+    items = items.select("v", F.slice("vec", 1, spec.k1).alias("phi"), F.slice("vec", spec.k1 + 1, spec.k2).alias("phix") if spec.k2 else F.array().cast("array<double>").alias("phix"))
     context = params.context
     if spec.context == "topics":
         context = vector_sum(sums.where(F.col("kind") == CONTEXT).withColumnRenamed("place", "t"), ["t"], "vec", spec.k2).select("t", normalise(F.col("vec")).alias("ctx"))
     elif spec.context == "items":
         mass = sums.where(F.col("kind") == PLACE).groupBy(F.col("place").alias("t"), F.col("id").alias("v")).agg(F.sum("val").alias("m"))
         context = mass.join(mass.groupBy("t").agg(F.sum("m").alias("s")), "t").select("t", "v", F.when(F.col("s") > 0, F.col("m") / F.col("s")).otherwise(F.lit(0.0)).alias("p"))
-    return Params(users, items, context, spec, params.trace), float(one[0] or 0.0), int(one[1] or 0)
+    return Params(users, items, context, spec, params.trace), float(one["l"] or 0.0), int(one["lost"] or 0)
 
 
 def _written(params: Params, store: Stored, name: str) -> Params:
-    context = params.context if params.spec.context == "fixed" or params.context is None else store.put(f"{name}-context", params.context)
-    return Params(store.put(f"{name}-users", params.users), store.put(f"{name}-vectors", params.items), context, params.spec, params.trace)
+    """All parameters in one table, so that writing them is one job."""
+    spec, none = params.spec, F.array().cast("array<double>")
+
+    def rows(df: DataFrame, kind: int, id_: Column, place: Column, vec: Column, vec2: Column, val: Column) -> DataFrame:
+        return df.select(F.lit(kind).alias("kind"), id_.cast("long").alias("id"), place.cast("int").alias("place"), vec.alias("vec"), vec2.alias("vec2"), val.cast("double").alias("val"))
+
+    zero = F.lit(0)
+    out = rows(params.users, USER, F.col("u"), zero, F.col("theta"), none, F.col("lam")).union(rows(params.items, ITEM, F.col("v"), zero, F.col("phi"), F.col("phix"), zero))
+    if spec.context == "topics":
+        out = out.union(rows(params.context, CONTEXT, zero, F.col("t"), F.col("ctx"), none, zero))
+    elif spec.context == "items":
+        out = out.union(rows(params.context, PLACE, F.col("v"), F.col("t"), none, none, F.col("p")))
+    table = store.put(name, out)
+    of = lambda kind: table.where(F.col("kind") == kind)
+    context = params.context
+    if spec.context == "topics":
+        context = of(CONTEXT).select(F.col("place").alias("t"), F.col("vec").alias("ctx"))
+    elif spec.context == "items":
+        context = of(PLACE).select(F.col("place").alias("t"), F.col("id").alias("v"), F.col("val").alias("p"))
+    return Params(of(USER).select(F.col("id").alias("u"), F.col("vec").alias("theta"), F.col("val").alias("lam")), of(ITEM).select(F.col("id").alias("v"), F.col("vec").alias("phi"), F.col("vec2").alias("phix")), context, spec, params.trace)
 
 
 def converged(before: float | None, now: float, tol: float) -> bool:
@@ -263,7 +287,7 @@ def run(c: DataFrame, spec: Spec, background: DataFrame | None = None, given: Pa
         new, likelihood, _ = step(layout, params, store, f"sums-{i}")
         new.trace = [*params.trace, (i, likelihood)]
         written = _written(new, store, f"at-{i + 1}")
-        for name in (f"sums-{i}", f"sums-{i}-items", f"at-{i}-users", f"at-{i}-vectors", f"at-{i}-context"):
+        for name in (f"sums-{i}", f"at-{i}"):
             store.drop(name)
         params = written
         if converged(before, likelihood, spec.tol):

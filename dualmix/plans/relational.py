@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from dualmix.functions import intervals, udf, vectors
 from dualmix.operators import cuboid, em, relops, stats
 from dualmix.plans import sql as S
-from dualmix.plans.queries import K1, K2, ORACLES, QUERIES, STEPS, asked, kept, model, model_sql, purchases, query, split, topk_sql  # noqa: F401
+from dualmix.plans.queries import K1, K2, STEPS, asked, kept, model, model_sql, purchases, query, split, topk_sql
 from dualmix.sources.scratch import Stored
 from dualmix.sources.tables import load
 from dualmix.streaming import events as streams
