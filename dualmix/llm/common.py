@@ -16,8 +16,10 @@ from dualmix.sources.scratch import Stored, shared_dir
 
 __all__ = ["Stored", "shared_dir"]
 
-#: Text bytes that a Python worker handles at a time, whatever the size of its Arrow batch.
-SLICE_BYTES = 4 << 20
+#: Text bytes that a Python worker handles at a time, whatever the size of its Arrow batch; whatever is counted by word takes many times as much.
+SLICE_BYTES = 1 << 20
+#: The same for tokenizers, which meet a chunk more than once in a larger slice, and the size of Arrow batches.
+BATCH_BYTES = 4 << 20
 
 
 def prepared(spark: SparkSession) -> SparkSession:
@@ -27,7 +29,7 @@ def prepared(spark: SparkSession) -> SparkSession:
     """
     size = "spark.sql.execution.arrow.maxBytesPerBatch"
     if spark.conf.get(size) in ("67108864b", "64m", "64MB"):  # the default
-        spark.conf.set(size, f"{SLICE_BYTES}b")
+        spark.conf.set(size, f"{BATCH_BYTES}b")
     return ship(spark)
 
 

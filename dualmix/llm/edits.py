@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import text_bytes, text_slices
+from dualmix.llm.common import BATCH_BYTES, text_bytes, text_slices
 from dualmix.llm.tokens import Encoder, encoder
 
 OUT = "doc_id long, n_tokens long, n_edits int, n_tokens_edited long, n_chars_edited long, n_chars_encoded long"
@@ -102,7 +102,7 @@ def recount(docs: DataFrame, tokenizer: str) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer)
         for batch in batches:
-            for part in text_slices(batch):
+            for part in text_slices(batch, limit=BATCH_BYTES):
                 data, off = text_bytes(part.column("text"))
                 starts, begin, stop = enc.chunks(data, off)
                 size = stop - begin

@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import Stored, parts, text_slices
+from dualmix.llm.common import BATCH_BYTES, Stored, parts, text_slices
 from dualmix.llm.tokens import END_ID, encoder
 
 MAGIC = b"GRB1"
@@ -158,7 +158,7 @@ def write(docs: DataFrame, path: str, tokenizer: str, end: int = END_ID) -> None
 
         enc, shard, k = encoder(tokenizer), TaskContext.get().partitionId(), 0
         for batch in batches:
-            for part in text_slices(batch):
+            for part in text_slices(batch, limit=BATCH_BYTES):
                 ids, bounds = enc.encode(part.column("text"), end)
                 doc = part.column("doc_id").to_pylist()
                 payload = dump(np.array([-(1 << 63) if d is None else d for d in doc], np.int64), ids, bounds)

@@ -25,7 +25,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import SLICE_BYTES, Stored, hold, mix64, span_hash, text_bytes, text_slices, word_bounds, word_hashes
+from dualmix.llm.common import Stored, hold, mix64, span_hash, text_bytes, text_slices, word_bounds, word_hashes
 from dualmix.llm.components import connected
 
 SHINGLE = 5
@@ -102,7 +102,7 @@ def banded(docs: DataFrame) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         hold("neardup")
         for batch in batches:
-            for part in text_slices(batch, limit=SLICE_BYTES // 2):  # points take more room than text
+            for part in text_slices(batch):
                 of, value, weight = shingles(part.column("text"))
                 n = part.num_rows
                 keys = band_keys(signatures(of, value, weight, n))

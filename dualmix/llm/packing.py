@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import Stored, parts, text_slices
+from dualmix.llm.common import BATCH_BYTES, Stored, parts, text_slices
 from dualmix.llm.tokens import END_ID, encoder
 
 CAPACITY = 1024
@@ -109,7 +109,7 @@ def pieces(docs: DataFrame, tokenizer: str, capacity: int = CAPACITY, end: int =
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         enc = encoder(tokenizer)
         for batch in batches:
-            for part in text_slices(batch):
+            for part in text_slices(batch, limit=BATCH_BYTES):
                 ids, bounds = enc.encode(part.column("text"), end)
                 raw = memoryview(ids.astype("<u4").tobytes())
                 rows = [
