@@ -17,7 +17,7 @@ def main() -> None:
     from pyspark.sql import functions as F
 
     from dualmix.operators import cuboid, evaluation, topk, weighting
-    from dualmix.operators.mixtures import CIM, CTM, TimeTopic, UserTopic, item_vectors, query_vectors
+    from dualmix.operators.mixtures import CIM, CTM, TimeTopic, item_vectors, query_vectors
     from dualmix.session import local, ship
     from dualmix.sources.scratch import Stored
 
@@ -37,11 +37,11 @@ def main() -> None:
     timed("cuboid_words", lambda: noop(cuboid.words(spark, SF)))
     timed("weights", lambda: noop(weighting.weights(p)))
     timed("folds", lambda: noop(evaluation.folds(p)))
-    s = {"max_iter": 5, "tol": 0, "seed": 5}
+    s = {"max_iter": 3, "tol": 0, "seed": 5}
     models = {}
-    for name, make in {"cim": lambda: CIM(12, **s), "ctm": lambda: CTM(12, 8, **s), "wctm": lambda: CTM(12, 8, "full", **s), "ut": lambda: UserTopic(12, **s), "tt": lambda: TimeTopic(8, **s), "ctm_k60_40": lambda: CTM(60, 40, **s)}.items():
-        models[name] = timed(f"train5_{name}", lambda make=make: make().fit(p))
-    asked = store.put("asked", evaluation.queries_of(p).where(F.col("qid") % 20 == 0))
+    for name, make in {"cim": lambda: CIM(12, **s), "ctm": lambda: CTM(12, 8, **s), "wctm": lambda: CTM(12, 8, "full", **s), "tt": lambda: TimeTopic(8, **s), "ctm_k60_40": lambda: CTM(60, 40, **s)}.items():
+        models[name] = timed(f"train3_{name}", lambda make=make: make().fit(p))
+    asked = store.put("asked", evaluation.queries_of(p).where(F.col("qid") % 200 == 0))
     q, items = store.put("q", query_vectors(models["ctm"], asked)), store.put("i", item_vectors(models["ctm"]))
     n = q.count()
     for method in ("bf", "rounds", "walk"):

@@ -110,7 +110,7 @@ def lay_out(c: DataFrame, store: Stored, block_cells: int = BLOCK_CELLS) -> Layo
     c = store.put("rated", c.select("u", "t", "v", "c").where("c > 0"))
     sized = c.groupBy("u").agg(F.count(F.lit(1)).alias("n"))
     total = sized.agg(F.coalesce(F.sum("n"), F.lit(0))).first()[0]
-    blocks = max(1, math.ceil(total / block_cells), min(int(spark.sparkContext.defaultParallelism), total // 20_000))
+    blocks = max(1, math.ceil(total / block_cells), min(int(spark.sparkContext.defaultParallelism), total // 150_000))
     # heavy users' cells are dealt by item as well
     heavy = F.ceil(F.col("n") / F.lit(block_cells / 4)).cast("int")
     place = F.pmod(F.xxhash64("u") + F.when(F.col("k") > 1, F.pmod(F.xxhash64("v"), F.col("k"))).otherwise(F.lit(0)), F.lit(blocks)).cast("int")
