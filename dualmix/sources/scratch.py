@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import gc
 import tempfile
 import uuid
 
@@ -47,6 +48,11 @@ class Stored:
     def drop(self, name: str) -> None:
         delete(self.spark, f"{self.root}/{name}")
 
+    def settle(self) -> None:
+        """Let Spark's cleaner remove shuffle files whose stages are done, as their results are written."""
+        gc.collect()
+        self.spark.sparkContext._jvm.System.gc()
+
     def _at_exit(self) -> None:
         try:
             delete(self.spark, self.root)
