@@ -191,14 +191,17 @@ def repeats(docs: DataFrame, store: Stored, window: int = WINDOW, hot: int = HOT
     often = each.groupBy("a").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("a", F.ceil(F.col("n") / F.lit(hot)).cast("int").alias("parts"))
     picks = store.put("picks", each.join(often, "a").groupBy("_d", "_t").agg(F.array_sort(F.collect_set(F.struct("idx", "parts"))).alias("picks")))
     store.drop("anchors")
+    store.settle()
     pieces = store.put("segments", segments(keyed.join(picks, ["_d", "_t"]), window))
     store.drop("picks")
+    store.settle()
     runs = store.put("runs", matched(pieces.where("words is not null").select("key", "content", "n", "words"), window))
     places = pieces.select("key", "content", "_d", "_t", "start").join(runs, ["key", "content"])
     found = places.select("_d", "_t", F.explode("runs").alias("r"), "start").select("_d", "_t", F.struct((F.col("start") + F.col("r.lo")).alias("lo"), (F.col("start") + F.col("r.hi")).alias("hi")).alias("r"))
     out = store.put("found", found.groupBy("_d", "_t").agg(F.collect_set("r").alias("runs")))
     store.drop("segments")
     store.drop("runs")
+    store.settle()
     return out
 
 
