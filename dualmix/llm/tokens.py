@@ -71,7 +71,7 @@ class Encoder:
     merges of the tokenizer's model; the whole tokenizer takes any other.
     """
 
-    def __init__(self, path: str, limit: int = 800_000):
+    def __init__(self, path: str, limit: int = 450_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
