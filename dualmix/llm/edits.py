@@ -3,7 +3,7 @@
 A document is a sequence of pre-token pieces, each with its characters and tokens, under a segment tree
 of their sums. An edit replaces a range of characters. It finds the pieces that it touches by
 descending the tree, encodes their new text with one more piece on each side, where the edit can change how
-the text is cut, and updates the sums above them. Nothing else is encoded again.
+the text is cut (more where an added token of the tokenizer stands near it), and updates the sums above them. Nothing else is encoded again.
 
 A null text is an empty one; a null list of edits is an empty one. Edits apply in order, each to the text that the
 one before it left; ranges beyond the text's end are cut to it. Repeated rows each get a row. An empty
@@ -86,7 +86,21 @@ class PieceTree:
             high, at = self.find(min(stop, self.chars - 1))
             after = at + int(self.sums[self.room + high, 0])
             if after < self.chars:
-                high, _ = self.find(after)
+                high, at = self.find(after)
+                after = at + int(self.sums[self.room + high, 0])
+            if self.enc.added:  # an edit may begin or end an added token further away
+                first, ahead = low, before
+                while ahead and (start - ahead < self.enc.reach or first == low):
+                    first, ahead = self.find(ahead - 1)
+                if ahead:  # blanks before a token end a text
+                    first, ahead = self.find(ahead - 1)
+                last = high
+                while after < self.chars and (after - stop < self.enc.reach or last == high):
+                    last, at = self.find(after)
+                    after = at + int(self.sums[self.room + last, 0])
+                near = "".join(self.text(i) for i in range(first, last + 1) if self.sums[self.room + i, 0])
+                if self.enc.added.search((near[: start - ahead] + new + near[stop - ahead :]).encode()):
+                    low, before, high = first, ahead, last
         old = "".join(self.text(i) for i in range(low, high + 1) if self.sums[self.room + i, 0] or i in self.given)
         text = old[: start - before] + new + old[stop - before :]
         ids, _ = self.enc.encode(pa.array([text]), None)

@@ -2,11 +2,13 @@
 
 A text is cut where one blank or line feed stands before a character that is surely
 no white space, and between an ASCII letter and an ASCII punctuation mark. Pre-tokenizers that end a piece at each such place give the same ids for the pieces as for the whole text, so a cache of chunks can serve.
+An added token that stands in a text (such as a literal end-of-text mark) is a chunk of its own, and what is between two of them is cut like a text.
 """
 
 from __future__ import annotations
 
 import os
+import re
 from itertools import chain
 
 import numpy as np
@@ -76,7 +78,13 @@ class Encoder:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.tok.encode_special_tokens = True
+        added = list(self.tok.get_added_tokens_decoder().values())
+        if any(t.lstrip or t.rstrip or t.single_word or t.normalized for t in added):
+            raise ValueError(f"{path}: only added tokens that match literally can be told from text")
+        names = sorted((t.content for t in added if t.content), key=len, reverse=True)
+        #: The added tokens, the longest first; how many characters before an edit may begin one with it.
+        self.added = re.compile(b"|".join(re.escape(x.encode()) for x in names)) if names else None
+        self.reach = max(map(len, names), default=1) - 1
         self.merges = self.tok.model.tokenize
         #: Whether the tokenizer lowers letters and drops white space, so that chunks may be told apart without either.
         self.bare = self.tok.normalizer is not None
@@ -139,14 +147,33 @@ class Encoder:
         self.used = int(ends[-1])
         self.kept.update(zip(keys, range(n, n + len(keys))))
 
+    def added_spans(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
+        """Starts and ends (n, 2) of the added tokens in the texts."""
+        found: list[tuple[int, int]] = []
+        raw, at = memoryview(np.ascontiguousarray(data)), 0
+        while self.added and (m := self.added.search(raw, at)):
+            end = int(off[np.searchsorted(off, m.start(), "right")])
+            if m.end() > end:  # across two texts
+                m = self.added.search(raw, m.start(), end)
+            if m:
+                found.append(m.span())
+            at = m.end() if m else end
+        return np.array(found, np.int64).reshape(-1, 2)
+
     def chunks(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
         """Chunk starts; where each chunk's ids begin and end in ``self.ids``."""
-        starts = chunk_starts(data, off)
+        spans = self.added_spans(data, off)
+        starts = chunk_starts(data, np.union1d(off, spans) if len(spans) else off)
+        if len(spans):
+            of = np.searchsorted(spans[:, 0], starts, "left") - 1  # the last that begins before
+            starts = starts[(of < 0) | (starts >= spans[of, 1])]
         if not len(starts):
             return starts, starts, starts
         bounds = np.append(starts, len(data)).astype(np.int64)
         if self.bare:
-            data = _LOWER[data]
+            given, data = data, _LOWER[data]
+            for a, b in spans.tolist():
+                data[a:b] = given[a:b]
             lead = _BEFORE[data[starts]] & (np.diff(bounds) > 1)
             data[starts[lead]] = 0x20  # one blank is as good as another
         arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()

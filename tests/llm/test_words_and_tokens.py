@@ -6,6 +6,7 @@ import pyarrow as pa
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
+from tokenizers import Tokenizer
 
 from dualmix.llm import common, edits, grammar, packing
 from dualmix.llm.tokens import encoder, tokenizer_path
@@ -136,3 +137,39 @@ def test_edits_encode_little():
     tree = edits.PieceTree(data.tobytes(), np.append(starts, len(data)), np.diff(np.append(starts, len(data))), stop - begin, enc)
     tree.replace(70_000, 70_010, "new")
     assert tree.encoded < 60 and tree.chars == len(text) - 7
+
+
+MARKED = ["<|endoftext|>", "a<|endoftext|>,b", "a  <|endoftext|>  b\n<|startoftext|>", "x <|EndOfText|> <|endoftext", "|><|endoftext|", ">", "<|startoftext|><|endoftext|><|endoftext|>", "é  \n<|endoftext|>\n it's", "<|<|endoftext|>|>"]
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_added_tokens_in_texts_are_one_id_as_for_the_library(name):
+    plain = Tokenizer.from_file(tokenizer_path(name))
+    random.seed(4)
+    bits = ["<|endoftext|>", "<|startoftext|>", "<|", "|>", "<|endoftext", "a", " ", "  ", "\n", ",", "Bé", "<|ENDOFTEXT|>"]
+    texts = MARKED + ["".join(random.choices(bits, k=random.randint(1, 9))) for _ in range(1000)]
+    ids, bounds = encoder(tokenizer_path(name)).encode(pa.array(texts))
+    for k, e in enumerate(plain.encode_batch(texts, add_special_tokens=False)):
+        assert list(ids[bounds[k] : bounds[k + 1]]) == [*e.ids, 2], repr(texts[k])
+
+
+def test_edits_that_make_or_break_added_tokens(spark):
+    plain = Tokenizer.from_file(tokenizer_path("byte_bpe_50k.json"))
+    random.seed(5)
+    bits = ["<|endoftext|>", "<|endoftextx|>", "<x|endoftext|>", "<|endo", "ftext|>", "<|end of text|>", "a", " ", "  ", "\n", ",", "word"]
+    rows, want = [], []
+    for k in range(400):
+        s = "".join(random.choices(bits, k=random.randint(1, 9)))
+        rows.append((k, s, changes := []))
+        for _ in range(random.randint(1, 6)):
+            a, new = random.randint(0, len(s)), random.choice(["", "", "x", "<", "|>", "<|endo", " "])
+            b = a + random.choice([0, 1, 1, 2, 5])
+            if random.random() < 0.3 and "x" in s:
+                a, new = s.index("x"), ""
+                b = a + 1
+            changes.append((a, b, new))
+            s = s[:a] + new + s[b:]
+        want.append((k, len(plain.encode(s, add_special_tokens=False).ids), len(s)))
+    df = spark.createDataFrame(rows, "doc_id long, text string, edits array<struct<start:long,stop:long,text:string>>")
+    got = edits.recount(df, tokenizer_path("byte_bpe_50k.json")).orderBy("doc_id").toPandas()
+    assert [tuple(r) for r in got[["doc_id", "n_tokens_edited", "n_chars_edited"]].to_numpy()] == want
