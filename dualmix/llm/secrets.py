@@ -17,6 +17,7 @@ import hashlib
 import math
 import re
 from collections.abc import Iterator
+from itertools import accumulate
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -26,8 +27,6 @@ from dualmix.llm.common import hold, text_slices
 
 KINDS = ["assign", "access", "hex", "guess"]
 MIN_BITS = 35.0
-#: Longer values are surely not guessed: only so many characters are priced, and the rest adds to the cost.
-PRICED = 64
 
 # The base patterns.
 _NAMES = "password|passwd|secret|token|api_?key"
@@ -67,12 +66,38 @@ def _near(a: str, b: str) -> bool:
     return p is not None and q is not None and a != b and abs(p[0] - q[0]) <= 1 and abs(p[1] - q[1]) <= 1
 
 
+class _Starts:
+    """Where segments of one kind may begin in a stretch of text, without starts that no later end can prefer.
+
+    A segment from i to e costs what goes before it and log2((e - i) // period) bits; it has ``least`` characters or more.
+    """
+
+    def __init__(self, period: int, least: int):
+        self.period, self.turns, self.least = period, least // period, least
+        self.kept: list[tuple[float, int]] = []  # costs and starts, both ascending
+
+    def add(self, i: int, bits: float) -> None:
+        while self.kept and self.kept[-1][0] >= bits:
+            self.kept.pop()
+        if all(b + math.log2(1 + -(-(i - k) // self.period) / self.turns) > bits for b, k in self.kept):
+            self.kept.append((bits, i))
+
+    def best(self, e: int) -> tuple[float, int]:
+        return min(((b + math.log2((e - i) // self.period), i) for b, i in self.kept), default=(math.inf, 0))
+
+
 def guess_bits(value: str) -> tuple[float, list[tuple[str, int, int]]]:
-    """Least cost in bits of guessing ``value``, and the segmentation (kind, start, end) that has it."""
-    v = value[:PRICED]
-    n, low = len(v), v.lower().translate(_SHIFTED)
-    plain, leet = v.lower(), v.lower().translate(_LEET)
-    edges: list[list[tuple[float, str, int]]] = [[] for _ in range(n + 1)]  # by end: bits, kind, start
+    """Least cost in bits of guessing ``value``, and the segmentation (kind, start, end) that has it.
+
+    The whole value is priced. Words and dates are short; what is repeated is priced like a value,
+    and repeats and runs keep the starts worth keeping, so the time grows with the value's length.
+    """
+    v, n = value, len(value)
+    plain = "".join(c.lower() if len(c.lower()) == 1 else c for c in v)
+    low, leet = plain.translate(_SHIFTED), plain.translate(_LEET)
+    bits_of = [math.log2(_pool(c)) for c in v]
+    total = [0.0, *accumulate(bits_of)]
+    edges: list[list[tuple[float, str, int]]] = [[] for _ in range(n + 1)]  # words and dates by end: bits, kind, start
     for i in range(n):
         for j in range(i + 2, min(n, i + 14) + 1):
             part = plain[i:j]
@@ -81,41 +106,56 @@ def guess_bits(value: str) -> tuple[float, list[tuple[str, int, int]]]:
                 upper = sum(c.isupper() for c in v[i:j])
                 case = 0 if not upper else 1 if upper == j - i or v[i].isupper() and upper == 1 else upper + 1
                 edges[j].append((math.log2(rank) + 1 + case + (part not in _RANK), "word", i))
-        for m in (_DATE.match(v, i),):
-            if m:
-                edges[m.end()].append((math.log2(365 * 120) if m.end() - i > 4 else math.log2(120), "date", i))
-        j = i + 1
-        while j < n and v[j] == v[i]:
-            j += 1
-        for e in range(i + 3, j + 1):
-            edges[e].append((math.log2(_pool(v[i]) * (e - i)), "repeat", i))
-        for period in range(2, 9):
-            e = i + period
-            while e < n and v[e] == v[e - period]:
-                e += 1
-            if e - i >= 2 * period:
-                edges[e].append((sum(math.log2(_pool(c)) for c in v[i : i + period]) + math.log2((e - i) // period), "repeat", i))
-        j, turns = i + 1, 0
-        while j < n and _near(low[j - 1], low[j]):
-            step = (_PLACE[low[j]][0] - _PLACE[low[j - 1]][0], _PLACE[low[j]][1] - _PLACE[low[j - 1]][1])
-            turns += j == i + 1 or step != before  # noqa: F821
-            before = step  # noqa: F841
-            j += 1
-            if j - i >= 3:
-                edges[j].append((math.log2(47) + math.log2(j - i) + 2.5 * turns, "keys", i))
-        for d in (1, -1):
-            j = i + 1
-            while j < n and ord(v[j]) - ord(v[j - 1]) == d and v[j].isalnum():
-                j += 1
-                if j - i >= 3:
-                    edges[j].append((math.log2(_pool(v[i])) + math.log2(j - i) + 1, "run", i))
+        if m := _DATE.match(v, i):
+            edges[m.end()].append((math.log2(365 * 120) if m.end() - i > 4 else math.log2(120), "date", i))
+    periods = [_Starts(p, 3 if p == 1 else 2 * p) for p in range(1, 17)]
+    since, units = [0] * len(periods), {}
+    keys, keys_since, step, turned = _Starts(1, 3), 0, None, [0] * (n + 1)  # turned[x]: turns up to the step to character x
+    runs, runs_since = {1: _Starts(1, 3), -1: _Starts(1, 3)}, {1: 0, -1: 0}
     cost = [0.0] + [math.inf] * n
     came: list[tuple[int, str]] = [(0, "")] * (n + 1)
-    for j in range(1, n + 1):
-        cost[j], came[j] = cost[j - 1] + math.log2(_pool(v[j - 1])), (j - 1, "brute")
-        for bits, kind, i in edges[j]:
-            if cost[i] + bits + 1 < cost[j]:
-                cost[j], came[j] = cost[i] + bits + 1, (i, kind)
+    for e in range(1, n + 1):
+        x = e - 1  # the last character
+        found = [(cost[x] + bits_of[x], "brute", x)]
+        found += [(cost[i] + bits + 1, kind, i) for bits, kind, i in edges[e]]
+        for k, starts in enumerate(periods):
+            p, i = starts.period, e - starts.least
+            if x >= p and v[x] != v[x - p]:
+                since[k] = x - p + 1
+                starts.kept.clear()
+            if i >= since[k]:
+                once = v[i : i + p]
+                if once not in units:
+                    units[once] = min(total[i + p] - total[i], guess_bits(once)[0] if p > 1 else math.inf)
+                starts.add(i, cost[i] + units[once])
+            if starts.kept:
+                bits, i = starts.best(e)
+                found.append((bits + 1, "repeat", i))
+        i = e - 3
+        turned[x] = turned[x - 1]
+        if x and _near(low[x - 1], low[x]):
+            was, step = step, (_PLACE[low[x]][0] - _PLACE[low[x - 1]][0], _PLACE[low[x]][1] - _PLACE[low[x - 1]][1])
+            turned[x] += step != was
+        else:
+            keys_since, step = x, None
+            keys.kept.clear()
+        if i >= keys_since:  # the first step of a segment is one turn
+            keys.add(i, cost[i] - 2.5 * (turned[i + 1] - 1))
+        if keys.kept:
+            bits, i = keys.best(e)
+            found.append((bits + 2.5 * turned[x] + math.log2(47) + 1, "keys", i))
+        for d, starts in runs.items():
+            i = e - 3
+            if not x or ord(v[x]) - ord(v[x - 1]) != d or not v[x].isalnum():
+                runs_since[d] = x
+                starts.kept.clear()
+            if i >= runs_since[d]:
+                starts.add(i, cost[i] + bits_of[i])
+            if starts.kept:
+                bits, i = starts.best(e)
+                found.append((bits + 2, "run", i))
+        bits, kind, i = min(found, key=lambda f: f[0])
+        cost[e], came[e] = bits, (i, kind)
     parts: list[tuple[str, int, int]] = []
     j = n
     while j:
@@ -125,7 +165,7 @@ def guess_bits(value: str) -> tuple[float, list[tuple[str, int, int]]]:
         else:
             parts.append((kind, i, j))
         j = i
-    return cost[n] + sum(math.log2(_pool(c)) for c in value[PRICED : 2 * PRICED]), parts[::-1]
+    return cost[n], parts[::-1]
 
 
 def spans(text: str | None, least: float = MIN_BITS) -> list[tuple[int, int, int]]:

@@ -289,6 +289,54 @@ def test_guess_cost_is_the_cheapest_segmentation():
     assert [k for k, _, _ in parts][:2] == ["word", "date"] and bits < secrets.guess_bits("sxmzer8k19!?qpe")[0]
 
 
+def _least_bits(v):
+    """All segments of all kinds, as the definitions have them."""
+    import math
+
+    bits, low, plain = [math.log2(secrets._pool(c)) for c in v], v.lower().translate(secrets._SHIFTED), v.lower()
+    cost = [0.0]
+    for e in range(1, len(v) + 1):
+        options = [cost[e - 1] + bits[e - 1]]
+        for i in range(e - 1):
+            n, part, leet = e - i, plain[i:e], plain[i:e].translate(secrets._LEET)
+            known = [r for r in (secrets.rank(part), secrets.rank(leet)) if r] if hasattr(secrets, "rank") else [r for r in (secrets._RANK.get(part), secrets._RANK.get(leet)) if r]
+            if known:
+                upper = sum(c.isupper() for c in v[i:e])
+                case = 0 if not upper else 1 if upper == n or v[i].isupper() and upper == 1 else upper + 1
+                direct = secrets.rank(part) if hasattr(secrets, "rank") else secrets._RANK.get(part)
+                options.append(cost[i] + math.log2(known[0]) + 2 + case + (not direct))
+            m = secrets._DATE.match(v, i)
+            if m and m.end() == e:
+                options.append(cost[i] + math.log2(365 * 120 if n > 4 else 120) + 1)
+            for p in range(1, 17):
+                if n >= (3 if p == 1 else 2 * p) and all(v[x] == v[x - p] for x in range(i + p, e)):
+                    options.append(cost[i] + min(sum(bits[i : i + p]), _least_bits(v[i : i + p]) if p > 1 else math.inf) + math.log2(n // p) + 1)
+            if n >= 3 and all(secrets._near(low[x - 1], low[x]) for x in range(i + 1, e)):
+                at = [secrets._PLACE[c] for c in low[i:e]]
+                steps = [(b[0] - a[0], b[1] - a[1]) for a, b in zip(at, at[1:])]
+                options.append(cost[i] + math.log2(47) + math.log2(n) + 2.5 * (1 + sum(a != b for a, b in zip(steps, steps[1:]))) + 1)
+            for d in (1, -1):
+                if n >= 3 and all(ord(v[x]) - ord(v[x - 1]) == d and v[x].isalnum() for x in range(i + 1, e)):
+                    options.append(cost[i] + bits[i] + math.log2(n) + 2)
+        cost.append(min(options))
+    return cost[-1]
+
+
+def test_long_values_are_priced_whole():
+    rng = random.Random(11)
+    for v in ("*" * 80, "x" * 200, "changeme" * 20, "qwertyuiop" * 9, "-" * 5000):
+        assert secrets.guess_bits(v)[0] < secrets.MIN_BITS, v
+    assert secrets.spans("password: " + "*" * 80) == []
+    bits = ["a", "aa", "ab", "abab", "admin", "P@ss", "password", "qwe", "sdf", "789", "cba", "2024", "19991231", "/01", "!", "Z", "asas"]
+    for _ in range(120):
+        v = "".join(rng.choice(bits) * rng.choice([1, 1, 2, 5]) for _ in range(rng.randint(1, 9)))
+        got, parts = secrets.guess_bits(v)
+        assert abs(got - _least_bits(v)) < 1e-6, v
+        assert [a for _, a, _ in parts] + [len(v)] == [0] + [b for _, _, b in parts]
+    long = "".join(rng.choice("abcXYZ019!$%") for _ in range(20_000))
+    assert secrets.guess_bits(long)[0] > 10_000
+
+
 # -- quality
 
 
