@@ -3,7 +3,7 @@
 Three patterns find the base spans: an assignment to a credential's name, an access key id, a long
 run of hexadecimal digits. Beside them the scan takes every value that follows a credential's
 name, whatever it is made of, and computes how many guesses an attacker needs at least:
-the cheapest way to write it as common words, dates, repeats, runs along the
+the cheapest way to write it as frequent words, dates, repeats, runs along the
 keyboard or the alphabet, and brute-force stretches. Values dearer than ``MIN_BITS`` are
 ``guess`` spans; placeholders such as "changeme2024" are cheap and are not.
 
@@ -14,6 +14,7 @@ come. An empty table gives no rows. Extra columns are ignored, or kept by ``reda
 from __future__ import annotations
 
 import hashlib
+import json
 import math
 import re
 from collections.abc import Iterator
@@ -24,6 +25,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from dualmix.llm.common import hold, text_slices
+from dualmix.llm.tokens import tokenizer_path
 
 KINDS = ["assign", "access", "hex", "guess"]
 MIN_BITS = 35.0
@@ -34,21 +36,23 @@ ASSIGN = re.compile(rf"""({_NAMES})["']?\x20*[:=]\x20*["']?([A-Za-z0-9+/_.=-]+)"
 ACCESS = re.compile(r"AKIA[A-Z0-9]+")
 HEX = re.compile(r"[0-9a-f]{32,}")
 
-#: Names before a value that make it a credential, and what may stand between.
+#: Names before a value that make it a credential, what may follow a name, and what may stand between; Bearer needs a blank only.
+_SUFFIX = "keys?|token|secret|password|passphrase|value|hash|code|string|text|base64|b64|hex|prod|production|live|dev|test|staging|old|new|current|default|root|admin|user|db|[0-9]{1,4}"
 CONTEXT = re.compile(
-    rf"""(?:{_NAMES}|pwd|passphrase|passcode|credentials?|private_?key|access_?key|client_?secret|auth_?key|bearer)["']?(?:\x20*(?::=|[:=])\x20*|\x20+is\x20+)(?:"([^"\n]+)"|'([^'\n]+)'|([^\s"',;<>(){{}}]+))""",
+    rf"""(?:{_NAMES}|api-key|pwd|passphrase|passcode|credentials?|private[_-]?key|access[_-]?key|client[_-]?secret|auth[_-]?key|bearer)(?:[_\x20-]?(?:{_SUFFIX})){{0,4}}["']?(?:\x20*(?::=|[:=])\x20*|\x20+is\x20+)(?:(?:bearer|basic)\x20+)?(?:"([^"\n]+)"|'([^'\n]+)'|([^\s"',;<>(){{}}]+))|bearer\x20+([A-Za-z0-9._~+/=-]+)""",
     re.ASCII | re.IGNORECASE,
 )
 _HINTS = ["passw", "secret", "token", "api", "pwd", "passp", "passc", "credential", "private", "access", "auth", "bearer"]
 
-# Common parts of passwords, the most frequent first.
+# Common parts of passwords, the most frequent first; the words of the public vocabularies come after them.
 COMMON = """password admin welcome login letmein qwerty dragon master monkey shadow sunshine princess football baseball superman batman
 iloveyou trustno hello charlie freedom whatever secret token change changeme changeit default test testing example sample dummy demo
 user guest root system server service account access public private company office summer winter spring autumn monday friday sunday january
 february march april june july august september october november december love king queen angel star hunter soccer hockey tiger summer
 pass word key your here insert replace placeholder value string none null true false undefined todo redacted hidden my the app dev prod
 staging local internal temp new old""".split()
-_RANK = {w: i + 1 for i, w in reversed(list(enumerate(COMMON)))}
+VOCABULARIES = ["byte_bpe_50k.json", "word_bpe_49k.json"]
+_LONGEST = 20
 _LEET = str.maketrans("4@301!5$7", "aaeoiisst")
 # The rows of a keyboard.
 _ROWS = ["`1234567890-=", "qwertyuiop[]\\", "asdfghjkl;'", "zxcvbnm,./"]
@@ -57,6 +61,27 @@ _PLACE = {c: (x + y / 2, y) for y, row in enumerate(_ROWS) for x, c in enumerate
 _DATE = re.compile(r"(?:(?:19|20)\d\d([-/.]?)(?:0?[1-9]|1[0-2])\1(?:0?[1-9]|[12]\d|3[01])|(?:0?[1-9]|[12]\d|3[01])([-/.]?)(?:0?[1-9]|1[0-2])\2(?:19|20)?\d\d|(?:19|20)\d\d)", re.ASCII)
 
 
+def ranks() -> dict[str, int]:
+    """Words by rank: COMMON, then the vocabularies' words of four letters or more, earlier merges (more frequent words) first."""
+    held = hold("secrets")
+    if "ranks" not in held:
+        found: list[tuple[int, str]] = []
+        for name in VOCABULARIES:
+            with open(tokenizer_path(name), encoding="utf-8") as f:
+                vocab = json.load(f)["model"]["vocab"]
+            for piece, i in vocab.items():
+                word = piece[1:] if piece[0] == "\u0120" else piece[:-4] if piece.endswith("</w>") else ""
+                if 4 <= len(word) <= _LONGEST and word.isascii() and word.isalpha():
+                    found.append((i, word.lower()))
+        words = dict.fromkeys([*COMMON, *(w for _, w in sorted(found))])
+        held["ranks"] = {w: i + 1 for i, w in enumerate(words)}
+    return held["ranks"]
+
+
+def rank(word: str) -> int | None:
+    return ranks().get(word)
+
+
 def _pool(c: str) -> int:
     return 10 if c.isdigit() else 26 if c.isascii() and c.isalpha() else 33 if c.isascii() else 100
 
@@ -92,20 +117,20 @@ def guess_bits(value: str) -> tuple[float, list[tuple[str, int, int]]]:
     The whole value is priced. Words and dates are short; what is repeated is priced like a value,
     and repeats and runs keep the starts worth keeping, so the time grows with the value's length.
     """
-    v, n = value, len(value)
+    v, n, known = value, len(value), ranks()
     plain = "".join(c.lower() if len(c.lower()) == 1 else c for c in v)
     low, leet = plain.translate(_SHIFTED), plain.translate(_LEET)
     bits_of = [math.log2(_pool(c)) for c in v]
     total = [0.0, *accumulate(bits_of)]
     edges: list[list[tuple[float, str, int]]] = [[] for _ in range(n + 1)]  # words and dates by end: bits, kind, start
     for i in range(n):
-        for j in range(i + 2, min(n, i + 14) + 1):
+        for j in range(i + 2, min(n, i + _LONGEST) + 1):
             part = plain[i:j]
-            rank = _RANK.get(part) or _RANK.get(leet[i:j])
-            if rank:
+            at = known.get(part) or known.get(leet[i:j])
+            if at:
                 upper = sum(c.isupper() for c in v[i:j])
                 case = 0 if not upper else 1 if upper == j - i or v[i].isupper() and upper == 1 else upper + 1
-                edges[j].append((math.log2(rank) + 1 + case + (part not in _RANK), "word", i))
+                edges[j].append((math.log2(at) + 1 + case + (part not in known), "word", i))
         if m := _DATE.match(v, i):
             edges[m.end()].append((math.log2(365 * 120) if m.end() - i > 4 else math.log2(120), "date", i))
     periods = [_Starts(p, 3 if p == 1 else 2 * p) for p in range(1, 17)]

@@ -337,6 +337,18 @@ def test_long_values_are_priced_whole():
     assert secrets.guess_bits(long)[0] > 10_000
 
 
+def test_credentials_after_bearer_and_name_suffixes_but_not_prose():
+    guessed = lambda t: [t[a:b] for a, k, b in secrets.spans(t) if secrets.KINDS[k] == "guess"]
+    value = "X9kq7zR7pLwT2vB8"
+    for t in (f"Authorization: Bearer {value}", f"SECRET_KEY = '{value}'", f"secret-key: {value}", f'"token": "Bearer {value}"', f"API-KEY: {value}", f"token: Bearer {value}", f"the secret key is {value}", f"DB_PASSWORD_PROD={value}"):
+        assert any(value in g for g in guessed(t)), t
+    for word in ("incorrect", "required.", "unavailable", "case-sensitive", "misconfigured", "something", "confidential", "temporarily", "unrecoverable"):
+        for t in (f"the password is {word}", f"your secret is {word} now", f"Token: {word}"):
+            assert not guessed(t), t
+    for t in ("the bearer of good news", "bearer certificates are old", "Passphrase: see documentation"):
+        assert not guessed(t) and secrets.mask(t) == t, t
+
+
 # -- quality
 
 
