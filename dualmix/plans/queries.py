@@ -288,6 +288,17 @@ def measured(s: SparkSession, d: str, name: str) -> tuple[DataFrame, DataFrame]:
     return recs, test.join(pairs.select("u", "t"), ["u", "t"], "left_semi")
 
 
+def measured_all(s: SparkSession, d: str, name: str) -> tuple[DataFrame, DataFrame]:
+    """Recommendations for every (u, t) of the test fold, and all of its cells.
+
+    A user who isn't in training is asked by context where the model has one, and is a miss otherwise.
+    """
+    test = split(s, d)[1]
+    m = model(s, d, name, train=True)
+    q = query_vectors(m, evaluation.queries_of(test), "context_only" if m.kind in ("cim", "ctm") else "known")
+    return kept(s, d, f"all recs {name}", lambda: Stored(s, "recs").put("r", topk.topk(q, item_vectors(m), TOP, "bf", context_of(m)))), test
+
+
 def measured_sql(name: str) -> list[tuple[str, str]]:
     asks = _ASK.format("test") + ("" if name == "tt" else f" AND u IN (SELECT u FROM theta_{STEPS})")
     return [*model_sql(name, train=True), ("asked", asks), *S.scores(MODELS[name][1], STEPS, "SELECT * FROM asked"), *S.ranked(TOP), *S.measured(TOP)]
@@ -301,6 +312,13 @@ for _name in MODELS:
     query(f"metrics_{_name}", S.with_(measured_sql(_name), f"SELECT '{_name}' AS model, round(avg(precision), 6) AS precision, round(avg(recall), 6) AS recall, round(avg(f1), 6) AS f1, round(avg(ndcg), 6) AS ndcg, count(*) AS n_queries FROM metric"))(
         lambda s, d, n=_name: rounded(evaluation.evaluate(*measured(s, d, n), [TOP]).select(F.lit(n).alias("model"), "precision", "recall", "f1", "ndcg", "n_queries"), dict.fromkeys(("precision", "recall", "f1", "ndcg"), 6))
     )
+# The measures above ask for the pairs of their SQL, every 20th; these cover the whole test fold.
+query("hits_all")(lambda s, d: evaluation.hits(*measured_all(s, d, "ctm")).select("u", "t", F.col("rank").cast("long").alias("rank"), "v", "hit"))
+query("measures_all")(lambda s, d: rounded(evaluation.per_query(*measured_all(s, d, "ctm"), TOP).select("u", "t", "n_test", "precision", "recall", "f1", "ndcg"), dict.fromkeys(("precision", "recall", "f1", "ndcg"), 6)))
+for _name in MODELS:
+    query(f"metrics_all_{_name}")(
+        lambda s, d, n=_name: rounded(evaluation.evaluate(*measured_all(s, d, n), [TOP]).select(F.lit(n).alias("model"), "precision", "recall", "f1", "ndcg", "n_queries"), dict.fromkeys(("precision", "recall", "f1", "ndcg"), 6))
+    )
 _LAM = f"(SELECT u, lam FROM lam_{STEPS})"
 query("influence_cdf", S.with_(_CTM, f"SELECT i / 100.0 AS x, round((SELECT count(*) FROM {_LAM} WHERE ceil(lam * 100) <= i) / CAST((SELECT count(*) FROM {_LAM}) AS DOUBLE), 6) AS share FROM (SELECT unnest(generate_series(0, 100)) AS i)").replace("i / 100.0 AS x", "round(CAST(i AS DOUBLE) / 100, 2) AS x"))(lambda s, d: rounded(insight.influence_cdf(model(s, d, "ctm").users), {"x": 2, "share": 6}))
 query("influence_share_above", S.with_(_CTM, f"SELECT round(avg(CASE WHEN lam > 0.5 THEN 1.0 ELSE 0.0 END), 6) AS share FROM {_LAM}"))(lambda s, d: rounded(insight.share_above(model(s, d, "ctm").users, 0.5), {"share": 6}))

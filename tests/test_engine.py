@@ -1,6 +1,7 @@
 import math
 import shutil
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
@@ -8,6 +9,7 @@ from dualmix.operators import cuboid, factors, insight, popularity, relops
 from dualmix.operators.evaluation import recovery
 from dualmix.operators.mixtures import CTM
 from dualmix.plans import experiments
+from dualmix.plans import queries as Q
 from dualmix.sources import planted, tables
 from dualmix.sources.scratch import Stored
 from dualmix.streaming import events as streams
@@ -165,3 +167,14 @@ def test_queries_equal_their_sql(spark, sf, name):
     cols = sorted(got.columns)
     norm = lambda df: sorted(repr([None if pd.isna(x) else float(x) if isinstance(x, (int, float)) or hasattr(x, "item") else x for x in r]) for r in df[cols].astype(object).itertuples(index=False, name=None))
     assert norm(got) == norm(want)
+
+
+def test_measures_cover_every_pair_of_the_test_fold(spark, sf):
+    test = Q.split(spark, sf)[1]
+    pairs = test.select("u", "t").distinct()
+    for name in ("ctm", "wcim", "ut", "tt"):
+        assert Q.QUERIES[f"metrics_all_{name}"](spark, sf).first().n_queries == pairs.count(), name
+    asked = Q.QUERIES["measures_all"](spark, sf)
+    assert asked.count() == pairs.count()
+    recs, _ = Q.measured_all(spark, sf, "ctm")
+    assert recs.select("u", "t").distinct().count() == pairs.count()
