@@ -9,7 +9,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from dualmix.functions.vectors import vector_sum
@@ -122,12 +122,30 @@ class PairMF:
         return Factors(users.select("id", "vec"), items.select("id", "vec"))
 
 
+def normal_wishart(n: int, total: np.ndarray, outer: np.ndarray, strength: float, rng: np.random.Generator, more: int = 0) -> tuple[np.ndarray, np.ndarray]:
+    """A mean and a precision given ``n`` vectors by their sum and the sum of their outer products.
+
+    The prior has mean 0 with weight 1 and, with as many degrees of freedom as entries, an expected precision of ``strength``.
+    ``more`` differences of mean 0 may be in ``outer`` too; they tell of the precision only.
+    """
+    d = len(total)
+    scatter = d / strength * np.eye(d) + outer - np.outer(total, total) / (n + 1)
+    low = np.tril(rng.standard_normal((d, d)), -1)
+    low[np.diag_indices(d)] = np.sqrt(rng.chisquare(d + n + more - np.arange(d)))
+    half = np.linalg.cholesky(np.linalg.inv((scatter + scatter.T) / 2)) @ low
+    precision = half @ half.T
+    return total / (n + 1) + np.linalg.solve(half.T, rng.standard_normal(d)) / np.sqrt(n + 1), precision
+
+
 @dataclass
 class TensorMC:
     """c ~ Normal(sum of user x item x interval factors, 1 / alpha), drawn by Gibbs steps; intervals are chained to their neighbours.
 
+    Each sweep draws mean and precision of users, items and intervals from their Normal-Wishart conditionals
+    (``prior`` is the precision expected before) and alpha from its Gamma conditional (it starts at ``alpha``).
     A user's (or item's) conditional needs its cells' sums of q q' and c q only: grouped vector sums of dim^2 + dim entries.
-    The few intervals are drawn in order on the driver. Means are 0 and precisions ``prior``; trained on observed cells.
+    The few intervals are drawn in order on the driver. Trained on observed cells and, where ``neg_ratio`` asks for
+    them, as many drawn cells of count 0 for each.
     """
 
     dim: int = 8
@@ -136,11 +154,23 @@ class TensorMC:
     alpha: float = 2.0
     prior: float = 2.0
     seed: int = 7
+    neg_ratio: int = 0
+
+    def _empty_cells(self, store: Stored, cells: DataFrame) -> DataFrame:
+        """Cells of count 0: items drawn for the (u, t) of each cell, without those observed."""
+        spark, ids = cells.sparkSession, cells.select("v").distinct()
+        numbered = store.put("numbers", spark.createDataFrame(ids.rdd.map(lambda r: r.v).zipWithIndex(), "v long, at long"))
+        n = numbered.count()
+        drawn = cells.select("u", "t", F.col("v").alias("own"), F.explode(F.sequence(F.lit(1), F.lit(self.neg_ratio))).alias("j"))
+        drawn = drawn.select("u", "t", F.pmod(F.xxhash64("u", "t", "own", "j", F.lit(self.seed)), F.lit(n)).alias("at"))
+        return drawn.join(numbered, "at").select("u", "t", "v").distinct().join(cells, ["u", "t", "v"], "left_anti").withColumn("c", F.lit(0.0))
 
     def fit(self, c: DataFrame) -> list[Factors]:
         """Kept samples; a score is the mean over them."""
         store, d, seed, alpha, prior = Stored(c.sparkSession, "tensor"), self.dim, self.seed, self.alpha, self.prior
-        cells = store.put("cells", c.select("u", "t", "v", "c"))
+        cells = store.put("cells", c.select("u", "t", "v", F.col("c").cast("double").alias("c")))
+        if self.neg_ratio:
+            cells = store.put("all-cells", cells.unionByName(self._empty_cells(store, cells)))
         upper = [(i, j) for i in range(d) for j in range(i, d)]
 
         def begin(kind: int):
@@ -157,25 +187,35 @@ class TensorMC:
         kept: list[Factors] = []
         spark = c.sparkSession
 
-        def sums(key: str, q: DataFrame) -> DataFrame:
+        def sums(key: str, q: DataFrame, *more: Column) -> DataFrame:
             x = F.col("q")
             moments = F.concat(F.array(*(F.get(x, F.lit(i)) * F.get(x, F.lit(j)) for i, j in upper)), F.transform(x, lambda e: e * F.col("c")))
-            return vector_sum(q.withColumn("m", moments), [key], "m", len(upper) + d)
+            return vector_sum(q.withColumn("m", moments), [key], "m", len(upper) + d, *more)
 
-        def posterior(m: np.ndarray, own: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-            prec = np.zeros((d, d))
+        def square(m: np.ndarray) -> np.ndarray:
+            out = np.zeros((d, d))
             for (i, j), x in zip(upper, m[: len(upper)]):
-                prec[i, j] = prec[j, i] = x
-            prec = own + alpha * prec
+                out[i, j] = out[j, i] = x
+            return out
+
+        def posterior(m: np.ndarray, own: np.ndarray, right: np.ndarray, alpha: float) -> tuple[np.ndarray, np.ndarray]:
+            prec = own + alpha * square(m)
             return prec, np.linalg.solve(prec, right + alpha * m[len(upper) :])
 
-        def draw(kind: int, k: int):
+        def spread(factors: DataFrame, kind: int, k: int) -> tuple[np.ndarray, np.ndarray]:
+            """Mean and precision of a mode, from one row of sums."""
+            x = F.col("vec")
+            m = F.concat(F.array(*(F.get(x, F.lit(i)) * F.get(x, F.lit(j)) for i, j in upper)), x)
+            r = vector_sum(factors.withColumn("m", m), [], "m", len(upper) + d, F.count(F.lit(1)).alias("n")).first()
+            return normal_wishart(r.n, np.array(r.m[len(upper) :]), square(np.array(r.m)), prior, np.random.default_rng([seed, k, kind]))
+
+        def draw(kind: int, k: int, alpha: float, mu: np.ndarray, lam: np.ndarray):
             def run(batches):
                 for batch in batches:
                     ids = batch.column("id").to_numpy()
                     noise, out = _draw(kind, ids, seed + 31 * (k + 1), d), []
                     for m, z in zip(_mat(pa.Table.from_batches([batch]), "m"), noise):
-                        prec, mean = posterior(m, prior * np.eye(d), np.zeros(d))
+                        prec, mean = posterior(m, lam, lam @ mu, alpha)
                         out.append(mean + np.linalg.solve(np.linalg.cholesky(prec).T, z))
                     yield pa.RecordBatch.from_arrays([batch.column("id"), _vec(np.array(out).reshape(-1, d))], names=["id", "vec"])
 
@@ -186,19 +226,25 @@ class TensorMC:
             table = spark.createDataFrame([(int(t), [float(x) for x in v]) for t, v in times.items()], "t int, tv array<double>")
             base = cells.join(F.broadcast(table), "t")  # a row an interval
             q = base.join(items.select(F.col("id").alias("v"), F.col("vec").alias("iv")), "v").select("u", "c", product("tv", "iv").alias("q"))
-            users = store.put(f"u-{k + 1}", sums("u", q).select(F.col("u").alias("id"), "m").mapInArrow(draw(0, k), "id long, vec array<double>"))
+            users = store.put(f"u-{k + 1}", sums("u", q).select(F.col("u").alias("id"), "m").mapInArrow(draw(0, k, alpha, *spread(users, 0, k)), "id long, vec array<double>"))
             q = base.join(users.select(F.col("id").alias("u"), F.col("vec").alias("uv")), "u").select("v", "c", product("tv", "uv").alias("q"))
-            items = store.put(f"v-{k + 1}", sums("v", q).select(F.col("v").alias("id"), "m").mapInArrow(draw(1, k), "id long, vec array<double>"))
+            items = store.put(f"v-{k + 1}", sums("v", q).select(F.col("v").alias("id"), "m").mapInArrow(draw(1, k, alpha, *spread(items, 1, k)), "id long, vec array<double>"))
             q = cells.join(users.select(F.col("id").alias("u"), F.col("vec").alias("uv")), "u").join(items.select(F.col("id").alias("v"), F.col("vec").alias("iv")), "v").select("t", "c", product("uv", "iv").alias("q"))
-            moments = {r.t: np.array(r.m) for r in sums("t", q).collect()}  # a row an interval
-            eye = prior * np.eye(d)
+            got = sums("t", q, F.sum(F.col("c") * F.col("c")).alias("cc"), F.count(F.lit(1)).alias("n")).collect()  # a row an interval
+            moments = {r.t: np.array(r.m) for r in got}
+            # the first interval and the steps from each to the next share one precision; the prior mean is the first one's
+            chain = np.array([times[t] for t in ts])
+            jumps, rng = np.diff(chain, axis=0), np.random.default_rng([seed, k, 2])
+            mu, lam = normal_wishart(1, chain[0], np.outer(chain[0], chain[0]) + jumps.T @ jumps, prior, rng, len(jumps))
             noise = dict(zip(ts, _draw(2, np.array(ts), seed + 31 * (k + 1), d)))
             for n, t in enumerate(ts):
                 near = [times[ts[n + s]] for s in (-1, 1) if 0 <= n + s < len(ts)]
                 if n == 0:
-                    near.append(np.zeros(d))
-                prec, mean = posterior(moments[t], len(near) * eye, eye @ np.sum(near, 0))
+                    near.append(mu)
+                prec, mean = posterior(moments[t], len(near) * lam, lam @ np.sum(near, 0), alpha)
                 times[t] = mean + np.linalg.solve(np.linalg.cholesky(prec).T, noise[t])
+            residual = sum(r.cc - 2 * times[r.t] @ moments[r.t][len(upper) :] + times[r.t] @ square(moments[r.t]) @ times[r.t] for r in got)
+            alpha = float(rng.gamma((1 + sum(r.n for r in got)) / 2, 2 / (1 + max(residual, 0.0))))
             if k >= self.burn_in:
                 frozen = spark.createDataFrame([(int(t), [float(x) for x in v]) for t, v in times.items()], "id int, vec array<double>")
                 kept.append(Factors(users, items, frozen))

@@ -178,3 +178,19 @@ def test_measures_cover_every_pair_of_the_test_fold(spark, sf):
     assert asked.count() == pairs.count()
     recs, _ = Q.measured_all(spark, sf, "ctm")
     assert recs.select("u", "t").distinct().count() == pairs.count()
+
+
+def test_tensor_draws_its_hyperparameters(spark):
+    rng = np.random.default_rng(2)
+    draws = [factors.normal_wishart(400, x.sum(0), x.T @ x, 2.0, rng) for x in [rng.normal([3.0, -1.0], [0.5, 2.0], (400, 2))] for _ in range(200)]
+    assert np.allclose(np.mean([m for m, _ in draws], 0), [3, -1], atol=0.25)
+    assert np.allclose(np.diag(np.mean([p for _, p in draws], 0)), [4, 0.25], rtol=0.25)
+    # few cells a user, all of them 4: fixed means of 0 and precisions would shrink them
+    rows = [(u, t, (7 * u + 3 * t) % 30, 4.0) for u in range(120) for t in range(2)]
+    c = Stored(spark, "h").put("c", spark.createDataFrame(rows, "u long, t int, v long, c double"))
+    q, i = factors.ensemble(factors.TensorMC(dim=2, burn_in=6, samples=3).fit(c), c.select("u", "t").distinct().select((F.col("u") * 2 + F.col("t")).alias("qid"), "u", "t"))
+    qv, iv = {(r.u, r.t): r.qvec for r in q.collect()}, {r.v: r.ivec for r in i.collect()}
+    scores = [float(np.dot(qv[u, t], iv[v])) for u, t, v, _ in rows]
+    assert abs(np.mean(scores) - 4) < 0.2 and np.std(scores) < 0.5
+    zero = factors.TensorMC(dim=2, neg_ratio=2)._empty_cells(Stored(spark, "z"), c)
+    assert 0 < zero.count() <= 480 and zero.join(c, ["u", "t", "v"]).count() == 0
