@@ -66,7 +66,7 @@ def standard_models(k1: int = 8, k2: int = 8, iterations: int = 30, seed: int =
     return out
 
 
-def accuracy(c: DataFrame, models: dict[str, Fit], ks: Sequence[int] = (1, 5, 10, 20), folds: Iterable[int] = (0,), exclude: str = "none") -> DataFrame:
+def accuracy(c: DataFrame, models: dict[str, Fit], ks: Sequence[int] = (1, 5, 10, 20), folds: Iterable[int] = range(5), exclude: str = "none") -> DataFrame:
     """(model, fold, k, precision, recall, f1, ndcg, n_queries)"""
     spark = c.sparkSession
     store = Stored(spark, "accuracy")
@@ -81,12 +81,26 @@ def accuracy(c: DataFrame, models: dict[str, Fit], ks: Sequence[int] = (1, 5, 10
     return spark.createDataFrame(rows, "model string, fold int, k int, precision double, recall double, f1 double, ndcg double, n_queries long")
 
 
+MEASURES = ("precision", "recall", "f1", "ndcg")
+
+
+def with_mean(found: DataFrame) -> DataFrame:
+    """``found`` of ``accuracy`` and, with a null fold, the means over its folds (and all their queries counted)."""
+    found = found.localCheckpoint()  # a row a model, fold and k
+    mean = found.groupBy("model", "k").agg(*(F.avg(m).alias(m) for m in MEASURES), F.sum("n_queries").alias("n_queries"))
+    return found.unionByName(mean.withColumn("fold", F.lit(None).cast("int")))
+
+
+def mean_ndcg(found: DataFrame) -> dict[str, float]:
+    """NDCG by model, the mean over folds."""
+    return {r.model: r.ndcg for r in with_mean(found).where("fold IS NULL").orderBy("model").collect()}
+
+
 def interval_length(make: Callable[[int], DataFrame], models: dict[str, Fit], days: Iterable[int] = range(1, 11), k: int = 5) -> DataFrame:
-    """(days, model, ndcg): NDCG@k by interval length."""
+    """(days, model, ndcg): NDCG@k by interval length, the mean over folds."""
     rows = []
     for n in days:
-        for r in accuracy(make(n), models, [k]).collect():
-            rows.append((n, r.model, r.ndcg))
+        rows += [(n, name, ndcg) for name, ndcg in mean_ndcg(accuracy(make(n), models, [k])).items()]
     return make(1).sparkSession.createDataFrame(rows, "days int, model string, ndcg double")
 
 
@@ -97,7 +111,7 @@ def topic_grid(c: DataFrame, k1s: Iterable[int], k2s: Iterable[int], k: int = 5,
     for k1 in k1s:
         for k2 in k2s:
             fit = mixture(lambda k1=k1, k2=k2: CTM(k1, k2, "full", max_iter=iterations, seed=5))
-            rows.append((k1, k2, accuracy(c, {"W-CTM": fit}, [k]).first().ndcg))
+            rows.append((k1, k2, mean_ndcg(accuracy(c, {"W-CTM": fit}, [k]))["W-CTM"]))
     return c.sparkSession.createDataFrame(rows, "k1 int, k2 int, ndcg double")
 
 

@@ -22,16 +22,30 @@ def _news(s: SparkSession, days: int = 1) -> DataFrame:
     return kept(s, "", f"news {days}", lambda: Stored(s, "news").put("c", planted.cuboid(s, planted.NEWS, days)))
 
 
-@query("x2_accuracy")
-def x2_accuracy(s: SparkSession, d: str) -> DataFrame:
-    return X.accuracy(_activity(s, d, 3), X.standard_models(4, 3, 4, factor_models=False), (1, 5, 10))
+def _movies(s: SparkSession) -> DataFrame:
+    return kept(s, "", "movies", lambda: Stored(s, "movies").put("c", planted.cuboid(s, planted.MOVIES)))
+
+
+#: All eight models and the popularity floor, over five folds and their mean, on given and planted cuboids.
+X2 = {"": lambda s, d: _activity(s, d, 3), "_purchases": purchases, "_news": lambda s, d: _news(s), "_movies": lambda s, d: _movies(s)}
+for _name, _cuboid in X2.items():
+    query(f"x2_accuracy{_name}")(lambda s, d, c=_cuboid: X.with_mean(X.accuracy(c(s, d), X.standard_models(4, 3, 4), (1, 5, 10))))
+
+#: Interval lengths in days.
+X3_DAYS = range(1, 11)
+
+
+def x3_models() -> dict[str, X.Fit]:
+    quick = {"max_iter": 3, "seed": 5}
+    return {
+        "TT": X.mixture(lambda: TimeTopic(3, **quick)), "CIM": X.mixture(lambda: CIM(3, **quick)), "CTM": X.mixture(lambda: CTM(3, 3, **quick)),
+        "W-CIM": X.mixture(lambda: CIM(3, weighting="full", **quick)), "W-CTM": X.mixture(lambda: CTM(3, 3, "full", **quick)), "TensorMC": X.tensor(dim=4, burn_in=1, samples=2),
+    }
 
 
 @query("x3_interval_length")
 def x3_interval_length(s: SparkSession, d: str) -> DataFrame:
-    quick = {"max_iter": 3, "seed": 5}
-    models = {"TT": X.mixture(lambda: TimeTopic(3, **quick)), "CTM": X.mixture(lambda: CTM(3, 3, **quick))}
-    return X.interval_length(lambda n: _activity(s, d, n), models, (1, 3, 10))
+    return X.interval_length(lambda n: _activity(s, d, n), x3_models(), X3_DAYS)
 
 
 @query("x4_topic_grid")

@@ -194,3 +194,24 @@ def test_tensor_draws_its_hyperparameters(spark):
     assert abs(np.mean(scores) - 4) < 0.2 and np.std(scores) < 0.5
     zero = factors.TensorMC(dim=2, neg_ratio=2)._empty_cells(Stored(spark, "z"), c)
     assert 0 < zero.count() <= 480 and zero.join(c, ["u", "t", "v"]).count() == 0
+
+
+def test_accuracy_covers_all_models_and_folds(spark, monkeypatch):
+    from dualmix.plans import workloads
+
+    seen = []
+    monkeypatch.setattr(experiments, "accuracy", lambda c, models, ks: seen.append((set(models), ks)) or spark.createDataFrame([("CTM", f, 1, 0.1, 0.1, 0.1, f / 10, 4) for f in range(5)], "model string, fold int, k int, precision double, recall double, f1 double, ndcg double, n_queries long"))
+    monkeypatch.setattr(workloads, "_activity", lambda s, d, n: spark.range(1))
+    got = Q.QUERIES["x2_accuracy"](spark, "").where("fold IS NULL").collect()
+    assert [(r.n_queries, round(r.ndcg, 6)) for r in got] == [(20, 0.2)]
+    assert {"CIM", "CTM", "W-CIM", "W-CTM", "UT", "TT", "PairMF", "TensorMC"} <= seen.pop()[0]
+    got = Q.QUERIES["x3_interval_length"](spark, "").collect()
+    assert len(got) == 10 and all(m == {"TT", "CIM", "CTM", "W-CIM", "W-CTM", "TensorMC"} for m, _ in seen)
+
+
+def test_accuracy_asks_five_folds(spark):
+    rows = [(u, t, v, 1.0) for u in range(12) for t in range(2) for v in range(u % 3, 12, 2)]
+    c = Stored(spark, "five").put("c", spark.createDataFrame(rows, "u long, t int, v long, c double"))
+    got = experiments.with_mean(experiments.accuracy(c, {"popular": experiments.popular("interval")}, (5,))).collect()
+    assert {r.fold for r in got} == {0, 1, 2, 3, 4, None}
+    assert sum(r.n_queries for r in got if r.fold is not None) == next(r.n_queries for r in got if r.fold is None)
