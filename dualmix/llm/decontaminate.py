@@ -100,8 +100,23 @@ def word_spans(text: str) -> tuple[np.ndarray, np.ndarray]:
 _OUT = "doc_id long, n_words long, runs array<struct<first:long,last:long>>, items array<string>"
 
 
-def hits(docs: DataFrame, patterns: dict[bytes, tuple[tuple[object, ...], int]]) -> DataFrame:
-    """Words, covered word runs and items of each document, for one block of patterns."""
+def joined(runs: list[tuple[int, int]]) -> list[tuple[int, int]]:
+    """``runs`` in order, those that meet made one."""
+    out: list[tuple[int, int]] = []
+    for a, b in sorted(runs):
+        if out and a <= out[-1][1]:
+            out[-1] = (out[-1][0], max(b, out[-1][1]))
+        else:
+            out.append((a, b))
+    return out
+
+
+def hits(docs: DataFrame, patterns: dict[bytes, tuple[tuple[object, ...], int]], more: bool = False) -> DataFrame:
+    """Words, covered word runs and items of each document, for one block of patterns.
+
+    Runs and items that ``docs`` has from an earlier block are kept with this one's; ``text`` stays if there are ``more`` blocks.
+    """
+    earlier = "runs" in docs.columns
     given = docs.sparkSession.sparkContext.broadcast(patterns)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -111,30 +126,33 @@ def hits(docs: DataFrame, patterns: dict[bytes, tuple[tuple[object, ...], int]])
         for batch in batches:
             for part in text_slices(batch):
                 n, runs, items = zip(*map(scanner.scan, part.column("text").to_pylist()))
+                items = [sorted(map(str, i)) for i in items]
+                if earlier:
+                    runs = [joined([*((x["first"], x["last"]) for x in a), *b]) for a, b in zip(part.column("runs").to_pylist(), runs)]
+                    items = [sorted({*a, *b}) for a, b in zip(part.column("items").to_pylist(), items)]
+                text = [part.column("text")] if more else []
                 yield pa.RecordBatch.from_arrays(
-                    [part.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array([[{"first": a, "last": b} for a, b in r] for r in runs], kind), pa.array([sorted(map(str, i)) for i in items], pa.list_(pa.string()))],
-                    names=["doc_id", "n_words", "runs", "items"],
+                    [part.column("doc_id").cast(pa.int64()), pa.array(n, pa.int64()), pa.array([[{"first": a, "last": b} for a, b in r] for r in runs], kind), pa.array(items, pa.list_(pa.string())), *text],
+                    names=["doc_id", "n_words", "runs", "items", *(["text"] if more else [])],
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(run, _OUT)
+    given_columns = ["doc_id", "text", "runs", "items"] if earlier else ["doc_id", "text"]
+    return docs.select(*given_columns).mapInArrow(run, _OUT + (", text string" if more else ""))
 
 
 def scan(docs: DataFrame, items: DataFrame, window: int = WINDOW, limit: int = BLOCK_BYTES) -> DataFrame:
     """doc_id, n_words, merged word ``runs`` covered by items, sorted ``items`` of every document.
 
-    One pass where the patterns fit a block, as a benchmark's do; else one pass a block, joined
-    by document (ids must then be unique).
+    One pass where the patterns fit a block, as a benchmark's do; else a pass a block, one after another, each row
+    with what earlier passes found.
     """
-    found = [hits(docs, b) for b in item_blocks(items, window, limit)]
-    if len(found) == 1:
-        return found[0]
-    every = found[0]
-    for more in found[1:]:
-        every = every.unionByName(more)
-    merged = every.groupBy("doc_id").agg(F.max("n_words").alias("n_words"), F.array_sort(F.flatten(F.collect_list("runs"))).alias("all"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
-    start = F.expr("cast(array() as array<struct<first:bigint,last:bigint>>)")
-    step = lambda acc, x: F.when((F.size(acc) > 0) & (F.element_at(acc, -1)["last"] >= x["first"]), F.concat(F.slice(acc, 1, F.size(acc) - 1), F.array(F.struct(F.element_at(acc, -1)["first"].alias("first"), F.greatest(F.element_at(acc, -1)["last"], x["last"]).alias("last"))))).otherwise(F.concat(acc, F.array(x)))
-    return merged.select("doc_id", "n_words", F.aggregate("all", start, step).alias("runs"), "items")
+    blocks = item_blocks(items, window, limit)
+    found, block = docs.select("doc_id", "text"), next(blocks)
+    while block is not None:
+        following = next(blocks, None)
+        found = hits(found, block, following is not None)
+        block = following
+    return found
 
 
 def digest(found: DataFrame) -> DataFrame:

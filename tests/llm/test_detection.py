@@ -248,6 +248,15 @@ def test_fingerprint_plan_is_native(spark):
     assert not re.search("Python|Pandas|Arrow", plan)
 
 
+def test_blocks_of_items_give_the_rows_of_one_pass(spark):
+    words = [f"w{i}" for i in range(60)]
+    texts = [" ".join(words[:40]), " ".join(words[:40]), " ".join(words[5:16]) + " x " + " ".join(words[20:50]), "none of it", None, " ".join(words[30:]), " ".join(words[:15])]
+    rows = docs(spark, texts, [1, 1, 2, 3, None, None, 1])
+    items = spark.createDataFrame([(k, " ".join(words[a : a + 13]), "x") for k, a in enumerate((0, 8, 21, 33, 40))], "item_id long, text string, extra string")
+    key = lambda limit: sorted(map(repr, decontaminate.scan(rows, items, limit=limit).select("doc_id", "n_words", "runs", "items").collect()))
+    assert key(1) == key(64 << 20) and len(key(1)) == len(texts)
+
+
 # -- secrets
 
 
