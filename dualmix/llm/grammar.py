@@ -1,13 +1,13 @@
 """Token ids in a grammar-compressed file format with random access.
 
 Documents are written in ascending order of doc_id. A block holds the ids of some
-consecutive documents as a straight-line grammar: frequent pairs of neighbouring symbols are replaced
-by new symbols, again and again, never across the end of a document. A block
+consecutive documents as a straight-line grammar by Re-Pair: the most frequent pair of neighbouring symbols is
+replaced by a new symbol, until no pair occurs twice, never across the end of a document. A block
 stores the pairs, the length each expands to, and the shortened sequence. The files
 are Parquet with one binary payload a block, so any store that Spark reaches will do.
 
-Null and empty texts are one end id. Rows with equal doc_id keep the order of their
-texts; null ids come first. An empty table gives no rows. Extra columns are ignored.
+Null and empty texts are one end id. Rows with equal doc_id come in the order of their
+texts' hashes; null ids come first. An empty table gives no rows. Extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -24,103 +24,225 @@ from pyspark.sql import functions as F
 from dualmix.llm.common import BATCH_BYTES, Stored, parts, text_slices
 from dualmix.llm.tokens import END_ID, encoder
 
-MAGIC = b"GRB1"
-#: Symbols from here on are pairs; two bytes then hold any symbol.
-FIRST_PAIR = 49_408
-BLOCK = "shard int, block int, first_doc long, n_docs long, n_ids long, payload binary"
-_SLOTS = 21
+MAGIC = b"GRB2"
+BLOCK = "shard int, block int, first_doc long, n_docs long, before long, n_ids long, payload binary"
+#: A round replaces all pairs whose count is within this share of the highest, the most frequent first.
+TIER = 0.5
+_HEAD = "<4sIIIIIIB"
 
 
-def compress(ids: np.ndarray, bounds: np.ndarray, first: int = FIRST_PAIR, room: int = 65_536 - FIRST_PAIR, rounds: int = 5, least: int = 24) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Shortened sequence, its bounds by document, and the pairs (n, 2) in the order of their symbols.
+def _gather(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
+    return np.arange(size.sum()) + np.repeat(begin - (np.cumsum(size) - size), size)
 
-    Each round takes all pairs that occur ``least`` times or more, the most frequent first where
-    two overlap, while there is room for symbols.
+
+class Grown:
+    """Numbers in an array that grows at its end."""
+
+    def __init__(self, room: int = 1 << 16):
+        self.held, self.n = np.empty(room, np.int32), 0
+
+    def add(self, values: np.ndarray) -> None:
+        end = self.n + len(values)
+        if end > len(self.held):
+            self.held = np.append(self.held[: self.n], np.empty(max(end, 2 * self.n) - self.n, np.int32))
+        self.held[self.n : end] = values
+        self.n = end
+
+    @property
+    def all(self) -> np.ndarray:
+        return self.held[: self.n]
+
+
+def _grouped(key: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Keys and their (ascending) places, in the order of the keys and then of the places."""
+    shift = int(at[-1]).bit_length()
+    if int(key.max()).bit_length() + shift > 63:
+        order = np.argsort(key, kind="stable")
+        return key[order], at[order]
+    both = key << shift | at
+    both.sort()
+    return both >> shift, (both & (1 << shift) - 1).astype(np.int32)
+
+
+class Pairs:
+    """A sequence under replacement: symbols in a list linked both ways, and every pair's number and occurrences.
+
+    A pair's number is looked up by place. A round makes new symbols only, and leaves no occurrence
+    of the pairs that it replaces, so pairs that it brings are none of the old ones and are numbered after them.
+    """
+
+    def __init__(self, ids: np.ndarray, bounds: np.ndarray, first: int):
+        n = len(ids)
+        self.sym = ids.astype(np.int32)
+        self.next = np.arange(1, n + 1, dtype=np.int32)
+        self.prev = np.arange(-1, n - 1, dtype=np.int32)
+        ends = bounds[1:][bounds[1:] > bounds[:-1]] - 1
+        self.next[ends] = -1
+        self.prev[np.append(0, ends[:-1] + 1) if len(ends) else ends] = -1
+        self.alive = np.ones(n, bool)
+        self.code = np.full(n, -1, np.int32)
+        self.counts, self.start, self.size, self.pool = Grown(), Grown(), Grown(), Grown(n + 1)
+        self.known = first
+        self._number(np.flatnonzero(self.next >= 0).astype(np.int32))
+
+    def _number(self, at: np.ndarray) -> None:
+        """Give the pairs at these places (ascending) numbers of their own; one that occurs once gets none."""
+        if not len(at):
+            return
+        key, at = _grouped(self.sym[at].astype(np.int64) * self.known + self.sym[self.next[at]], at)
+        lead = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
+        count = np.diff(np.append(lead, len(key)))
+        often = count > 1
+        if not often.any():
+            return
+        at, count = at[np.repeat(often, count)], count[often]
+        self.code[at] = np.repeat(np.arange(self.counts.n, self.counts.n + len(count), dtype=np.int32), count)
+        self.start.add(self.pool.n + np.cumsum(count) - count)
+        self.counts.add(count)
+        self.size.add(count)
+        self.pool.add(at)
+
+    def _places(self, codes: np.ndarray) -> np.ndarray:
+        """Where these pairs stand now, ascending."""
+        size = self.size.all[codes]
+        at = self.pool.all[_gather(self.start.all[codes], size)]
+        at = at[self.code[at] == np.repeat(codes, size)]
+        at.sort()
+        return at
+
+    def _apart(self, at: np.ndarray, rank: np.ndarray) -> np.ndarray:
+        """Which of the occurrences to replace: none overlaps another, the least rank has its way, and no more would fit."""
+        chosen = np.ones(len(at), bool)
+        left = np.arange(len(at))
+        tied = self.next[at[:-1]] == at[1:]  # an occurrence and the next overlap
+        alone = np.ones(len(at), bool)
+        alone[1:] &= ~tied
+        alone[:-1] &= ~tied
+        left = left[~alone]
+        chosen[left] = False
+        while len(left):
+            a, r = at[left], rank[left]
+            tied = self.next[a[:-1]] == a[1:]
+            before, after = np.append(False, tied), np.append(tied, False)
+            same = np.append(False, tied & (r[1:] == r[:-1]))
+            lead = np.flatnonzero(~same)  # runs of one pair that overlaps itself, such as aaaa
+            run = np.cumsum(~same) - 1
+            late = before[lead] & (r[np.maximum(lead - 1, 0)] < r[lead])
+            step = np.arange(len(left)) - lead[run] - late[run]
+            take = (step & 1 == 0) & (step >= 0)
+            take &= ~(after & ~np.append(same[1:], False) & (np.append(r[1:], 0) < r))
+            gone = take.copy()
+            gone[1:] |= take[:-1] & tied
+            gone[:-1] |= take[1:] & tied
+            chosen[left[take]] = True
+            left = left[~gone]
+        return chosen
+
+    def round(self) -> np.ndarray | None:
+        """Replace the pairs that are most frequent now; their symbols (n, 2), or None if no pair repeats."""
+        while True:
+            counts = self.counts.all
+            top = int(counts.max(initial=0))
+            if top < 2:
+                return None
+            codes = np.flatnonzero(counts >= max(2, int(top * TIER)))
+            at = self._places(codes)
+            codes = codes[np.argsort(-counts[codes], kind="stable")]
+            rank = np.full(len(counts), -1, np.int32)
+            rank[codes] = np.arange(len(codes))
+            mine, used = rank[self.code[at]], np.ones(len(codes), bool)
+            for _ in range(8):  # a pair that gets one place only waits for a later round
+                chosen = self._apart(at, mine)
+                got = np.bincount(mine[chosen], minlength=len(codes))
+                if (got[used] > 1).all():
+                    break
+                used = got > 1
+                held = used[mine]
+                at, mine = at[held], mine[held]
+            if len(at):
+                return self._replace(at[chosen], mine[chosen], len(codes))
+            counts[codes[0]] = 0  # occurs twice only where it overlaps itself
+
+    def _replace(self, i: np.ndarray, rank: np.ndarray, n: int) -> np.ndarray:
+        where = np.full(n, -1, np.int64)
+        where[rank] = i  # any place of each
+        some = where >= 0
+        new = (np.cumsum(some, dtype=np.int32) - 1)[rank]
+        j, where = self.next[i], where[some]
+        pairs = np.stack([self.sym[where], self.sym[self.next[where]]], 1)
+        h, k = self.prev[i], self.next[j]
+        lost = np.concatenate([i, j, h[h >= 0]])
+        lost.sort()
+        lost = lost[np.append(True, lost[1:] != lost[:-1])]
+        code = self.code[lost]
+        self.code[lost] = -1
+        counts = self.counts.all
+        counts -= np.bincount(code[code >= 0], minlength=len(counts)).astype(np.int32)
+        self.alive[j] = False
+        self.sym[i] = self.known + new
+        self.next[i] = k
+        self.prev[k[k >= 0]] = i[k >= 0]
+        h = self.prev[i]
+        fresh = np.concatenate([i, h[h >= 0]])
+        fresh.sort()
+        fresh = fresh[np.append(True, fresh[1:] != fresh[:-1])]
+        self.known += len(where)
+        self._number(fresh[self.next[fresh] >= 0])
+        return pairs
+
+
+def compress(ids: np.ndarray, bounds: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """Shortened sequence, its bounds by document, the pairs (n, 2) by symbol (from ``first`` on), and the rounds' first pairs.
+
+    Rounds go on until no pair occurs twice in the sequence, other than across documents or over itself.
     """
-    seq = ids.astype(np.int64)
-    last = np.zeros(len(seq), bool)
-    last[bounds[1:] - 1] = True
-    pairs: list[np.ndarray] = []
-    known = 0
-    for _ in range(rounds):
-        if len(seq) < 2 or known >= room:
-            break
-        key = seq[:-1] << 17 | seq[1:]
-        slot = (key.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) >> np.uint64(64 - _SLOTS)).astype(np.int64)
-        often = (np.bincount(slot, minlength=1 << _SLOTS) >= least)[slot]
-        often &= ~last[:-1]
-        at = np.flatnonzero(often)
-        coded = pa.array(key[at]).dictionary_encode()
-        names, which = coded.dictionary.to_numpy(), coded.indices.to_numpy()
-        counts = np.bincount(which, minlength=len(names))
-        order = np.lexsort((names, -counts))
-        order = order[counts[order] >= least][: room - known]
-        if not len(order):
-            break
-        rank = np.full(len(names), len(names) + 1, np.int64)
-        rank[order] = np.arange(len(order))
-        r = np.full(len(seq) + 1, len(names) + 1, np.int64)
-        r[at + 1] = rank[which]
-        mine, prev = r[1:], r[:-1]
-        nxt = np.append(r[2:], len(names) + 1)
-        take = (mine < len(order)) & (mine < prev) & (mine <= nxt)
-        here = np.flatnonzero(take)
-        if not len(here):
-            break
-        some = np.zeros(len(order), bool)
-        some[mine[here]] = True
-        new = np.flatnonzero(some)
-        used = (np.cumsum(some) - 1)[mine[here]]
-        name = names[order[new]]
-        pairs.append(np.stack([name >> 17, name & 0x1FFFF], 1))
-        seq[here] = first + known + used
-        last[here] = last[here + 1]
-        known += len(new)
-        keep = np.ones(len(seq), bool)
-        keep[here + 1] = False
-        seq, last = seq[keep], last[keep]
-    table = np.concatenate(pairs) if pairs else np.zeros((0, 2), np.int64)
-    return seq, np.append(0, np.flatnonzero(last) + 1), table
-
-
-def sizes(pairs: np.ndarray, first: int = FIRST_PAIR) -> list[int]:
-    """How many ids each pair stands for."""
-    out: list[int] = []
-    for a, b in pairs.tolist():
-        out.append((1 if a < first else out[a - first]) + (1 if b < first else out[b - first]))
-    return out
-
-
-def expansions(pairs: np.ndarray, first: int = FIRST_PAIR) -> tuple[np.ndarray, np.ndarray]:
-    """Ids that each pair stands for, one after another, and their offsets."""
-    size = sizes(pairs, first)
-    at = np.append(0, np.cumsum(np.array(size, np.int64)))
-    flat = np.empty(at[-1], np.uint32)
-    for k, (a, b) in enumerate(pairs.tolist()):
-        i = at[k]
-        for s in (a, b):
-            n = 1 if s < first else size[s - first]
-            flat[i : i + n] = s if s < first else flat[at[s - first] : at[s - first] + n]
-            i += n
+    state, rules = Pairs(ids, bounds, first), []
+    while (made := state.round()) is not None:
+        rules.append(made)
+    before = np.append(0, np.cumsum(state.alive))
+    pairs = np.concatenate(rules) if rules else np.zeros((0, 2), np.int64)
+    return state.sym[state.alive], before[bounds], pairs, np.append(0, np.cumsum([len(r) for r in rules])).astype(np.int64)
+
+
+def sizes(pairs: np.ndarray, rounds: np.ndarray, first: int) -> np.ndarray:
+    """How many ids each pair stands for; the pairs of a round are made of earlier ones' symbols."""
+    out = np.ones(first + len(pairs), np.int64)
+    for a, b in zip(rounds[:-1].tolist(), rounds[1:].tolist()):
+        out[first + a : first + b] = out[pairs[a:b]].sum(1)
+    return out[first:]
+
+
+def expansions(pairs: np.ndarray, rounds: np.ndarray, size: np.ndarray, first: int) -> tuple[np.ndarray, np.ndarray]:
+    """Ids 0 to ``first`` and then those that each pair stands for, one after another; where each symbol's begin."""
+    at = np.append(np.arange(first), first + np.cumsum(size) - size)
+    each = np.append(np.ones(first, np.int64), size)
+    flat = np.empty(first + int(size.sum()), np.uint32)
+    flat[:first] = np.arange(first)
+    for a, b in zip(rounds[:-1].tolist(), rounds[1:].tolist()):
+        parts_ = pairs[a:b].reshape(-1)
+        flat[at[first + a] : at[first + a] + int(size[a:b].sum())] = flat[_gather(at[parts_], each[parts_])]
     return flat, at
 
 
-def dump(docs: np.ndarray, ids: np.ndarray, bounds: np.ndarray) -> bytes:
-    seq, seq_bounds, pairs = compress(ids, bounds)
-    size = np.array(sizes(pairs), np.int64)
-    wide = "<u4" if len(seq) and seq.max() >= 1 << 16 else "<u2"
-    head = struct.pack("<4sIIIB", MAGIC, len(docs), len(seq), len(pairs), 2 if wide == "<u2" else 4)
-    return b"".join([head, docs.astype("<i8").tobytes(), bounds.astype("<i8").tobytes(), seq_bounds.astype("<u4").tobytes(), pairs.astype("<u4").tobytes(), size.astype("<u4").tobytes(), seq.astype(wide).tobytes()])
+def dump(docs: list[int | None], ids: np.ndarray, bounds: np.ndarray, first: int) -> bytes:
+    """A block's payload. ``first`` is the first number that is no id of the tokenizer; documents without an id lead."""
+    seq, seq_bounds, pairs, rounds = compress(ids, bounds, first)
+    known = first + len(pairs)
+    wide = "<u4" if known > 1 << 16 else "<u2"
+    nulls = sum(d is None for d in docs)
+    head = struct.pack(_HEAD, MAGIC, len(docs), nulls, first, len(seq), len(pairs), len(rounds), 4 if wide == "<u4" else 2)
+    number = np.array([d or 0 for d in docs], "<i8")
+    return b"".join([head, number.tobytes(), bounds.astype("<i8").tobytes(), seq_bounds.astype("<u4").tobytes(), rounds.astype("<u4").tobytes(), pairs.astype("<u4").tobytes(), sizes(pairs, rounds, first).astype("<u4").tobytes(), seq.astype(wide).tobytes()])
 
 
 class Block:
-    """Reads one payload; ``ids(start, stop)`` expands no more symbols than it must."""
+    """Reads one payload; ``ids(start, stop)`` expands no more of the sequence than it must."""
 
     def __init__(self, payload: bytes):
-        magic, n, m, k, wide = struct.unpack_from("<4sIIIB", payload)
+        magic, n, self.nulls, self.first, m, k, r, wide = struct.unpack_from(_HEAD, payload)
         if magic != MAGIC:
             raise ValueError("not a grammar block")
-        at = struct.calcsize("<4sIIIB")
+        at = struct.calcsize(_HEAD)
 
         def take(kind: str, count: int) -> np.ndarray:
             nonlocal at
@@ -128,26 +250,20 @@ class Block:
             at += out.nbytes
             return out
 
-        self.docs, self.bounds, self.seq_bounds = take("<i8", n), take("<i8", n + 1), take("<u4", n + 1)
-        self.pairs, self.size = take("<u4", 2 * k).reshape(k, 2).astype(np.int64), take("<u4", k)
+        self.docs, self.bounds, self.seq_bounds, rounds = take("<i8", n), take("<i8", n + 1), take("<u4", n + 1), take("<u4", r)
+        self.pairs, self.size = take("<u4", 2 * k).reshape(k, 2).astype(np.int64), take("<u4", k).astype(np.int64)
         self.seq = take("<u2" if wide == 2 else "<u4", m)
-        self.flat, self.at = expansions(self.pairs)
-        size = np.ones(m, np.int64)
-        pair = self.seq >= FIRST_PAIR
-        size[pair] = self.size[self.seq[pair] - FIRST_PAIR]
-        self.before = np.append(0, np.cumsum(size))
+        self.flat, self.at = expansions(self.pairs, rounds, self.size, self.first)
+        self.each = np.append(np.ones(self.first, np.int64), self.size)
+        self.before = np.append(0, np.cumsum(self.each[self.seq]))
 
     def ids(self, start: int = 0, stop: int | None = None) -> np.ndarray:
         stop = int(self.before[-1]) if stop is None else stop
         if stop <= start:
             return np.zeros(0, np.uint32)
         a, b = int(np.searchsorted(self.before, start, "right")) - 1, int(np.searchsorted(self.before, stop, "left"))
-        seq = self.seq[a:b].astype(np.int64)
-        size = np.diff(self.before[a : b + 1])
-        pool = np.concatenate([self.flat, seq.astype(np.uint32)])
-        begin = np.where(seq >= FIRST_PAIR, self.at[np.maximum(seq - FIRST_PAIR, 0)] if len(self.pairs) else 0, len(self.flat) + np.arange(len(seq)))
-        where = np.arange(size.sum()) + np.repeat(begin - (np.cumsum(size) - size), size)
-        return pool[where][start - self.before[a] : stop - self.before[a]]
+        seq = self.seq[a:b]
+        return self.flat[_gather(self.at[seq], self.each[seq])][start - self.before[a] : stop - self.before[a]]
 
 
 def write(docs: DataFrame, path: str, tokenizer: str, end: int = END_ID) -> None:
@@ -156,39 +272,41 @@ def write(docs: DataFrame, path: str, tokenizer: str, end: int = END_ID) -> None
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         from pyspark import TaskContext
 
-        enc, shard, k = encoder(tokenizer), TaskContext.get().partitionId(), 0
+        enc, shard, k, before = encoder(tokenizer), TaskContext.get().partitionId(), 0, 0
         for batch in batches:
             for part in text_slices(batch, limit=BATCH_BYTES):
                 ids, bounds = enc.encode(part.column("text"), end)
                 doc = part.column("doc_id").to_pylist()
-                payload = dump(np.array([-(1 << 63) if d is None else d for d in doc], np.int64), ids, bounds)
-                yield pa.RecordBatch.from_arrays([pa.array([v], t) for v, t in ((shard, pa.int32()), (k, pa.int32()), (doc[0], pa.int64()), (len(doc), pa.int64()), (len(ids), pa.int64()), (payload, pa.binary()))], names=["shard", "block", "first_doc", "n_docs", "n_ids", "payload"])
-                k += 1
+                row = {"shard": shard, "block": k, "first_doc": doc[0], "n_docs": len(doc), "before": before, "n_ids": len(ids), "payload": dump(doc, ids, bounds, max(enc.vocabulary, end + 1))}
+                kinds = {"shard": pa.int32(), "block": pa.int32(), "payload": pa.binary()}
+                yield pa.RecordBatch.from_arrays([pa.array([v], kinds.get(c, pa.int64())) for c, v in row.items()], names=list(row))
+                k, before = k + 1, before + len(ids)
 
-    rows = docs.select("doc_id", "text").repartitionByRange(parts(docs), "doc_id").sortWithinPartitions("doc_id", "text")
-    rows.mapInArrow(run, BLOCK).write.parquet(path)
+    rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").withColumn("_t", F.xxhash64("text"))
+    rows = rows.repartitionByRange(parts(docs), "doc_id", "_t").sortWithinPartitions("doc_id", "_t", "text")
+    rows.select("doc_id", "text").mapInArrow(run, BLOCK).write.parquet(path)
 
 
 def read(spark, path: str) -> DataFrame:
     """One row a document, from the files alone: its place among all ids, size and checksum."""
     blocks = spark.read.schema(BLOCK).parquet(path)
-    sizes = blocks.groupBy("shard", "block").agg(F.sum("n_ids").alias("n")).orderBy("shard", "block").collect()  # a row for each block of millions of ids
+    shards = blocks.groupBy("shard").agg(F.max(F.col("before") + F.col("n_ids")).alias("n")).orderBy("shard").collect()  # a row for each shuffle partition
     begin, total = {}, 0
-    for shard, block, n in sizes:
-        begin[shard, block] = total
+    for shard, n in shards:
+        begin[shard] = total
         total += n
     given = spark.sparkContext.broadcast(begin)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for shard, block, payload in zip(*(batch.column(c).to_pylist() for c in ("shard", "block", "payload"))):
+            for shard, before, payload in zip(*(batch.column(c).to_pylist() for c in ("shard", "before", "payload"))):
                 b = Block(payload)
                 raw = memoryview(b.ids().astype("<u4").tobytes())
                 at = b.bounds.tolist()
                 crc = [zlib.crc32(raw[4 * x : 4 * y]) for x, y in zip(at[:-1], at[1:])]
-                yield pa.RecordBatch.from_arrays([pa.array(b.docs, mask=b.docs == -(1 << 63)), pa.array(b.bounds[:-1] + given.value[shard, block]), pa.array(np.diff(b.bounds)), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
+                yield pa.RecordBatch.from_arrays([pa.array(b.docs, mask=np.arange(len(b.docs)) < b.nulls), pa.array(b.bounds[:-1] + (given.value[shard] + before)), pa.array(np.diff(b.bounds)), pa.array(crc, pa.int64())], names=["doc_id", "start", "n_tokens", "ids_crc32"])
 
-    return blocks.select("shard", "block", "payload").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return blocks.select("shard", "before", "payload").mapInArrow(run, "doc_id long, start long, n_tokens long, ids_crc32 long")
 
 
 def round_trip(docs: DataFrame, tokenizer: str) -> DataFrame:

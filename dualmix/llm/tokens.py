@@ -86,6 +86,8 @@ class Encoder:
         self.added = re.compile(b"|".join(re.escape(x.encode()) for x in names)) if names else None
         self.reach = max(map(len, names), default=1) - 1
         self.merges = self.tok.model.tokenize
+        #: Ids are below this.
+        self.vocabulary = 1 + max(self.tok.get_vocab(with_added_tokens=True).values(), default=-1)
         #: Whether the tokenizer lowers letters and drops white space, so that chunks may be told apart without either.
         self.bare = self.tok.normalizer is not None
         self.table = _byte_letters()
@@ -116,21 +118,31 @@ class Encoder:
         self.used = len(ids)
         self.kept = {k: i for i, (k, _) in enumerate(pieces)}
 
+    def _lowered(self, words: list[str]) -> list[str]:
+        """Words without white space as the tokenizer's normalizer leaves them."""
+        out = self.tok.normalizer.normalize_str(" ".join(words)).split(" ") if words else []
+        return out if len(out) == len(words) else [self.tok.normalizer.normalize_str(w) for w in words]
+
     def _add(self, keys: list[bytes]) -> None:
         rows: list[list[int] | None] = [None] * len(keys)
-        rest = []
-        for i, k in enumerate(keys):
-            word = k.decode()
-            if self.bare:
-                word = word[1:] if word[:1] == " " else word
-                word = word if k.isascii() else self.tok.normalizer.normalize_str(word)
-                fit = word.isalpha()
-            else:
-                fit = word.isalpha() or word[:1] == " " and word[1:].isalpha()
-            if fit:
-                rows[i] = [t.id for t in self.merges(word.encode().decode("latin-1").translate(self.table))]
+        words = [k.decode() for k in keys]
+        if self.bare:
+            words = [w[1:] if w[:1] == " " else w for w in words]
+            wide = [i for i, w in enumerate(words) if not w.isascii() and w.split() == [w]]
+            for i, w in zip(wide, self._lowered([words[i] for i in wide])):
+                words[i] = w
+            fit = [i for i, w in enumerate(words) if w.isalpha()]
+        else:
+            fit = [i for i, w in enumerate(words) if w.isalpha() or w[:1] == " " and w[1:].isalpha()]
+        merges, table, blank = self.merges, self.table, self.table[0x20]
+        for i in fit:
+            w = words[i]
+            if w.isascii():  # of these, byte-level letters change the blank only
+                w = chr(blank) + w[1:] if w[0] == " " else w
             else:
-                rest.append(i)
+                w = w.encode().decode("latin-1").translate(table)
+            rows[i] = [t.id for t in merges(w)]
+        rest = [i for i, r in enumerate(rows) if r is None]
         if rest:
             for i, e in zip(rest, self.tok.encode_batch_fast([keys[i].decode() for i in rest], add_special_tokens=False)):
                 rows[i] = e.ids
