@@ -3,7 +3,8 @@
 A document is a sequence of pre-token pieces, each with its characters and tokens, under a segment tree
 of their sums. An edit replaces a range of characters. It finds the pieces that it touches by
 descending the tree, encodes their new text with one more piece on each side, where the edit can change how
-the text is cut (more where an added token of the tokenizer stands near it), and updates the sums above them. Nothing else is encoded again.
+the text is cut (more where an added token of the tokenizer stands near it), puts the new pieces in their place, and updates the sums above them.
+Nothing else is encoded again, and pieces stay as small as the tokenizer cuts them, however many edits come.
 
 A null text is an empty one; a null list of edits is an empty one. Edits apply in order, each to the text that the
 one before it left; ranges beyond the text's end are cut to it. Repeated rows each get a row. An empty
@@ -25,89 +26,133 @@ from dualmix.llm.tokens import Encoder, encoder
 OUT = "doc_id long, n_tokens long, n_edits int, n_tokens_edited long, n_chars_edited long, n_chars_encoded long"
 
 
+#: The share of a subtree's leaves that may be filled once pieces are dealt anew among them.
+FILL = 0.8
+CHARS, TOKENS, FILLED = range(3)
+
+
 class PieceTree:
-    """Sums of characters and tokens over a document's pieces; the texts of pieces that edits replaced."""
+    """Sums of characters, tokens and pieces over a document's pieces, each of which is a leaf of its own.
+
+    Some leaves are empty. Where an edit brings more pieces than it takes away, the pieces of the smallest subtree with
+    leaves to spare are spread over it; a full tree doubles. Texts lie in a buffer that only grows.
+    """
 
     def __init__(self, data: bytes, bounds: np.ndarray, chars: np.ndarray, tokens: np.ndarray, enc: Encoder):
-        self.data, self.bounds, self.enc = data, bounds, enc
-        self.n = len(chars)
-        self.room = 1 << max(0, int(self.n - 1).bit_length())
-        self.sums = np.zeros((2 * self.room, 2), np.int64)
-        self.sums[self.room : self.room + self.n, 0] = chars
-        self.sums[self.room : self.room + self.n, 1] = tokens
-        k = self.room
-        while k > 1:
-            self.sums[k // 2 : k] = self.sums[k : 2 * k : 2] + self.sums[k + 1 : 2 * k : 2]
-            k //= 2
-        self.given: dict[int, str] = {}
-        self.encoded = 0
+        self.enc, self.buffer, self.encoded = enc, bytearray(data), 0
+        n = len(chars)
+        self._make(1 << max(0, int(n - 1).bit_length()))
+        self.sums[self.room : self.room + n] = np.stack([chars, tokens, np.ones(n, np.int64)], 1)
+        self.text_at[:n] = np.stack([bounds[:n], bounds[1 : n + 1]], 1)
+        self._sum_up(0, self.room)
+
+    def _make(self, room: int) -> None:
+        self.room = room
+        self.sums = np.zeros((2 * room, 3), np.int64)
+        self.text_at = np.zeros((room, 2), np.int64)
+
+    def _sum_up(self, first: int, end: int) -> None:
+        """Sums above the leaves [first, end)."""
+        low, high = self.room + first, self.room + end - 1
+        while low > 1:
+            low, high = low // 2, high // 2
+            self.sums[low : high + 1] = self.sums[2 * low : 2 * high + 2 : 2] + self.sums[2 * low + 1 : 2 * high + 2 : 2]
 
     @property
     def chars(self) -> int:
-        return int(self.sums[1, 0])
+        return int(self.sums[1, CHARS])
 
     @property
     def tokens(self) -> int:
-        return int(self.sums[1, 1])
+        return int(self.sums[1, TOKENS])
 
-    def text(self, leaf: int) -> str:
-        if leaf in self.given:
-            return self.given[leaf]
-        return self.data[self.bounds[leaf] : self.bounds[leaf + 1]].decode() if leaf < self.n else ""
+    @property
+    def pieces(self) -> int:
+        return int(self.sums[1, FILLED])
 
     def find(self, place: int) -> tuple[int, int]:
         """The leaf that holds the character at ``place``, and the characters before the leaf."""
         k, before = 1, 0
         while k < self.room:
             k *= 2
-            left = int(self.sums[k, 0])
+            left = int(self.sums[k, CHARS])
             if place >= before + left:
                 before += left
                 k += 1
         return k - self.room, before
 
-    def _set(self, leaf: int, chars: int, tokens: int) -> None:
-        k = self.room + leaf
-        change = np.array([chars, tokens]) - self.sums[k]
-        if change.any():
-            while k:
-                self.sums[k] += change
-                k //= 2
+    def end_of(self, leaf: int, before: int) -> int:
+        return before + int(self.sums[self.room + leaf, CHARS])
+
+    def text(self, first: int, last: int) -> str:
+        """What the leaves [first, last] say."""
+        return b"".join(self.buffer[a:b] for a, b in self.text_at[first : last + 1].tolist() if b > a).decode()
+
+    def between(self, start: int, stop: int) -> str:
+        """The characters [start, stop)."""
+        if stop <= start:
+            return ""
+        (first, before), (last, _) = self.find(start), self.find(stop - 1)
+        return self.text(first, last)[start - before : stop - before]
+
+    def _put(self, low: int, high: int, leaves: np.ndarray, text_at: np.ndarray) -> None:
+        """Put pieces in the place of those of the leaves [low, high]."""
+        first, end, width = low, high + 1, 1
+        while len(leaves) + (kept := int(self.sums[self.room + first : self.room + low, FILLED].sum() + self.sums[self.room + high + 1 : self.room + end, FILLED].sum())) > (FILL * (end - first) if kept else end - first):
+            if end - first == self.room:
+                break
+            width *= 2
+            first, end = first // width * width, -(-end // width) * width
+        old = self.room + np.flatnonzero(self.sums[self.room + first : self.room + end, FILLED]) + first
+        before, after = old[old < self.room + low], old[old > self.room + high]
+        leaves = np.concatenate([self.sums[before], leaves, self.sums[after]])
+        text_at = np.concatenate([self.text_at[before - self.room], text_at, self.text_at[after - self.room]])
+        if len(leaves) > end - first:  # the whole tree is too small
+            room = self.room
+            while len(leaves) > FILL * room:
+                room *= 2
+            self._make(room)
+            first, end = 0, room
+        self.sums[self.room + first : self.room + end] = 0
+        self.text_at[first:end] = 0
+        at = first + np.arange(len(leaves)) * (end - first) // max(len(leaves), 1)
+        self.sums[self.room + at], self.text_at[at] = leaves, text_at
+        self._sum_up(first, end)
 
     def replace(self, start: int, stop: int, new: str) -> None:
         """Put ``new`` in the place of the characters [start, stop)."""
         start = min(max(start, 0), self.chars)
         stop = min(max(stop, start), self.chars)
-        if not self.chars:
-            low = high = before = 0
-        else:
+        low = high = before = after = 0
+        if self.chars:
             # the pieces touched, and a filled piece on either side
             low, before = self.find(max(self.find(max(start - 1, 0))[1] - 1, 0))
             high, at = self.find(min(stop, self.chars - 1))
-            after = at + int(self.sums[self.room + high, 0])
+            after = self.end_of(high, at)
             if after < self.chars:
                 high, at = self.find(after)
-                after = at + int(self.sums[self.room + high, 0])
+                after = self.end_of(high, at)
             if self.enc.added:  # an edit may begin or end an added token further away
                 first, ahead = low, before
                 while ahead and (start - ahead < self.enc.reach or first == low):
                     first, ahead = self.find(ahead - 1)
                 if ahead:  # blanks before a token end a text
                     first, ahead = self.find(ahead - 1)
-                last = high
-                while after < self.chars and (after - stop < self.enc.reach or last == high):
-                    last, at = self.find(after)
-                    after = at + int(self.sums[self.room + last, 0])
-                near = "".join(self.text(i) for i in range(first, last + 1) if self.sums[self.room + i, 0])
-                if self.enc.added.search((near[: start - ahead] + new + near[stop - ahead :]).encode()):
-                    low, before, high = first, ahead, last
-        old = "".join(self.text(i) for i in range(low, high + 1) if self.sums[self.room + i, 0] or i in self.given)
-        text = old[: start - before] + new + old[stop - before :]
-        ids, _ = self.enc.encode(pa.array([text]), None)
+                last, behind = high, after
+                while behind < self.chars and (behind - stop < self.enc.reach or last == high):
+                    last, at = self.find(behind)
+                    behind = self.end_of(last, at)
+                if self.enc.added.search((self.between(ahead, start) + new + self.between(stop, behind)).encode()):
+                    low, before, high, after = first, ahead, last, behind
+        text = self.between(before, start) + new + self.between(stop, after)
         self.encoded += len(text)
-        for i in range(low, high + 1):
-            self.given[i] = text if i == low else ""
-            self._set(i, len(text) if i == low else 0, len(ids) if i == low else 0)
+        data, off = text_bytes(pa.array([text], pa.string()))
+        starts, begin, end = self.enc.chunks(data, off)
+        char = np.append(0, np.cumsum((data & 0xC0) != 0x80))
+        bounds = np.append(starts, len(data)).astype(np.int64)
+        text_at = np.stack([bounds[:-1], bounds[1:]], 1) + len(self.buffer)
+        self.buffer += data.tobytes()
+        self._put(low, high, np.stack([np.diff(char[bounds]), end - begin, np.ones(len(starts), np.int64)], 1), text_at)
 
 
 def recount(docs: DataFrame, tokenizer: str) -> DataFrame:

@@ -87,21 +87,33 @@ def test_pack_query(spark):
 
 
 def test_grammar_round_trip(spark):
-    got = grammar.round_trip(_docs(spark, ROWS[:4] + ROWS[5:]), tokenizer_path("word_bpe_49k.json")).orderBy("start").toPandas()
-    assert list(got.doc_id) == [1, 2, 3, 3, 9] and list(got.start) == [0, *got.n_tokens.cumsum()[:-1]]
-    enc = encoder(tokenizer_path("word_bpe_49k.json"))
-    for doc, text in ((1, "one two three"), (2, ""), (9, "long words " * 2000)):
-        want = np.array(enc.tok.encode(text).ids + [2], "<u4")
-        row = got[got.doc_id == doc].iloc[0]
-        assert (row.n_tokens, row.ids_crc32) == (len(want), zlib.crc32(want.tobytes()))
+    low = -(1 << 63)
+    marked = "a<|endoftext|>, B<|startoftext|>  c <|endoftex"
+    rows = [*ROWS, (None, None, "y", 2), (None, "no id either", "y", 2), (low, "least id", "y", 2), (4, marked, "y", 2), (4, "tie", "y", 2), (10, "aaa" * 9000 + " é" * 900, "y", 2)]
+    got = grammar.round_trip(_docs(spark, rows), tokenizer_path("word_bpe_49k.json")).orderBy("start").toPandas()
+    assert list(got.start) == [0, *got.n_tokens.cumsum()[:-1]]
+    assert got.doc_id.isna().sum() == 3 and got.doc_id[:3].isna().all()  # rows without an id lead
+    assert list(got.doc_id[3:].astype("int64")) == [low, 1, 2, 3, 3, 4, 4, 9, 10]
+    plain = Tokenizer.from_file(tokenizer_path("word_bpe_49k.json"))
+    want = [np.array(plain.encode(t or "", add_special_tokens=False).ids + [2], "<u4") for _, t, _, _ in rows]
+    names = [float(d) if d is not None else -1.0 for d, *_ in rows]
+    assert sorted(zip(got.doc_id.fillna(-1), got.n_tokens, got.ids_crc32)) == sorted((n, len(w), zlib.crc32(w.tobytes())) for n, w in zip(names, want))
     assert grammar.round_trip(_docs(spark, []), tokenizer_path("word_bpe_49k.json")).count() == 0
 
 
+def test_grammar_takes_a_tokenizer_of_any_size(spark):
+    got = grammar.round_trip(_docs(spark, ROWS), tokenizer_path("byte_bpe_50k.json")).toPandas()  # ids from 49,408 on
+    plain = Tokenizer.from_file(tokenizer_path("byte_bpe_50k.json"))
+    assert got.n_tokens.sum() == sum(len(plain.encode(t or "", add_special_tokens=False).ids) + 1 for _, t, _, _ in ROWS)
+    ids = np.array([70_000, 49_408, 70_000, 49_408, 5], np.uint32)
+    assert (grammar.Block(grammar.dump([1], ids, np.array([0, 5]), 70_001)).ids() == ids).all()
+
+
 def test_grammar_random_access():
     rng = np.random.default_rng(3)
     parts = [np.append(np.tile(rng.integers(0, 9, 5), rng.integers(1, 60)), 2) for _ in range(40)]
     ids, bounds = np.concatenate(parts).astype(np.uint32), np.append(0, np.cumsum([len(p) for p in parts]))
-    payload = grammar.dump(np.arange(40), ids, bounds)
+    payload = grammar.dump(list(range(40)), ids, bounds, 9)
     block = grammar.Block(payload)
     assert len(payload) < ids.nbytes / 2 and len(block.pairs) > 5
     assert (block.ids() == ids).all()
@@ -109,6 +121,29 @@ def test_grammar_random_access():
         assert (block.ids(a, b) == ids[a:b]).all()
 
 
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.lists(st.integers(0, 3), min_size=1, max_size=60), min_size=1, max_size=5))
+def test_no_pair_repeats_in_a_compressed_block(texts):
+    ids, bounds = np.concatenate(texts).astype(np.uint32), np.append(0, np.cumsum([len(t) for t in texts]))
+    seq, ends, pairs, rounds = grammar.compress(ids, bounds, 4)
+    places = {}
+    for a, b in zip(ends[:-1], ends[1:]):  # a pair may only stand twice where it overlaps itself
+        for i in range(a, b - 1):
+            places.setdefault((seq[i], seq[i + 1]), []).append(i)
+    assert all(p[-1] - p[0] <= 1 for p in places.values())
+    assert len({tuple(p) for p in pairs.tolist()}) == len(pairs)  # no two symbols for one pair
+    assert all((pairs[a:b] < 4 + a).all() for a, b in zip(rounds[:-1], rounds[1:]))
+    assert (grammar.Block(grammar.dump([None] * len(texts), ids, bounds, 4)).ids() == ids).all()
+
+
+def test_the_most_frequent_pair_goes_first():
+    ids = np.array([1, 2, 3] * 10 + [2, 3] * 10 + [1, 4, 1, 4], np.uint32)  # 2 3 twenty times, 1 2 ten times
+    _, _, pairs, _ = grammar.compress(ids, np.array([0, len(ids)]), 5)
+    assert pairs[0].tolist() == [2, 3] and [1, 4] in pairs.tolist() and [1, 5] in pairs.tolist()
+    seq, _, pairs, _ = grammar.compress(np.zeros(1 << 12, np.uint32), np.array([0, 1 << 12]), 1)
+    assert len(pairs) <= 12 and len(seq) <= 2
+
+
 def test_edits_equal_recounting(spark):
     enc = encoder(tokenizer_path("byte_bpe_50k.json"))
     random.seed(3)
@@ -129,16 +164,69 @@ def test_edits_equal_recounting(spark):
     assert [tuple(r) for r in got[["doc_id", "n_edits", "n_tokens_edited", "n_chars_edited"]].to_numpy()] == [*want, (900, 0, 0, 0)]
 
 
+def _tree(text, enc):
+    data, off = common.text_bytes(pa.array([text]))
+    starts, begin, stop = enc.chunks(data, off)
+    bounds = np.append(starts, len(data))
+    char = np.append(0, np.cumsum((data & 0xC0) != 0x80))
+    return edits.PieceTree(data.tobytes(), bounds, np.diff(char[bounds]), stop - begin, enc)
+
+
 def test_edits_encode_little():
     enc = encoder(tokenizer_path("byte_bpe_50k.json"))
     text = "some words, and more of them. " * 5000
-    data, off = common.text_bytes(pa.array([text]))
-    starts, begin, stop = enc.chunks(data, off)
-    tree = edits.PieceTree(data.tobytes(), np.append(starts, len(data)), np.diff(np.append(starts, len(data))), stop - begin, enc)
+    tree = _tree(text, enc)
     tree.replace(70_000, 70_010, "new")
     assert tree.encoded < 60 and tree.chars == len(text) - 7
 
 
+def test_edits_at_one_place_and_after_a_large_one_encode_little():
+    enc = encoder(tokenizer_path("byte_bpe_50k.json"))
+    text = "so she said, é: some words and more of them.\n" * 500
+    tree = _tree(text, enc)
+    for k in range(1000):  # typed at one place
+        new = "the quick brown fox, "[k % 21]
+        at = 9000 + k
+        text = text[:at] + new + text[at:]
+        tree.replace(at, at, new)
+    assert tree.encoded < 1000 * (1 + 4 * 16)
+    big = "another paragraph of it; " * 3600
+    text = text[:5000] + big + text[5300:]
+    was = tree.encoded
+    tree.replace(5000, 5300, big)
+    assert tree.encoded - was < len(big) + 64
+    was = tree.encoded
+    for k in range(1000):
+        at = 5000 + k * 83
+        text = text[:at] + "x" + text[at + 1 :]
+        tree.replace(at, at + 1, "x")
+    assert tree.encoded - was < 1000 * (1 + 4 * 16)
+    assert tree.between(0, tree.chars) == text
+    assert tree.tokens == len(enc.tok.encode(text, add_special_tokens=False).ids)
+    assert tree.sums[tree.room : 2 * tree.room].sum(0).tolist() == tree.sums[1].tolist()
+    tree.replace(0, len(text), "")
+    assert (tree.chars, tree.tokens, tree.pieces) == (0, 0, 0)
+    tree.replace(0, 5, "new text")
+    assert tree.between(0, 8) == "new text" and tree.tokens == len(enc.tok.encode("new text").ids)
+
+
+def test_recount_of_odd_tables(spark):
+    kind = "doc_id long, text string, edits array<struct<start:long,stop:long,text:string>>, n int, n_tokens string"
+    long = "and more words, " * 30_000
+    many = [(int(a), int(a) + 2, "new one") for a in np.random.default_rng(2).integers(0, 400_000, 300)]
+    rows = [(1, "some text", [(0, 4, None)], 1, "x")] * 3 + [(None, "no id", None, 1, "x"), (2, None, [(5, 9, "put in")], 1, "x"), (3, "", [], 1, "x"), (4, long, many, 1, "x")]
+    got = edits.recount(spark.createDataFrame(rows, kind), tokenizer_path("byte_bpe_50k.json")).toPandas()
+    plain = Tokenizer.from_file(tokenizer_path("byte_bpe_50k.json"))
+    for a, b, new in many:
+        long = long[:a] + new + long[b:]
+    size = lambda t: len(plain.encode(t, add_special_tokens=False).ids)
+    want = {1: size(" text"), 2: size("put in"), 3: 0, 4: size(long)}
+    assert len(got) == 7 and (got.doc_id == 1).sum() == 3 and got.doc_id.isna().sum() == 1
+    assert all(want[int(d)] == n for d, n in zip(got.doc_id, got.n_tokens_edited) if d == d)
+    assert int(got[got.doc_id == 4].n_chars_encoded.iloc[0]) < 300 * 80
+    assert edits.recount(spark.createDataFrame([], kind), tokenizer_path("byte_bpe_50k.json")).count() == 0
+
+
 MARKED = ["<|endoftext|>", "a<|endoftext|>,b", "a  <|endoftext|>  b\n<|startoftext|>", "x <|EndOfText|> <|endoftext", "|><|endoftext|", ">", "<|startoftext|><|endoftext|><|endoftext|>", "é  \n<|endoftext|>\n it's", "<|<|endoftext|>|>"]
 
 
