@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import ctypes
 import gc
+import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -62,13 +63,14 @@ def hold(owner: str) -> dict:
 
 
 def text_slices(batch: pa.RecordBatch, column: str = "text", limit: int = SLICE_BYTES) -> Iterator[pa.RecordBatch]:
-    """Consecutive slices of ``batch`` of about ``limit`` text bytes, one row at least."""
+    """Consecutive slices of ``batch`` of about ``limit`` text bytes, one row at least; a little more than one slice is one."""
     n = batch.num_rows
     if not n:
         return
     arr = batch.column(column)
     off = np.frombuffer(arr.buffers()[1], np.int64 if pa.types.is_large_string(arr.type) else np.int32)[arr.offset : arr.offset + n + 1]
     at = 0
+    limit = max(1, math.ceil((off[-1] - off[0]) / max(1, round((off[-1] - off[0]) / limit))))
     while at < n:
         end = max(at + 1, int(np.searchsorted(off, off[at] + limit, "right")) - 1)
         yield batch.slice(at, end - at)

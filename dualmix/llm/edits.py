@@ -54,9 +54,16 @@ class PieceTree:
     def _sum_up(self, first: int, end: int) -> None:
         """Sums above the leaves [first, end)."""
         low, high = self.room + first, self.room + end - 1
-        while low > 1:
+        while low < high:
             low, high = low // 2, high // 2
+            if low == high:
+                break
             self.sums[low : high + 1] = self.sums[2 * low : 2 * high + 2 : 2] + self.sums[2 * low + 1 : 2 * high + 2 : 2]
+        if low >= self.room:  # one leaf
+            low //= 2
+        if low:
+            change = self.sums[2 * low] + self.sums[2 * low + 1] - self.sums[low]
+            self.sums[low >> np.arange(low.bit_length())] += change
 
     @property
     def chars(self) -> int:

@@ -54,10 +54,10 @@ class Grown:
 
 
 def _grouped(key: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Keys and their (ascending) places, in the order of the keys and then of the places."""
-    shift = int(at[-1]).bit_length()
+    """Keys and their places, in the order of the keys and then of the places."""
+    shift = int(at.max()).bit_length()
     if int(key.max()).bit_length() + shift > 63:
-        order = np.argsort(key, kind="stable")
+        order = np.lexsort((at, key))
         return key[order], at[order]
     both = key << shift | at
     both.sort()
@@ -86,7 +86,7 @@ class Pairs:
         self._number(np.flatnonzero(self.next >= 0).astype(np.int32))
 
     def _number(self, at: np.ndarray) -> None:
-        """Give the pairs at these places (ascending) numbers of their own; one that occurs once gets none."""
+        """Give the pairs at these places numbers of their own; one that occurs once gets none."""
         if not len(at):
             return
         key, at = _grouped(self.sym[at].astype(np.int64) * self.known + self.sym[self.next[at]], at)
@@ -160,34 +160,36 @@ class Pairs:
                 held = used[mine]
                 at, mine = at[held], mine[held]
             if len(at):
-                return self._replace(at[chosen], mine[chosen], len(codes))
+                return self._replace(at[chosen], mine[chosen], codes)
             counts[codes[0]] = 0  # occurs twice only where it overlaps itself
 
-    def _replace(self, i: np.ndarray, rank: np.ndarray, n: int) -> np.ndarray:
-        where = np.full(n, -1, np.int64)
+    def _replace(self, i: np.ndarray, rank: np.ndarray, codes: np.ndarray) -> np.ndarray:
+        where = np.full(len(codes), -1, np.int64)
         where[rank] = i  # any place of each
         some = where >= 0
         new = (np.cumsum(some, dtype=np.int32) - 1)[rank]
         j, where = self.next[i], where[some]
         pairs = np.stack([self.sym[where], self.sym[self.next[where]]], 1)
         h, k = self.prev[i], self.next[j]
-        lost = np.concatenate([i, j, h[h >= 0]])
-        lost.sort()
-        lost = lost[np.append(True, lost[1:] != lost[:-1])]
-        code = self.code[lost]
-        self.code[lost] = -1
-        counts = self.counts.all
+        self.code[i] = -1
+        lost = [self.code[j]]
+        self.code[j] = -1
+        h = h[h >= 0]
+        lost.append(self.code[h])
+        self.code[h] = -1
+        code, counts = np.concatenate(lost), self.counts.all
         counts -= np.bincount(code[code >= 0], minlength=len(counts)).astype(np.int32)
+        counts[codes[some]] = 0  # an occurrence that isn't replaced overlapped one that is
         self.alive[j] = False
         self.sym[i] = self.known + new
         self.next[i] = k
-        self.prev[k[k >= 0]] = i[k >= 0]
+        inner = k >= 0
+        self.prev[k[inner]] = i[inner]
         h = self.prev[i]
-        fresh = np.concatenate([i, h[h >= 0]])
-        fresh.sort()
-        fresh = fresh[np.append(True, fresh[1:] != fresh[:-1])]
+        apart = h >= 0
+        apart[1:] &= h[1:] != i[:-1]
         self.known += len(where)
-        self._number(fresh[self.next[fresh] >= 0])
+        self._number(np.concatenate([i[inner], h[apart]]))
         return pairs
 
 

@@ -188,18 +188,22 @@ class Encoder:
                 data[a:b] = given[a:b]
             lead = _BEFORE[data[starts]] & (np.diff(bounds) > 1)
             data[starts[lead]] = 0x20  # one blank is as good as another
-        arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()
-        keys = arr.dictionary.to_pylist()
         if len(self.kept) > self.limit:
             self._prune()
+        if len(starts) <= 64:  # a few chunks, as an edit brings: no dictionary
+            raw, ends = data.tobytes(), bounds.tolist()
+            keys, which = [raw[a:b] for a, b in zip(ends[:-1], ends[1:])], None
+        else:
+            arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()
+            keys, which = arr.dictionary.to_pylist(), arr.indices.to_numpy()
         at = list(map(self.kept.get, keys))
         if None in at:
-            self._add([k for k, i in zip(keys, at) if i is None])
+            self._add(list(dict.fromkeys(k for k, i in zip(keys, at) if i is None)))
             at = list(map(self.kept.get, keys))
         at = np.array(at, np.int64)
         self.hits[at] += 1
-        at = at[arr.indices.to_numpy()]
-        return starts, self.ends[at], self.ends[at + 1]
+        begin, end = self.ends[at], self.ends[at + 1]
+        return (starts, begin, end) if which is None else (starts, begin[which], end[which])
 
     def encode(self, texts: pa.Array, end: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts one after another (each followed by ``end``), and offsets by text."""
