@@ -6,10 +6,12 @@ shingle has Poisson processes over its weights, one for (0, 1] and one for each
 weights is within the text's. Points fall into slots at random, and a slot keeps
 its earliest point: two texts agree in a slot with the probability of their weighted Jaccard likeness.
 
-Equal texts are one node from the start. Texts that share a band's slots are linked to the least of
-them, which gives loose groups; within a group all overlaps are computed exactly, in blocks of
-bounded size, and links of ``threshold`` or more make the classes. So nothing but the bands' recall (a miss in 2,000 at the
-threshold) loses a link, no pairs are emitted, and a group of any size is dealt to many tasks.
+Equal texts are one node from the start. Texts that share a band's slots are a bucket. Each bucket has a star: its members are
+compared with its leader, exactly, so a bucket costs as many comparisons as it has members; links of ``threshold`` or
+more make classes. Only buckets that still hold texts of several classes go on, to a star around another leader and then
+to all their pairs of texts from different classes, in blocks of bounded size. So nothing but the bands' recall (a miss in 2,000 at the
+threshold) loses a link, and a chain of buckets of any length costs what its buckets do. Leaders and joins are salted: no bucket, class or copied text,
+however large, meets in one task.
 
 Null and empty texts have no shingle and are copies of each other. Rows without a doc_id get a
 class of their own text only if a copy has an id, else null. Repeated rows each get a row. Ties need no
@@ -22,16 +24,16 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import Stored, hold, mix64, span_hash, text_bytes, text_slices, word_bounds, word_hashes
+from dualmix.llm.common import Stored, hold, mix64, parts, span_hash, text_bytes, text_slices, word_bounds, word_hashes
 from dualmix.llm.components import connected
 
 SHINGLE = 5
 THRESHOLD = 0.8
 BANDS, ROWS = 32, 7
-#: Texts of a loose group that one task compares; larger groups take a task for each pair of blocks.
+#: Texts of an unsettled bucket that one task compares; larger ones take a task for each pair of blocks.
 BLOCK = 2_048
 BLOCK_WORDS = 1_000_000
 _STEP, _SLOT, _PLACE = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xA0761D6478BD642F), np.uint64(0xE7037ED1A0B428DB)
@@ -114,8 +116,8 @@ def banded(docs: DataFrame) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long"), F.md5(text.cast("binary")).alias("h"), text.alias("text")).mapInArrow(run, "doc_id long, h string, bands array<long>, words long")
 
 
-def _links(of: np.ndarray, element: np.ndarray, size: np.ndarray, threshold: float, side: np.ndarray) -> list[tuple[int, int]]:
-    """A spanning forest of the links among texts (numbers 0..n) whose sets overlap enough.
+def _links(of: np.ndarray, element: np.ndarray, size: np.ndarray, threshold: float, side: np.ndarray, named: np.ndarray) -> list[tuple[int, int]]:
+    """Links among texts (numbers 0..n) of different classes whose sets overlap enough, as many as connect what they can.
 
     If ``side`` has both kinds, only links between the two count.
     """
@@ -126,7 +128,8 @@ def _links(of: np.ndarray, element: np.ndarray, size: np.ndarray, threshold: flo
     width = int(which.max()) + 1 if len(which) else 0
     order = np.argsort(which, kind="stable")
     of, which = of[order], which[order]
-    root = list(range(n))
+    root = np.unique(named, return_index=True, return_inverse=True)
+    root = root[1][root[2]].tolist()
 
     def find(x: int) -> int:
         while root[x] != x:
@@ -145,7 +148,8 @@ def _links(of: np.ndarray, element: np.ndarray, size: np.ndarray, threshold: flo
             common += m[r : r + 512] @ m.T
         i, j = np.nonzero(common >= threshold * (size[r : r + 512, None] + size[None, :] - common) - 1e-6 * size[None, :])
         i += r
-        ok = (i < j) & (side[i] != side[j]) if crossing else i < j
+        ok = (i < j) & (named[i] != named[j])
+        ok &= (side[i] != side[j]) | (not crossing)
         for x, y in zip(i[ok].tolist(), j[ok].tolist()):
             p, q = find(x), find(y)
             if p != q:
@@ -154,44 +158,130 @@ def _links(of: np.ndarray, element: np.ndarray, size: np.ndarray, threshold: flo
     return out
 
 
+def _elements(value: np.ndarray, weight: np.ndarray) -> np.ndarray:
+    """An element for each occurrence of each shingle, so that overlaps of multisets are those of sets."""
+    each = np.arange(weight.sum()) - np.repeat(np.cumsum(weight) - weight, weight)
+    return mix64(np.repeat(value, weight) + each.astype(np.uint64) * _STEP)
+
+
 def exact_links(group: pa.Table, threshold: float = THRESHOLD) -> pa.Table:
-    """Links of ``threshold`` or more among the texts of one block of a group (or between two blocks)."""
+    """Links of ``threshold`` or more among the texts of one block of a bucket (or between two blocks)."""
     hold("neardup")
     _, once = np.unique(group["doc_id"].to_numpy(), return_index=True)  # rows may repeat
     group = group.take(pa.array(once))
     ids, side = group["doc_id"].to_numpy(), (group["block"].to_numpy() != group["p"].to_numpy())
     of, value, weight = shingles(group["text"].combine_chunks())
-    each = np.arange(weight.sum()) - np.repeat(np.cumsum(weight) - weight, weight)  # an element for each occurrence
-    element = mix64(np.repeat(value, weight) + each.astype(np.uint64) * _STEP)
+    element = _elements(value, weight)
     of = np.repeat(of, weight)
     size = np.bincount(of, minlength=len(ids)).astype(np.float32)
-    found = _links(of, element, size, threshold, side)
+    found = _links(of, element, size, threshold, side, group["class"].to_numpy())
     u, v = np.array(found, np.int64).reshape(-1, 2).T
     return pa.table({"u": pa.array(ids[u], pa.int64()), "v": pa.array(ids[v], pa.int64())})
 
 
+def overlaps(left: pa.Array, right: pa.Array) -> np.ndarray:
+    """The weighted Jaccard likeness of each text of ``left`` and the one beside it."""
+    n, keys, sizes = len(left), [], []
+    for side in (left, right):
+        of, value, weight = shingles(side)
+        element = _elements(value, weight)
+        of = np.repeat(of, weight)
+        sizes.append(np.bincount(of, minlength=n))
+        keys.append((of, element))
+    of, element = (np.concatenate(x) for x in zip(*keys))
+    order = np.lexsort((element, of))
+    of, element = of[order], element[order]
+    both = (of[1:] == of[:-1]) & (element[1:] == element[:-1])
+    common = np.bincount(of[1:][both], minlength=n)
+    return common / np.maximum(sizes[0] + sizes[1] - common, 1)
+
+
+def _salted(df: DataFrame, salts: int) -> DataFrame:
+    return df.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int"))
+
+
+def spread_join(left: DataFrame, right: DataFrame, key: str, salts: int) -> DataFrame:
+    """``left`` with ``right`` (unique by ``key``) where keys of ``left`` (which has doc_id) may be of any size."""
+    left = _salted(left, salts)
+    marks = left.select(key, "salt").distinct().join(right, key)  # as many rows a key as there are salts
+    return left.join(marks, [key, "salt"]).drop("salt")
+
+
+def stars(members: DataFrame, salts: int, turn: int = 0) -> DataFrame:
+    """Pairs (u, v) that link the members (key, doc_id) of every bucket to a leader, one pair fewer than it has members.
+
+    A bucket's members meet a leader of their salt, and those leaders one of the bucket. Another ``turn`` takes other leaders.
+    """
+    rank = F.struct(F.xxhash64("doc_id", F.lit(turn)) if turn else F.lit(0).alias("r"), F.col("doc_id"))
+    ranked = _salted(members.select("key", "doc_id"), salts).withColumn("rank", rank)
+    low = ranked.withColumn("lead", F.min("rank").over(Window.partitionBy("key", "salt")))
+    high = low.where(F.col("rank") == F.col("lead")).select("key", "doc_id", "rank").withColumn("lead", F.min("rank").over(Window.partitionBy("key")))
+    pairs = low.select("doc_id", F.col("lead.doc_id").alias("v")).union(high.select("doc_id", F.col("lead.doc_id").alias("v")))
+    return pairs.where(F.col("doc_id") != F.col("v")).select(F.greatest("doc_id", "v").alias("u"), F.least("doc_id", "v").alias("v")).distinct()
+
+
+def verified(pairs: DataFrame, texts: DataFrame, threshold: float, salts: int) -> DataFrame:
+    """The pairs (u, v) whose texts are alike enough."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        hold("neardup")
+        for batch in batches:
+            for part in text_slices(batch, "left"):
+                alike = overlaps(part.column("left"), part.column("right"))
+                yield part.select(["u", "v"]).filter(pa.array(alike >= threshold - 1e-9))
+
+    left = pairs.select(F.col("u").alias("doc_id"), F.col("v").alias("key")).join(texts, "doc_id").withColumnRenamed("text", "left")
+    both = spread_join(left, texts.select(F.col("doc_id").alias("key"), F.col("text").alias("right")), "key", salts)
+    return both.select(F.col("doc_id").alias("u"), F.col("key").alias("v"), "left", "right").mapInArrow(run, "u long, v long")
+
+
+def unsettled(members: DataFrame, salts: int) -> DataFrame:
+    """The members (key, doc_id, words, class) of buckets of more than two whose texts are of several classes; of buckets with the same texts, one."""
+    h = F.xxhash64("doc_id")
+    total = members.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum("words").alias("words"), F.min("class").alias("a"), F.max("class").alias("b"), F.sum(h % 1_000_003).alias("s"), F.sum(F.shiftright(h, 21) % 999_983).alias("s2"))
+    total = total.where((F.col("a") != F.col("b")) & (F.col("n") > 2))
+    one = total.groupBy("n", "s", "s2", "a", "b").agg(F.min("key").alias("key"), F.first("words").alias("all_words")).select("key", "n", "all_words")
+    return spread_join(members, one, "key", salts)
+
+
+def buckets(keyed: DataFrame, salts: int) -> DataFrame:
+    """The rows (key, doc_id, words) whose key another row has too."""
+    many = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("all")).where("all > 1").select("key")
+    return spread_join(keyed, many, "key", salts)
+
+
 def classes(docs: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
     """doc_id and class_id (the least doc_id of its class) of every row of ``docs`` (doc_id, text)."""
-    store = Stored(docs.sparkSession, "neardup")
+    store, salts = Stored(docs.sparkSession, "neardup"), parts(docs)
     rows = store.put("bands", banded(docs))
     copies = rows.groupBy("h").agg(F.min("doc_id").alias("node"))
     nodes = store.put("nodes", rows.join(copies.withColumnRenamed("h", "g"), (F.col("h") == F.col("g")) & (F.col("doc_id") == F.col("node")), "left_semi").select("doc_id", "bands", "words").dropDuplicates(["doc_id"]))
-    keyed = nodes.select("doc_id", F.explode("bands").alias("key"))
-    buckets = keyed.groupBy("key").agg(F.min("doc_id").alias("leader"), F.count(F.lit(1)).alias("n")).where("n > 1")
-    stars = keyed.join(buckets, "key").where(F.col("doc_id") != F.col("leader")).select(F.col("doc_id").alias("u"), F.col("leader").alias("v"))
-    loose = connected(stars, store, "loose")
-    member = loose.union(loose.select("v", "v").distinct())
-    sized = member.join(nodes.select(F.col("doc_id").alias("u"), "words"), "u").groupBy("v").agg(F.ceil(F.greatest(F.count(F.lit(1)) / F.lit(block), F.sum("words") / F.lit(BLOCK_WORDS))).cast("int").alias("k"))
-    dealt = member.join(sized, "v").withColumn("block", F.pmod(F.xxhash64("u"), F.col("k")).cast("int"))
-    # block b meets every other once, and itself (in a task of its own, or in the only one)
-    pairs = F.transform(F.sequence(F.lit(0), F.col("k") - 1), lambda j: F.struct(F.least("block", j).alias("p"), F.greatest("block", j).alias("q")))
-    dealt = dealt.select(F.col("u").alias("doc_id"), F.col("v").alias("part"), "block", F.explode(pairs).alias("pq")).select("doc_id", "part", "block", "pq.p", "pq.q")
-    texts = docs.select(F.col("doc_id").cast("long"), "text")
-    found = dealt.join(texts, "doc_id").groupBy("part", "p", "q").applyInArrow(lambda t: exact_links(t, threshold), "u long, v long")
-    named = connected(found, store, "links")
+    members = store.put("members", buckets(nodes.select("doc_id", "words", F.explode("bands").alias("key")), salts))
+    texts = docs.select(F.col("doc_id").cast("long"), "text").dropDuplicates(["doc_id"])
+    links, live = None, members
+    for turn in range(3):
+        if turn < 2:
+            found = verified(stars(live, salts, turn), texts, threshold, salts)
+        else:
+            k = F.ceil(F.greatest(F.col("n") / F.lit(block), F.col("all_words") / F.lit(BLOCK_WORDS))).cast("int")
+            dealt = live.withColumn("k", k).withColumn("block", F.pmod(F.xxhash64("doc_id"), F.col("k")).cast("int"))
+            # block b meets every other once, and itself (in a task of its own, or in the only one)
+            pairs = F.transform(F.sequence(F.lit(0), F.col("k") - 1), lambda j: F.struct(F.least("block", j).alias("p"), F.greatest("block", j).alias("q")))
+            dealt = dealt.select("doc_id", F.col("key").alias("part"), "class", "block", F.explode(pairs).alias("pq")).select("doc_id", "part", "class", "block", "pq.p", "pq.q")
+            found = dealt.join(texts, "doc_id").groupBy("part", "p", "q").applyInArrow(lambda t: exact_links(t, threshold), "u long, v long")
+        found = store.put(f"found-{turn}", found)
+        links = found if links is None else links.union(found)
+        named = connected(links, store, f"links-{turn}")
+        if turn == 2:
+            break
+        classed = members.join(named.select(F.col("u").alias("doc_id"), F.col("v").alias("name")), "doc_id", "left").withColumn("class", F.coalesce("name", "doc_id")).drop("name")
+        live = store.put(f"live-{turn}", unsettled(classed, salts))
+        if live.isEmpty():
+            break
     store.drop("nodes")
+    store.drop("members")
     final = copies.join(named, copies["node"] == named["u"], "left").select("h", F.coalesce("v", "node").alias("class_id"))
-    return rows.select("doc_id", "h").join(final, "h").select("doc_id", "class_id")
+    return spread_join(rows.select("doc_id", "h"), final, "h", salts).select("doc_id", "class_id")
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

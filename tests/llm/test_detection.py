@@ -6,6 +6,7 @@ import re
 import numpy as np
 import pyarrow as pa
 import pytest
+from pyspark.sql import functions as F
 
 from dualmix.llm import chat, decontaminate, fingerprint, neardup, quality, secrets, substrings
 from dualmix.llm.common import Stored
@@ -155,6 +156,35 @@ def test_classes_by_brute_force(spark, block):
     assert [r.class_id for r in got] == brute_classes(texts)
 
 
+def test_a_chain_of_buckets_costs_as_much_as_its_buckets(spark):
+    n = 20_000  # text i shares a bucket with text i + 1 alone, so all are one loose group
+    chain = spark.range(n - 1).selectExpr("id AS key", "explode(array(id, id + 1)) AS doc_id").withColumn("words", F.lit(9))
+    assert neardup.stars(chain, 4).count() == n - 1
+    classed = chain.withColumn("class", F.col("doc_id"))
+    assert neardup.unsettled(classed, 4).count() == 0  # two texts have been compared
+    hot = spark.range(5000).selectExpr("7L AS key", "id AS doc_id", "9 AS words", "0L AS class")
+    assert neardup.stars(hot, 4).count() == 4999 and neardup.unsettled(hot, 4).count() == 0
+    split = hot.withColumn("class", F.when(F.col("doc_id") < 3, F.lit(0)).otherwise(F.lit(3)))
+    assert neardup.unsettled(split.union(split.withColumn("key", F.lit(8).cast("long"))), 4).count() == 5000  # equal buckets once
+    a, b = neardup.stars(hot, 4, 1).collect(), neardup.stars(hot, 4).collect()
+    assert {(r.u, r.v) for r in a} != {(r.u, r.v) for r in b}
+
+
+def test_recall_at_the_threshold_on_given_tables(spark):
+    df = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    rows = df.select("doc_id", "text").toPandas().fillna("")
+    got = {r.doc_id: r.class_id for r in neardup.classes(df).collect()}
+    sets = [multiset(t) for t in rows.text]
+    where = collections.defaultdict(list)
+    for i, s in enumerate(sets):
+        for x in s:
+            where[x].append(i)
+    near = {(i, j) for x in where.values() if len(x) < 200 for i in x for j in x if i < j}
+    near = [(i, j) for i, j in near if likeness(sets[i], sets[j]) >= 0.8]
+    assert len(near) > 30
+    assert np.mean([got[rows.doc_id[i]] == got[rows.doc_id[j]] for i, j in near]) >= 0.99
+
+
 def test_classes_of_odd_rows(spark):
     got = neardup.classes(docs(spark, ["a b c", "a b c", None, "q"], ids=[8, None, None, 5])).collect()
     assert sorted((str(r.doc_id), str(r.class_id)) for r in got) == [("5", "5"), ("8", "8"), ("None", "8"), ("None", "None")]
