@@ -43,6 +43,20 @@ def parts(df: DataFrame) -> int:
     return int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
 
+def salted(df: DataFrame, by: str, salts: int) -> DataFrame:
+    return df.withColumn("salt", F.pmod(F.xxhash64(by), F.lit(salts)).cast("int"))
+
+
+def spread_join(left: DataFrame, right: DataFrame, keys: list[str], by: str) -> DataFrame:
+    """``left`` with ``right`` (unique by ``keys``), where a key of ``left`` may hold any share of its rows.
+
+    Rows of a key are told apart by ``by``: what ``right`` has is sent on to the salts that a key has, one row each.
+    """
+    left = salted(left, by, parts(left))
+    marks = left.select(*keys, "salt").distinct().join(right, keys)  # as many rows a key as there are salts
+    return left.join(marks, [*keys, "salt"]).drop("salt")
+
+
 #: What operators keep in a Python worker from task to task, by operator.
 KEPT: dict[str, dict] = {}
 

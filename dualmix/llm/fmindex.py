@@ -53,11 +53,14 @@ class WaveletMatrix:
 
 
 class FMIndex:
-    """Index of sequences given as one array of symbols from 1 on, each followed by a 0."""
+    """Index of sequences given as one array of symbols from 1 on, each followed by a 0.
 
-    def __init__(self, text: np.ndarray):
-        self.text = text
-        n = len(text)
+    ``weight`` says how many equal sequences each one stands for. Once built, the index keeps no text and no suffix array: the
+    transform's bits, the common prefixes with their parents, and the running weight of the suffixes.
+    """
+
+    def __init__(self, text: np.ndarray, weight: np.ndarray | None = None):
+        n = self.n = len(text)
         ends = text == 0
         # sequences' ends differ, the earlier the smaller, so suffixes are told apart within their sequence
         rank = np.where(ends, np.cumsum(ends) - 1, text + int(ends.sum()))
@@ -74,38 +77,36 @@ class FMIndex:
             if rank[order[-1]] == n - 1:
                 break
             ranks.append(rank)
-        self.order = order
-        self._common(ranks)
-        bwt = text[order - 1]
+        self._common(ranks, order)
         size = int(text.max()) + 1 if n else 1
-        self.matrix = WaveletMatrix(bwt, size)
+        self.matrix = WaveletMatrix(text[order - 1], size)
         self.smaller = np.append(0, np.cumsum(np.bincount(text, minlength=size))).astype(np.int64)
+        heavy = np.ones(n, np.int64) if weight is None else weight[np.cumsum(ends) - ends]
+        self.mass = np.append(0, np.cumsum(heavy[order]))
 
-    def _common(self, ranks: list[np.ndarray]) -> None:
+    def _common(self, ranks: list[np.ndarray], order: np.ndarray) -> None:
         """Common prefix of each suffix with the one before it in order; the nearest shorter ones on both sides."""
-        n = len(self.text)
-        a, b, common = self.order[:-1].copy(), self.order[1:].copy(), np.zeros(max(n - 1, 0), np.int64)
+        n = self.n
+        a, b, common = order[:-1].copy(), order[1:].copy(), np.zeros(max(n - 1, 0), np.int64)
         for k in range(len(ranks) - 1, -1, -1):
             inside = (a < n) & (b < n)
             same = inside & (ranks[k][np.minimum(a, n - 1)] == ranks[k][np.minimum(b, n - 1)])
             jump = same * (1 << k)
             a, b, common = a + jump, b + jump, common + jump
         self.common = np.concatenate([[-1], common, [-1]]).astype(np.int32)
-        at = np.arange(n + 1)
-        self.left, self.right = np.zeros(n + 1, np.int64), np.full(n + 1, n, np.int64)
+        self.left, self.right = np.zeros(n + 1, np.int32), np.full(n + 1, n, np.int32)
         for v in np.unique(self.common[self.common > 0]):
             here = np.flatnonzero(self.common == v)
             short = np.flatnonzero(self.common < v)
             k = np.searchsorted(short, here)
             self.left[here], self.right[here] = short[k - 1], short[k]
-        del at
 
     def matching_statistics(self, streams: np.ndarray, begin: np.ndarray, end: np.ndarray, least: int = 2) -> np.ndarray:
-        """For each position of the streams [begin, end): the longest match from there that occurs ``least`` times or more.
+        """For each position of the streams [begin, end): the longest match from there of a weight of ``least`` or more.
 
         Symbols beyond those of the index, and 0, match nothing.
         """
-        n, size = len(self.text), len(self.smaller) - 1
+        n, size = self.n, len(self.smaller) - 1
         out = np.zeros(len(streams), np.int32)
         at = end - 1
         live = np.flatnonzero(at >= begin)
@@ -117,7 +118,7 @@ class FMIndex:
             c = np.where(known, c, 0)
             both = self.matrix.rank(np.concatenate([c, c]), np.concatenate([lo, hi])) + np.tile(self.smaller[c], 2)
             lo2, hi2 = both[: len(c)], both[len(c) :]
-            good = known & (hi2 - lo2 >= least)
+            good = known & (self.mass[hi2] - self.mass[lo2] >= least)
             took = live[good]
             low[took], high[took] = lo2[good], hi2[good]
             length[took] += 1

@@ -27,7 +27,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import Stored, hold, mix64, parts, span_hash, text_bytes, text_slices, word_bounds, word_hashes
+from dualmix.llm.common import Stored, hold, mix64, parts, salted, span_hash, spread_join, text_bytes, text_slices, word_bounds, word_hashes
 from dualmix.llm.components import connected
 
 SHINGLE = 5
@@ -196,31 +196,20 @@ def overlaps(left: pa.Array, right: pa.Array) -> np.ndarray:
     return common / np.maximum(sizes[0] + sizes[1] - common, 1)
 
 
-def _salted(df: DataFrame, salts: int) -> DataFrame:
-    return df.withColumn("salt", F.pmod(F.xxhash64("doc_id"), F.lit(salts)).cast("int"))
-
-
-def spread_join(left: DataFrame, right: DataFrame, key: str, salts: int) -> DataFrame:
-    """``left`` with ``right`` (unique by ``key``) where keys of ``left`` (which has doc_id) may be of any size."""
-    left = _salted(left, salts)
-    marks = left.select(key, "salt").distinct().join(right, key)  # as many rows a key as there are salts
-    return left.join(marks, [key, "salt"]).drop("salt")
-
-
 def stars(members: DataFrame, salts: int, turn: int = 0) -> DataFrame:
     """Pairs (u, v) that link the members (key, doc_id) of every bucket to a leader, one pair fewer than it has members.
 
     A bucket's members meet a leader of their salt, and those leaders one of the bucket. Another ``turn`` takes other leaders.
     """
     rank = F.struct(F.xxhash64("doc_id", F.lit(turn)) if turn else F.lit(0).alias("r"), F.col("doc_id"))
-    ranked = _salted(members.select("key", "doc_id"), salts).withColumn("rank", rank)
+    ranked = salted(members.select("key", "doc_id"), "doc_id", salts).withColumn("rank", rank)
     low = ranked.withColumn("lead", F.min("rank").over(Window.partitionBy("key", "salt")))
     high = low.where(F.col("rank") == F.col("lead")).select("key", "doc_id", "rank").withColumn("lead", F.min("rank").over(Window.partitionBy("key")))
     pairs = low.select("doc_id", F.col("lead.doc_id").alias("v")).union(high.select("doc_id", F.col("lead.doc_id").alias("v")))
     return pairs.where(F.col("doc_id") != F.col("v")).select(F.greatest("doc_id", "v").alias("u"), F.least("doc_id", "v").alias("v")).distinct()
 
 
-def verified(pairs: DataFrame, texts: DataFrame, threshold: float, salts: int) -> DataFrame:
+def verified(pairs: DataFrame, texts: DataFrame, threshold: float) -> DataFrame:
     """The pairs (u, v) whose texts are alike enough."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -231,23 +220,23 @@ def verified(pairs: DataFrame, texts: DataFrame, threshold: float, salts: int) -
                 yield part.select(["u", "v"]).filter(pa.array(alike >= threshold - 1e-9))
 
     left = pairs.select(F.col("u").alias("doc_id"), F.col("v").alias("key")).join(texts, "doc_id").withColumnRenamed("text", "left")
-    both = spread_join(left, texts.select(F.col("doc_id").alias("key"), F.col("text").alias("right")), "key", salts)
+    both = spread_join(left, texts.select(F.col("doc_id").alias("key"), F.col("text").alias("right")), ["key"], "doc_id")
     return both.select(F.col("doc_id").alias("u"), F.col("key").alias("v"), "left", "right").mapInArrow(run, "u long, v long")
 
 
-def unsettled(members: DataFrame, salts: int) -> DataFrame:
+def unsettled(members: DataFrame) -> DataFrame:
     """The members (key, doc_id, words, class) of buckets of more than two whose texts are of several classes; of buckets with the same texts, one."""
     h = F.xxhash64("doc_id")
     total = members.groupBy("key").agg(F.count(F.lit(1)).alias("n"), F.sum("words").alias("words"), F.min("class").alias("a"), F.max("class").alias("b"), F.sum(h % 1_000_003).alias("s"), F.sum(F.shiftright(h, 21) % 999_983).alias("s2"))
     total = total.where((F.col("a") != F.col("b")) & (F.col("n") > 2))
     one = total.groupBy("n", "s", "s2", "a", "b").agg(F.min("key").alias("key"), F.first("words").alias("all_words")).select("key", "n", "all_words")
-    return spread_join(members, one, "key", salts)
+    return spread_join(members, one, ["key"], "doc_id")
 
 
-def buckets(keyed: DataFrame, salts: int) -> DataFrame:
+def buckets(keyed: DataFrame) -> DataFrame:
     """The rows (key, doc_id, words) whose key another row has too."""
     many = keyed.groupBy("key").agg(F.count(F.lit(1)).alias("all")).where("all > 1").select("key")
-    return spread_join(keyed, many, "key", salts)
+    return spread_join(keyed, many, ["key"], "doc_id")
 
 
 def classes(docs: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -> DataFrame:
@@ -256,12 +245,12 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -
     rows = store.put("bands", banded(docs))
     copies = rows.groupBy("h").agg(F.min("doc_id").alias("node"))
     nodes = store.put("nodes", rows.join(copies.withColumnRenamed("h", "g"), (F.col("h") == F.col("g")) & (F.col("doc_id") == F.col("node")), "left_semi").select("doc_id", "bands", "words").dropDuplicates(["doc_id"]))
-    members = store.put("members", buckets(nodes.select("doc_id", "words", F.explode("bands").alias("key")), salts))
+    members = store.put("members", buckets(nodes.select("doc_id", "words", F.explode("bands").alias("key"))))
     texts = docs.select(F.col("doc_id").cast("long"), "text").dropDuplicates(["doc_id"])
     links, live = None, members
     for turn in range(3):
         if turn < 2:
-            found = verified(stars(live, salts, turn), texts, threshold, salts)
+            found = verified(stars(live, salts, turn), texts, threshold)
         else:
             k = F.ceil(F.greatest(F.col("n") / F.lit(block), F.col("all_words") / F.lit(BLOCK_WORDS))).cast("int")
             dealt = live.withColumn("k", k).withColumn("block", F.pmod(F.xxhash64("doc_id"), F.col("k")).cast("int"))
@@ -275,13 +264,13 @@ def classes(docs: DataFrame, threshold: float = THRESHOLD, block: int = BLOCK) -
         if turn == 2:
             break
         classed = members.join(named.select(F.col("u").alias("doc_id"), F.col("v").alias("name")), "doc_id", "left").withColumn("class", F.coalesce("name", "doc_id")).drop("name")
-        live = store.put(f"live-{turn}", unsettled(classed, salts))
+        live = store.put(f"live-{turn}", unsettled(classed))
         if live.isEmpty():
             break
     store.drop("nodes")
     store.drop("members")
     final = copies.join(named, copies["node"] == named["u"], "left").select("h", F.coalesce("v", "node").alias("class_id"))
-    return spread_join(rows.select("doc_id", "h"), final, "h", salts).select("doc_id", "class_id")
+    return spread_join(rows.select("doc_id", "h"), final, ["h"], "doc_id").select("doc_id", "class_id")
 
 
 def keep_one(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:

@@ -4,8 +4,10 @@ A window is 35 consecutive words of a text. Each window names as its anchor the
 runs of eight words whose hash is least, so equal windows have equal anchors, and consecutive
 windows mostly share one. Anchors are counted first. The windows of each anchor that occurs twice or more make a segment,
 and segments are dealt by anchor to shards of bounded size; an anchor with very many occurrences is dealt
-window by window, by content. Each shard is an FM-index of its distinct segments; its segments stream through
-it, and matches of 35 words or more are what repeats. Every window is in one segment only, so it counts once.
+window by window, by content. Segments of equal words are one, with a count: hashes bring them together, and their words are
+compared (two texts of one 64-bit hash end the job with an error). Each shard is an
+FM-index of its distinct segments, weighted by their counts; all of them stream through
+it, and matches of 35 words or more that weigh two or more are what repeats. Every window is in one segment only, so it counts once.
 
 Null texts have no words; texts shorter than a window lose nothing. Repeated rows are
 repeats of each other. Rows without a doc_id are told apart by their texts. An empty table gives no
@@ -22,7 +24,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from dualmix.llm.common import Stored, parts, span_hash, text_bytes, text_slices, word_bounds, word_hashes
+from dualmix.llm.common import Stored, parts, span_hash, spread_join, text_bytes, text_slices, word_bounds, word_hashes
 from dualmix.llm.fmindex import FMIndex
 
 WINDOW = 35
@@ -81,6 +83,26 @@ def anchored(docs: DataFrame, window: int) -> DataFrame:
     return docs.mapInArrow(run, "_d long, _t long, anchors array<long>")
 
 
+def said_alike(a: bytes, b: bytes) -> None:
+    if a != b and a.split() != b.split():
+        raise ValueError("two different runs of words have one hash")
+
+
+def counted(key: np.ndarray, content: np.ndarray, raw: bytes, start: list[int], end: list[int]) -> np.ndarray:
+    """How many segments of equal words the first of them stands for; 0 for the others."""
+    held = np.zeros(len(key), np.int64)
+    if not len(key):
+        return held
+    order = np.lexsort((content, key))
+    new = np.append(True, (key[order[1:]] != key[order[:-1]]) | (content[order[1:]] != content[order[:-1]]))
+    first = np.flatnonzero(new)
+    held[order[first]] = np.diff(np.append(first, len(order)))
+    lead = order[first][np.cumsum(new) - 1]
+    for a, b in zip(lead[~new].tolist(), order[~new].tolist()):
+        said_alike(raw[start[a] : end[a]], raw[start[b] : end[b]])
+    return held
+
+
 def segments(picked: DataFrame, window: int) -> DataFrame:
     """A row for each picked run of windows: its shard key, content hash, place, and (once a slice) its words."""
 
@@ -106,17 +128,9 @@ def segments(picked: DataFrame, window: int) -> DataFrame:
                 content = span_hash(words, s, e).view(np.int64)
                 key = a[which[k]]
                 key = np.where(single, (key.view(np.uint64) * np.uint64(31) + (content.view(np.uint64) % np.maximum(hot[k], 1).astype(np.uint64))).view(np.int64), key)
-                pair = pa.StructArray.from_arrays([pa.array(key), pa.array(content)], ["k", "c"])
-                code = np.lexsort((content, key))
-                same = (key[code][1:] == key[code][:-1]) & (content[code][1:] == content[code][:-1]) if len(code) else np.zeros(0, bool)
-                lead = np.append(True, ~same) if len(code) else np.zeros(0, bool)
-                group = np.cumsum(lead) - 1
-                size = np.bincount(group) if len(code) else np.zeros(0, np.int64)
-                held = np.zeros(len(code), np.int64)
-                held[code[lead]] = size
-                del pair
-                raw = data.tobytes()
-                text = [raw[x:y] if h else None for x, y, h in zip(starts[s].tolist(), ends[e - 1].tolist(), held.tolist())]
+                raw, from_, to = data.tobytes(), starts[s].tolist(), ends[e - 1].tolist()
+                held = counted(key, content, raw, from_, to)
+                text = [raw[x:y] if h else None for x, y, h in zip(from_, to, held.tolist())]
                 doc = of[which[k]]
                 yield pa.RecordBatch.from_arrays(
                     [pa.array(key), pa.array(content), part.column("_d").take(pa.array(doc)), part.column("_t").take(pa.array(doc)), pa.array((s - first[doc]).astype(np.int32)), pa.array(held), pa.array(text, pa.binary())],
@@ -140,14 +154,12 @@ def match_shard(words: list[bytes], counts: np.ndarray, window: int = WINDOW) ->
     begin = first[:-1] + np.arange(len(n))
     text = np.zeros(len(symbol) + len(n), np.int64)
     text[np.arange(len(symbol)) + np.repeat(np.arange(len(n)), n)] = symbol
-    index = FMIndex(text)
-    alone = np.flatnonzero(counts < 2)
-    stats = index.matching_statistics(text, begin[alone], begin[alone] + n[alone])
-    out = [[(0, int(m) - window)] for m in n]
-    for i in alone.tolist():
-        hit = stats[begin[i] : begin[i] + n[i]] >= window
+    stats = FMIndex(text, counts).matching_statistics(text, begin, begin + n)
+    out = []
+    for a, m in zip(begin.tolist(), n.tolist()):
+        hit = stats[a : a + m] >= window
         edge = np.flatnonzero(np.diff(np.concatenate([[0], hit.astype(np.int8), [0]])))
-        out[i] = [(int(x), int(y) - 1) for x, y in edge.reshape(-1, 2)]
+        out.append([(int(x), int(y) - 1) for x, y in edge.reshape(-1, 2)])
     return out
 
 
@@ -172,6 +184,7 @@ def matched(pieces: DataFrame, window: int) -> DataFrame:
                     held, room = {}, 0
                 last = key
                 if (key, content) in held:
+                    said_alike(held[key, content][1], words)
                     held[key, content][0] += n
                 else:
                     held[key, content] = [n, words]
@@ -189,14 +202,14 @@ def repeats(docs: DataFrame, store: Stored, window: int = WINDOW, hot: int = HOT
     rows = store.put("anchors", anchored(keyed, window))
     each = rows.select("_d", "_t", F.posexplode("anchors").alias("idx", "a"))
     often = each.groupBy("a").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("a", F.ceil(F.col("n") / F.lit(hot)).cast("int").alias("parts"))
-    picks = store.put("picks", each.join(often, "a").groupBy("_d", "_t").agg(F.array_sort(F.collect_set(F.struct("idx", "parts"))).alias("picks")))
+    picks = store.put("picks", spread_join(each, often, ["a"], "_d").groupBy("_d", "_t").agg(F.array_sort(F.collect_set(F.struct("idx", "parts"))).alias("picks")))
     store.drop("anchors")
     store.settle()
     pieces = store.put("segments", segments(keyed.join(picks, ["_d", "_t"]), window))
     store.drop("picks")
     store.settle()
     runs = store.put("runs", matched(pieces.where("words is not null").select("key", "content", "n", "words"), window))
-    places = pieces.select("key", "content", "_d", "_t", "start").join(runs, ["key", "content"])
+    places = spread_join(pieces.select("key", "content", "_d", "_t", "start"), runs, ["key", "content"], "_d")
     found = places.select("_d", "_t", F.explode("runs").alias("r"), "start").select("_d", "_t", F.struct((F.col("start") + F.col("r.lo")).alias("lo"), (F.col("start") + F.col("r.hi")).alias("hi")).alias("r"))
     out = store.put("found", found.groupBy("_d", "_t").agg(F.collect_set("r").alias("runs")))
     store.drop("segments")

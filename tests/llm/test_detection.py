@@ -58,6 +58,13 @@ def test_matching_statistics_by_brute_force():
                 assert got[b + i] == length
 
 
+def test_matching_statistics_weigh_sequences():
+    text = np.array([1, 2, 3, 0, 2, 3, 4, 0, 5, 6, 0])
+    got = FMIndex(text, np.array([1, 1, 3])).matching_statistics(text, np.array([0, 4, 8]), np.array([3, 7, 10]))
+    assert got.tolist() == [0, 2, 1, 0, 2, 1, 0, 0, 2, 1, 0]  # 5 6 stands for three equal sequences
+    assert FMIndex(text).matching_statistics(text, np.array([8]), np.array([10]))[8:10].tolist() == [0, 0]
+
+
 def brute_substrings(texts, window):
     words = [(t or "").encode().split() for t in texts]
     count = collections.Counter(b" ".join(w[i : i + window]) for w in words for i in range(len(w) - window + 1))
@@ -84,6 +91,15 @@ def test_substrings_by_brute_force(spark, hot):
     assert [(r.n_words, r.n_removed, r.kept_sha256) for r in got] == brute_substrings(texts, 35)
 
 
+def test_words_of_one_hash_are_compared():
+    raw = b"one two one  two one six"
+    key, start, end = np.array([4, 4, 4]), [0, 8, 17], [7, 16, 24]
+    assert substrings.counted(key[:2], np.array([9, 9]), raw, start, end).tolist() == [2, 0]  # blanks may differ
+    assert substrings.counted(key, np.array([9, 9, 8]), raw, start, end).tolist() == [2, 0, 1]
+    with pytest.raises(ValueError):
+        substrings.counted(key, np.array([9, 9, 9]), raw, start, end)
+
+
 def test_substrings_of_repeated_and_nameless_rows(spark):
     long = said(random.Random(5), vocabulary(), 50)
     got = substrings.deduplicate(docs(spark, [long, long, "few words", None], ids=[4, 4, None, None])).collect()
@@ -161,11 +177,11 @@ def test_a_chain_of_buckets_costs_as_much_as_its_buckets(spark):
     chain = spark.range(n - 1).selectExpr("id AS key", "explode(array(id, id + 1)) AS doc_id").withColumn("words", F.lit(9))
     assert neardup.stars(chain, 4).count() == n - 1
     classed = chain.withColumn("class", F.col("doc_id"))
-    assert neardup.unsettled(classed, 4).count() == 0  # two texts have been compared
+    assert neardup.unsettled(classed).count() == 0  # two texts have been compared
     hot = spark.range(5000).selectExpr("7L AS key", "id AS doc_id", "9 AS words", "0L AS class")
-    assert neardup.stars(hot, 4).count() == 4999 and neardup.unsettled(hot, 4).count() == 0
+    assert neardup.stars(hot, 4).count() == 4999 and neardup.unsettled(hot).count() == 0
     split = hot.withColumn("class", F.when(F.col("doc_id") < 3, F.lit(0)).otherwise(F.lit(3)))
-    assert neardup.unsettled(split.union(split.withColumn("key", F.lit(8).cast("long"))), 4).count() == 5000  # equal buckets once
+    assert neardup.unsettled(split.union(split.withColumn("key", F.lit(8).cast("long")))).count() == 5000  # equal buckets once
     a, b = neardup.stars(hot, 4, 1).collect(), neardup.stars(hot, 4).collect()
     assert {(r.u, r.v) for r in a} != {(r.u, r.v) for r in b}
 
