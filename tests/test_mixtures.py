@@ -49,6 +49,37 @@ def test_blocks_do_not_matter(spark, cells, block, monkeypatch):
     assert far(flat(em.run(cells, spec)), want) < 1e-12
 
 
+@pytest.mark.parametrize("kind", ["items", "topics"])
+def test_ids_of_any_size_are_told_apart(spark, cells, kind):
+    far_off = {v: (v % 5) + (v // 5) * (1 << 44) - (1 << 50) for v in range(V)}  # many agree in their lower bits
+    moved = cells.withColumn("v", F.col("v") % 5 + F.floor(F.col("v") / 5).cast("long") * (1 << 44) - (1 << 50)).withColumn("u", F.col("u") * (1 << 45) - 7)
+    spec = Spec(3, 2 if kind == "topics" else 0, kind, max_iter=3, tol=0)
+    given = em.start(cells, spec)
+    back = {v: k for k, v in far_off.items()}
+    there = em.Params(
+        given.users.withColumn("u", F.col("u") * (1 << 45) - 7),
+        given.items.withColumn("v", F.col("v") % 5 + F.floor(F.col("v") / 5).cast("long") * (1 << 44) - (1 << 50)),
+        given.context if kind == "topics" else given.context.withColumn("v", F.col("v") % 5 + F.floor(F.col("v") / 5).cast("long") * (1 << 44) - (1 << 50)),
+        spec,
+    )
+    got = flat(em.run(moved, spec, given=there))
+    renamed = {}
+    for k, x in got.items():
+        if k[0] in ("theta", "lam"):
+            renamed[k[0], (k[1] + 7) >> 45] = x
+        elif k[0] == "ctx":
+            renamed["ctx", k[1], back.get(k[2], k[2])] = x
+        else:
+            renamed[k[0], back[k[1]]] = x
+    assert far(renamed, flat(em.run(cells, spec, given=given))) < 1e-12
+
+
+def test_grid_sends_least():
+    assert em.grid(10, 10_000, 3, 5, 8) == (1, 8) and em.grid(10_000, 10, 3, 5, 8) == (8, 1)
+    a, s = em.grid(15_000, 20_000, 61, 101, 8)
+    assert a * s >= 8 and a * 20_000 * 101 + s * 15_000 * 61 <= 8 * 20_000 * 101
+
+
 MAKERS = {"cim": lambda **s: CIM(3, **s), "ctm": lambda **s: CTM(3, 2, **s), "wcim": lambda **s: CIM(3, weighting="full", **s), "wctm": lambda **s: CTM(3, 2, "full", **s), "ut": lambda **s: UserTopic(3, **s), "tt": lambda **s: TimeTopic(3, **s)}
 
 
@@ -72,7 +103,9 @@ def test_probabilities_sum_to_one_and_posteriors_split(spark, cells):
     assert all(abs(r.s - 1) < 1e-9 for r in m.prob(grid).groupBy("u", "t").agg(F.sum("p").alias("s")).collect())
     for r in m.posteriors(cells).collect():
         assert abs(r.s1 + r.s0 - 1) < 1e-9 and abs(sum(r.pz) - r.s1) < 1e-9 and abs(sum(r.px) - r.s0) < 1e-9
-    assert abs(m.log_likelihood(cells).first().log_likelihood - em.step(em.lay_out(cells, s := Stored(spark, "ll")), m.params, s, "x")[1]) < 1e-6
+    s, spec = Stored(spark, "ll"), m.params.spec
+    layout = em.lay_out(cells, s, spec)
+    assert abs(m.log_likelihood(cells).first().log_likelihood - em.step(layout, spec, em.begin(layout, m.params, s), s, "x")[1]) < 1e-6
 
 
 def test_expected_likelihood_rises_with_the_update(spark, cells):
