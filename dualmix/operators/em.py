@@ -23,6 +23,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from dualmix.functions.hashing import even_keys
 from dualmix.functions.vectors import normalise, vector_sum
 from dualmix.sources.scratch import Stored
 
@@ -126,18 +127,6 @@ class State:
     by_interval: dict[int, float]
 
 
-def even_keys(spark: SparkSession, n: int) -> list[int]:
-    """Numbers that Spark deals one to each of ``n`` partitions."""
-    found: dict[int, int] = {}
-    room = 8 * n + 64
-    while len(found) < n:
-        key = F.col("id").cast("int")
-        for at, k in spark.range(room).select(F.pmod(F.hash(key), F.lit(n)).alias("at"), key.alias("k")).groupBy("at").agg(F.min("k")).collect():
-            found[at] = k
-        room *= 2
-    return [found[i] for i in range(n)]
-
-
 def grid(users: int, items: int, k_user: int, k_item: int, blocks: int) -> tuple[int, int]:
     """Stripes of users and of items that make ``blocks`` blocks or a few more and send the fewest numbers."""
     best = min(range(1, blocks + 1), key=lambda a: (a * items * k_item + math.ceil(blocks / a) * users * k_user, a))
@@ -156,10 +145,10 @@ def lay_out(c: DataFrame, store: Stored, spec: Spec, block_cells: int = BLOCK_CE
     heavy = c.groupBy("u").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > block_cells / 4).select("u", F.ceil(F.col("n") / F.lit(block_cells / 4)).cast("int").alias("k"))
     spread = F.coalesce(F.pmod(F.xxhash64("v", "t"), F.col("k")), F.lit(0))
     at = F.pmod(F.xxhash64("u") + spread, F.lit(a)) * s + F.pmod(F.xxhash64("v", F.lit(1)), F.lit(s))
-    keys = F.array(*(F.lit(k) for k in even_keys(spark, a * s)))
+    keys = F.array(*(F.lit(k) for k in even_keys(a * s)))
     dealt = c.join(F.broadcast(heavy), "u", "left").select(F.get(keys, at.cast("int")).alias("block"), "u", "t", "v", "c")
     moved = 8 * (a * items * k_item + s * users * (spec.k1 + 1))
-    return Layout(dealt.repartition(a * s, "block").persist(), a * s, even_keys(spark, max(cores, math.ceil(moved / SHARD_BYTES))))
+    return Layout(dealt.repartition(a * s, "block").persist(), a * s, even_keys(max(cores, math.ceil(moved / SHARD_BYTES))))
 
 
 def _matrix(vec: pa.ChunkedArray, width: int) -> np.ndarray:

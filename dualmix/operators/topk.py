@@ -1,8 +1,9 @@
 """Exact top-k of items for query vectors: brute force, and threshold algorithms that stop early.
 
 A score is the product of a query's and an item's vectors. For vectors without negative entries, lists of items sorted
-by each entry bound the score of every item not yet met, so a walk down the lists may stop. Items are dealt to shards
-and queries to blocks, each pair of which is one group of a bounded size: nothing is broadcast. Equal scores are
+by each entry bound the score of every item not yet met, so a walk down the lists may stop. Items are dealt to shards of a
+bounded size, each one row with its vectors and its sorted lists (:func:`index_shards`, which may be stored and read by many searches). A task
+reads a shard once and answers the queries that stream through it; nothing is broadcast. Equal scores are
 ordered by the smaller item. ``context`` adds, for each interval, a list of its own: rows (t, v, p) that count with the last entry of the
 query's vector.
 """
@@ -11,19 +12,21 @@ from __future__ import annotations
 
 import heapq
 import math
-from collections.abc import Callable
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from dualmix.functions.hashing import even_keys
 from dualmix.sources.scratch import shared_dir
 
-SHARD_BYTES = 128 << 20
-QUERY_BLOCK = 20_000
-RECS = "qid long, u long, t int, v long, score double, examined long, accesses long, bound double, early boolean"
+SHARD_BYTES = 64 << 20
+#: Queries that go down the lists in step.
+IN_STEP = 256
+RECS = "qid long, u long, t int, v long, score double, examined long, accesses long, bound double, early boolean, shard int"
+_ROW = "key int, kind int, shard int, payload binary, qid long, u long, t int, v long, p double, qvec array<double>, skip array<long>"
 
 
 def ranked_lists(items: DataFrame, depth: int | None = None) -> DataFrame:
@@ -35,30 +38,67 @@ def ranked_lists(items: DataFrame, depth: int | None = None) -> DataFrame:
 
 
 class Index:
-    """Item vectors of a shard, and their order in each list."""
-
-    def __init__(self, ids: np.ndarray, vectors: np.ndarray):
-        order = np.argsort(ids, kind="stable")
-        self.ids, self.x = ids[order], vectors[order]
-        self.lists: dict[int, np.ndarray] = {}
+    """Item vectors of a shard, and their order in each list. One interval's own list may stand after the others."""
+
+    def __init__(self, ids: np.ndarray, vectors: np.ndarray, lists: np.ndarray | None = None):
+        if lists is None:
+            by_id = np.argsort(ids, kind="stable")
+            ids, vectors = ids[by_id], vectors[by_id]
+        self.ids, self.x, self.width = ids, vectors, vectors.shape[1]
+        self._lists, self._values, self.own = lists, None, None
+
+    @property
+    def lists(self) -> np.ndarray:
+        """Items of each list in order; a last row has room for an interval's own."""
+        if self._lists is None:
+            self._lists = np.concatenate([np.argsort(-self.x, axis=0, kind="stable").T, np.arange(len(self.ids))[None]]).astype(np.int32)  # ties: the smaller item first
+        return self._lists
+
+    @property
+    def values(self) -> np.ndarray:
+        if self._values is None:
+            self._values = np.zeros(self.lists.shape)
+            for z in range(self.width):
+                self._values[z] = self.x[self.lists[z], z]
+        return self._values
+
+    def with_own(self, items: np.ndarray, weights: np.ndarray) -> "Index":
+        """Put an interval's list after the others, in the place of the one before; no vector is copied."""
+        self.own = np.zeros(len(self.ids))
+        self.own[np.searchsorted(self.ids, items)] = weights
+        if self._lists is not None:
+            order = np.argsort(-self.own, kind="stable")
+            if not self._lists.flags.writeable:
+                self._lists = self._lists.copy()
+            self.lists[-1], self.values[-1] = order, self.own[order]
+        return self
 
     def order(self, z: int) -> np.ndarray:
-        if z not in self.lists:
-            self.lists[z] = np.argsort(-self.x[:, z], kind="stable")  # ties: the smaller item first
         return self.lists[z]
 
+    def entry(self, items: np.ndarray | int, z: int):
+        return self.own[items] if z == self.width else self.x[items, z]
 
-class View(Index):
-    """An index with one interval's own list after the others; the topics' lists are shared."""
+    def score(self, items: np.ndarray, q: np.ndarray) -> np.ndarray:
+        """Scores added up entry by entry in one order, so a bound added up alike is never below one."""
+        out = np.zeros(len(items))
+        for z in range(len(q)):
+            if q[z]:
+                out += self.entry(items, z) * q[z]
+        return out
 
-    def __init__(self, base: Index, own):
-        column = np.zeros(len(base.ids))
-        if own is not None:
-            column[np.searchsorted(base.ids, own["v"].to_numpy())] = own["p"].to_numpy()
-        self.base, self.ids, self.x, self.lists = base, base.ids, np.column_stack([base.x, column]), {}
+    def payload(self, ordered: bool) -> bytes:
+        head = np.array([len(self.ids), self.width, ordered], np.int64)
+        parts = [head, self.ids.astype(np.int64), np.ascontiguousarray(self.x, np.float64)]
+        return b"".join(x.tobytes() for x in (parts + [self.lists] if ordered else parts))
 
-    def order(self, z: int) -> np.ndarray:
-        return self.base.order(z) if z < self.base.x.shape[1] else super().order(z)
+
+def load_index(payload: bytes) -> Index:
+    n, width, ordered = np.frombuffer(payload, np.int64, 3).tolist()
+    ids = np.frombuffer(payload, np.int64, n, 24)
+    x = np.frombuffer(payload, np.float64, n * width, 24 + 8 * n).reshape(n, width)
+    lists = np.frombuffer(payload, np.int32, n * (width + 1), 24 + 8 * n * (1 + width)).reshape(width + 1, n) if ordered else None
+    return Index(ids, x, lists)
 
 
 def _best(scores: np.ndarray, k: int) -> np.ndarray:
@@ -70,17 +110,8 @@ def _best(scores: np.ndarray, k: int) -> np.ndarray:
     return pick[np.lexsort((pick, -scores[pick]))][:k]
 
 
-def dots(x: np.ndarray, q: np.ndarray) -> np.ndarray:
-    """Scores added up entry by entry in one order, so a bound added up alike is never below one."""
-    out = np.zeros(len(x))
-    for z in range(len(q)):
-        if q[z]:
-            out += x[:, z] * q[z]
-    return out
-
-
 def scan(index: Index, q: np.ndarray, k: int, skip: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, tuple]:
-    score = dots(index.x, q)
+    score = index.score(np.arange(len(index.ids)), q)
     if skip is not None and len(skip):
         score[skip] = -np.inf
     best = _best(score, k)
@@ -88,6 +119,11 @@ def scan(index: Index, q: np.ndarray, k: int, skip: np.ndarray | None = None) ->
     return best, score[best], (len(score), len(score), -math.inf, False)
 
 
+def _refuse_negative(index: Index, q: np.ndarray, active: list[int] | np.ndarray) -> None:
+    if (q < 0).any() or any((index.entry(np.arange(len(index.ids)), z) < 0).any() for z in active):
+        raise ValueError("lists bound scores only if no entry is negative")
+
+
 def walk(index: Index, q: np.ndarray, k: int, skip: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray, tuple]:
     """Go down the list whose next item scores best; stop once the k-th result beats the bound of all items not met.
 
@@ -98,8 +134,7 @@ def walk(index: Index, q: np.ndarray, k: int, skip: np.ndarray | None = None) ->
     active = [z for z in range(len(q)) if q[z] > 0]
     if not active or not n:
         return scan(index, q, k, skip)
-    if (index.x[:, active] < 0).any() or (q < 0).any():
-        raise ValueError("lists bound scores only if no entry is negative")
+    _refuse_negative(index, q, active)
     lists = {z: index.order(z) for z in active}
     at = dict.fromkeys(active, 0)
     known: dict[int, float] = {}
@@ -109,16 +144,16 @@ def walk(index: Index, q: np.ndarray, k: int, skip: np.ndarray | None = None) ->
 
     def score(i: int) -> float:
         if i not in known:
-            s, row = 0.0, index.x[i]
+            s = 0.0
             for z in active:
-                s += row[z] * q[z]
+                s += index.entry(i, z) * q[z]
             known[i] = float(s)
         return known[i]
 
     def bound() -> float:
         s = 0.0
         for z in active:
-            s += index.x[lists[z][at[z]], z] * q[z]
+            s += index.entry(lists[z][at[z]], z) * q[z]
         return float(s)
 
     heads = [(-score(int(lists[z][0])), z) for z in active]
@@ -154,99 +189,282 @@ def deepen(index: Index, q: np.ndarray, k: int, skip: np.ndarray | None = None,
     active = [z for z in range(len(q)) if q[z] > 0]
     if not active or not n:
         return scan(index, q, k, skip)
-    if (index.x[:, active] < 0).any() or (q < 0).any():
-        raise ValueError("lists bound scores only if no entry is negative")
+    _refuse_negative(index, q, active)
     depth = max(start, k)
     while True:
         depth = min(depth, n)
         met = np.unique(np.concatenate([index.order(z)[:depth] for z in active]))
         if skip is not None and len(skip):
             met = met[~np.isin(met, skip)]
-        score = dots(index.x[met], q)
+        score = index.score(met, q)
         best = _best(score, k)
-        last = -math.inf if depth == n else float(dots(np.array([[index.x[index.order(z)[depth], z] if z in active else 0.0 for z in range(len(q))]]), q)[0])
+        last = -math.inf
+        if depth < n:
+            last = 0.0
+            for z in active:
+                last += float(index.entry(index.order(z)[depth], z)) * q[z]
         if depth == n or len(best) == k and score[best[-1]] > last:
             return met[best], score[best], (len(met), depth * len(active), last, depth < n)
         depth *= 2
 
 
-METHODS: dict[str, Callable] = {"bf": scan, "walk": walk, "rounds": deepen}
+Found = tuple[np.ndarray, np.ndarray, tuple]
+
+
+def scan_many(index: Index, qs: np.ndarray, k: int, skips: list[np.ndarray | None]) -> list[Found]:
+    """:func:`scan` for many queries: a product of matrices finds those near the k-th best, which are scored again in the one order."""
+    n, w = len(index.ids), index.width
+    out = []
+    for at in range(0, len(qs), 64):
+        q = qs[at : at + 64]
+        near = q[:, :w] @ index.x.T
+        if q.shape[1] > w:
+            near += q[:, w:] * index.own
+        for i, skip in enumerate(skips[at : at + 64]):
+            if skip is not None:
+                near[i, skip] = -np.inf
+        kth = np.partition(near, n - k, axis=1)[:, n - k] if n > k else np.full(len(q), -np.inf)
+        for i in range(len(q)):
+            edge = kth[i] - 1e-9 * abs(kth[i])
+            some = np.flatnonzero((near[i] >= edge) & (near[i] > -np.inf))
+            score = index.score(some, q[i])
+            best = _best(score, k)
+            out.append((some[best], score[best], (n, n, -math.inf, False)))
+    return out
 
 
-def _kernel(k: int, method: str, has_context: bool) -> Callable[[pa.Table, pa.Table], pa.Table]:
-    find = METHODS[method]
+def walk_many(index: Index, qs: np.ndarray, k: int, skips: list[np.ndarray | None]) -> list[Found]:
+    """:func:`walk` for many queries in step: each goes down the list whose next item scores best for it.
+
+    Scores and bounds may differ from the one order's in the last digits, so a query stops only where its k-th result is above the bound by more than that.
+    """
+    n, m, width = len(index.ids), len(qs), qs.shape[1]
+    active = qs > 0
+    if not n or not active.any(1).all():
+        walks = active.any(1) & (n > 0)
+        found = iter(walk_many(index, qs[walks], k, [x for x, y in zip(skips, walks) if y]) if walks.any() else [])
+        rest = iter(scan_many(index, qs[~walks], k, [x for x, y in zip(skips, walks) if not y]))
+        return [next(found) if y else next(rest) for y in walks]
+    _refuse_negative(index, qs, np.flatnonzero(active.any(0)))
+    lists, values, x, own = index.lists, index.values, index.x, index.own
+    if width == index.width:
+        own = None
+
+    def scores(rows: np.ndarray, items: np.ndarray) -> np.ndarray:
+        out = np.einsum("ij,ij->i", x[items], qs[rows, : index.width])
+        return out if own is None else out + own[items] * qs[rows, -1]
+
+    pos = np.zeros((m, width), np.int64)
+    item = np.broadcast_to(lists[:width, 0], (m, width)).copy()
+    r, z = np.nonzero(active)
+    head = np.full((m, width), -np.inf)
+    head[r, z] = scores(r, item[r, z])
+    bound = (qs * values[:width, 0]).sum(1)
+    seen, known = np.zeros((m, n), bool), np.zeros((m, n), bool)
+    known[r, item[r, z]] = True
+    for i, skip in enumerate(skips):
+        if skip is not None:
+            seen[i, skip] = True
+    got, got_score = np.full((m, k), n, np.int64), np.full((m, k), -np.inf)
+    worst, worst_at, count = np.full(m, -np.inf), np.zeros(m, np.int64), np.zeros(m, np.int64)
+    accesses, early, last = active.sum(1), np.zeros(m, bool), np.full(m, math.inf)
+    examined = known.sum(1)
+    live = np.arange(m)
+    lists_z = np.arange(width)
+    while len(live):
+        z = head[live].argmax(1)
+        i = item[live, z]
+        fresh = ~seen[live, i]
+        stop = fresh & (count[live] == k) & (worst[live] > bound[live] * (1 + 1e-9))
+        if stop.any():
+            rows = live[stop]
+            exact = (qs[rows] * values[lists_z, pos[rows]]).sum(1)
+            sure = worst[rows] > exact * (1 + 1e-12)
+            last[rows], bound[rows], early[rows] = exact, exact, sure
+            stop[stop] = sure
+        add = np.flatnonzero(fresh & ~stop)
+        if len(add):
+            rows, new = live[add], i[add]
+            seen[rows, new] = True
+            score = head[rows, z[add]]
+            room = count[rows] < k
+            better = room | (score > worst[rows]) | ((score == worst[rows]) & (new < got[rows, worst_at[rows]]))
+            rows, new, score, room = rows[better], new[better], score[better], room[better]
+            at = np.where(room, count[rows], worst_at[rows])
+            got[rows, at], got_score[rows, at] = new, score
+            count[rows] += room
+            full = rows[count[rows] == k]
+            low = got_score[full].min(1)
+            at = np.where(got_score[full] == low[:, None], got[full], -1).argmax(1)  # of equals the larger item
+            worst[full], worst_at[full] = low, at
+        go = ~stop
+        live, z = live[go], z[go]
+        pos[live, z] += 1
+        go = pos[live, z] < n  # a whole list was read: every item has been met
+        live, z = live[go], z[go]
+        at = pos[live, z]
+        new = lists[z, at]
+        accesses[live] += 1
+        bound[live] += qs[live, z] * (values[z, at] - values[z, at - 1])
+        item[live, z] = new
+        head[live, z] = scores(live, new)
+        examined[live] += ~known[live, new]
+        known[live, new] = True
+    out = []
+    for i in range(m):
+        some = np.sort(got[i, : count[i]])
+        score = index.score(some, qs[i])
+        best = _best(score, k)
+        out.append((some[best], score[best], (int(examined[i]), int(accesses[i]), float(last[i]), bool(early[i]))))
+    return out
+
+
+def deepen_many(index: Index, qs: np.ndarray, k: int, skips: list[np.ndarray | None]) -> list[Found]:
+    return [deepen(index, q, k, skip) for q, skip in zip(qs, skips)]
 
-    def run(queries: pa.Table, items: pa.Table) -> pa.Table:
-        main = items.filter(pc.is_null(items["place"]))
-        width = len(main["ivec"][0].as_py()) if main.num_rows else 0
-        x = main["ivec"].combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(main.num_rows, width)
-        index = Index(main["v"].to_numpy(), x)
-        extra = items.filter(pc.is_valid(items["place"])).select(["v", "place", "p"]).to_pandas()
-        by_t = {int(t): g for t, g in extra.groupby("place")}
-        views: dict[int, Index] = {}
+
+METHODS: dict[str, Callable] = {"bf": scan_many, "walk": walk_many, "rounds": deepen_many}
+
+
+def shards_of(items: DataFrame) -> int:
+    """Shards of a bounded size for the vectors and lists of ``items`` (v, ivec)."""
+    size = items.agg(F.count(F.lit(1)).alias("n"), F.max(F.size("ivec")).alias("w")).first()
+    return max(1, math.ceil((size.n or 0) * ((size.w or 0) + 1) * 12 / SHARD_BYTES))
+
+
+def index_shards(items: DataFrame, shards: int | None = None, ordered: bool = True) -> DataFrame:
+    """(shard, of, payload): the items of each shard with their vectors and, where ``ordered``, the sorted lists.
+
+    Written to a table once, it serves any number of searches in the place of ``items``.
+    """
+    shards = shards or shards_of(items)
+
+    def run(rows: pa.Table) -> pa.Table:
+        x = rows["ivec"].combine_chunks().flatten().to_numpy(zero_copy_only=False).reshape(rows.num_rows, -1)
+        index = Index(rows["v"].to_numpy(), x)
+        return pa.table({"shard": rows["shard"][:1].cast(pa.int32()), "of": pa.array([shards], pa.int32()), "payload": pa.array([index.payload(ordered)], pa.binary())})
+
+    return items.select("v", "ivec", F.pmod(F.xxhash64("v"), F.lit(shards)).cast("int").alias("shard")).groupBy("shard").applyInArrow(run, "shard int, of int, payload binary")
+
+
+INDEX, OWN, QUERY = range(3)
+
+
+def _answers(k: int, method: str, has_context: bool) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """A shard's row, its intervals' lists and then its queries, in this order, make the answers; only the shard is held."""
+    find = METHODS[method]
+    names = [f.split()[0] for f in RECS.split(", ")]
+    kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.float64(), pa.bool_(), pa.int32()]
+
+    def answer(index: Index, shard: int, rows: pa.RecordBatch, own: dict[int, list]) -> pa.RecordBatch:
+        t = rows.column("t")
+        by_t = t.fill_null(-1).to_numpy() if has_context else np.zeros(rows.num_rows, int)
+        qvec = rows.column("qvec")
+        qs = qvec.flatten().to_numpy(zero_copy_only=False).reshape(rows.num_rows, -1)
+        skips: list[np.ndarray | None] = []
+        for held in rows.column("skip").to_pylist():
+            at = np.searchsorted(index.ids, held) if held else None
+            skips.append(at[index.ids[np.minimum(at, len(index.ids) - 1)] == held] if held else None)
+        qid, u, when = (rows.column(c).to_pylist() for c in ("qid", "u", "t"))
         out: list[tuple] = []
-        for row in queries.to_pylist() if main.num_rows else []:
-            use = index
+        order = np.argsort(by_t, kind="stable")
+        for group in np.split(order, np.flatnonzero(np.diff(by_t[order])) + 1):
             if has_context:
-                t = row["t"]
-                if t not in views:
-                    if len(views) > 32:
-                        views.clear()
-                    views[t] = View(index, by_t.get(t))
-                use = views[t]
-            skip = None
-            if row.get("skip"):
-                held = np.array(row["skip"], np.int64)
-                p = np.searchsorted(use.ids, held)
-                ok = (p < len(use.ids)) & (use.ids[np.minimum(p, len(use.ids) - 1)] == held)
-                skip = p[ok]
-            found, scores, counts = find(use, np.array(row["qvec"]), k, skip)
-            out += [(row["qid"], row["u"], row["t"], int(use.ids[i]), float(s), *counts) for i, s in zip(found, scores)]
-        names = [f.split()[0] for f in RECS.split(", ")]
-        kinds = [pa.int64(), pa.int64(), pa.int32(), pa.int64(), pa.float64(), pa.int64(), pa.int64(), pa.float64(), pa.bool_()]
+                held = own.get(int(by_t[group[0]]), [])
+                index.with_own(*(np.concatenate(c) for c in zip(*held)) if held else (np.zeros(0, np.int64), np.zeros(0)))
+            for a in range(0, len(group), IN_STEP):
+                some = group[a : a + IN_STEP]
+                for i, (found, scores, counts) in zip(some.tolist(), find(index, qs[some], k, [skips[i] for i in some])):
+                    out += [(qid[i], u[i], when[i], v, s, *counts, shard) for v, s in zip(index.ids[found].tolist(), scores.tolist())]
         columns = list(zip(*out)) or [()] * len(names)
-        return pa.Table.from_arrays([pa.array(c, t) for c, t in zip(columns, kinds)], names=names)
+        return pa.RecordBatch.from_arrays([pa.array(c, x) for c, x in zip(columns, kinds)], names=names)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        index, key, shard, own = None, None, 0, {}
+        for batch in batches:
+            mark = batch.column("key").to_numpy().astype(np.int64) * 3 + batch.column("kind").to_numpy()
+            cuts = np.append(np.append(0, np.flatnonzero(np.diff(mark)) + 1), len(mark)).tolist()
+            for a, b in zip(cuts[:-1], cuts[1:]) if len(mark) else ():
+                rows, (now, kind) = batch.slice(a, b - a), divmod(int(mark[a]), 3)
+                if now != key:
+                    index, key, own = None, now, {}
+                if kind == INDEX:
+                    index, shard = load_index(rows.column("payload")[0].as_py()), rows.column("shard")[0].as_py()
+                    if has_context:
+                        index.lists  # noqa: B018  lists are in place before the intervals' own
+                elif index is None:
+                    continue  # a shard without items
+                elif kind == OWN:
+                    t, v, p = (rows.column(c).to_numpy() for c in ("t", "v", "p"))
+                    for x in np.unique(t).tolist():
+                        own.setdefault(x, []).append((v[t == x], p[t == x]))
+                else:
+                    for c in range(0, rows.num_rows, 4 * IN_STEP):
+                        yield answer(index, shard, rows.slice(c, 4 * IN_STEP), own)
 
     return run
 
 
-def topk(queries: DataFrame, items: DataFrame, k: int, method: str = "walk", context: DataFrame | None = None, shards: int | None = None, block: int = QUERY_BLOCK) -> DataFrame:
+def topk(queries: DataFrame, items: DataFrame, k: int, method: str = "walk", context: DataFrame | None = None, shards: int | None = None) -> DataFrame:
     """(qid, u, t, rank, v, score, examined, accesses) of the ``k`` best items of every query.
 
-    ``queries`` has qid, u, t, qvec and perhaps ``skip``, an array of items to leave out. Each shard gives its own k
+    ``queries`` has qid, u, t, qvec and perhaps ``skip``, an array of items to leave out. ``items`` is (v, ivec) or what :func:`index_shards` made of it. Each shard gives its own k
     best, of which the k best overall are kept; counts are summed over shards.
     """
-    size = items.agg(F.count(F.lit(1)).alias("n"), F.max(F.size("ivec")).alias("w")).first()
-    shards = shards or max(1, math.ceil((size.n or 0) * ((size.w or 0) + 1) * 16 / SHARD_BYTES))
-    n = queries.count()
-    blocks = max(1, math.ceil(n / block), min(int(queries.sparkSession.sparkContext.defaultParallelism), n // 64))
-    numbers = lambda m: F.explode(F.sequence(F.lit(0), F.lit(m - 1)))
+    spark = queries.sparkSession
+    if "payload" in items.columns:
+        index = items
+        shards = (items.agg(F.max("of")).first()[0]) or 1
+    else:
+        shards = shards or shards_of(items)
+        index = index_shards(items, shards, method != "bf")
+    # few shards are read by several tasks each, which share the queries
+    copies = max(1, math.ceil(int(spark.sparkContext.defaultParallelism) / shards))
+    keys = F.array(*(F.lit(x) for x in even_keys(shards * copies)))
+    each = lambda m: F.explode(F.sequence(F.lit(0), F.lit(m - 1)))
     if "skip" not in queries.columns:
         queries = queries.withColumn("skip", F.lit(None).cast("array<bigint>"))
+    none = {f.split()[0]: F.lit(None).cast(f.split()[1]) for f in _ROW.split(", ")}
+
+    def rows(df: DataFrame, kind: int, shard: F.Column, copy: F.Column) -> DataFrame:
+        have = df.withColumn("shard", shard).withColumn("_copy", copy)
+        key = F.get(keys, F.col("shard") * copies + F.col("_copy"))
+        given = {"key": key, "kind": F.lit(kind), "shard": F.col("shard").cast("int")}
+        return have.select(*((given[c] if c in given else F.col(c).cast(x.dataType) if (x := have.schema[c] if c in have.columns else None) else none[c]).alias(c) for c in none))
+
     shard = F.pmod(F.xxhash64("v"), F.lit(shards)).cast("int")
-    q = queries.withColumn("qb", F.pmod(F.xxhash64("qid"), F.lit(blocks)).cast("int")).withColumn("shard", numbers(shards))
-    none = F.lit(None)
-    rows = items.select("v", "ivec", none.cast("int").alias("place"), none.cast("double").alias("p"))
+    all_ = rows(index.select("shard", "payload"), INDEX, F.col("shard"), each(copies))
     if context is not None:
-        rows = rows.union(context.select("v", none.cast("array<double>"), "t", "p"))
-    rows = rows.withColumn("shard", shard).withColumn("qb", numbers(blocks))
-    found = q.groupBy("qb", "shard").cogroup(rows.groupBy("qb", "shard")).applyInArrow(_kernel(k, method, context is not None), RECS)
+        all_ = all_.union(rows(context.select("t", F.col("v").cast("long").alias("v"), "p"), OWN, shard, each(copies)))
+    asked = queries.select("qid", "u", "t", "qvec", "skip")
+    all_ = all_.union(rows(asked, QUERY, each(shards), F.pmod(F.xxhash64("qid"), F.lit(copies)).cast("int")))
+    dealt = all_.repartition(shards * copies, "key").sortWithinPartitions("key", "kind")
+    found = dealt.mapInArrow(_answers(k, method, context is not None), RECS)
     w = Window.partitionBy("qid")
     ranked = found.withColumn("rank", F.row_number().over(w.orderBy(F.desc("score"), "v")))
     if shards > 1:
-        per = found.select("qid", F.pmod(F.xxhash64("v"), F.lit(shards)).alias("s"), "examined", "accesses", "early").distinct().groupBy("qid").agg(F.sum("examined").alias("examined"), F.sum("accesses").alias("accesses"), F.max("early").alias("early"))
-        ranked = ranked.drop("examined", "accesses", "early").join(per, "qid")
+        # a shard's counts stand in each of its rows for a query: take them once
+        once = F.row_number().over(Window.partitionBy("qid", "shard").orderBy(F.desc("score"), "v")) == 1
+        ranked = ranked.withColumn("_once", once)
+        for c in ("examined", "accesses"):
+            ranked = ranked.withColumn(c, F.sum(F.when(F.col("_once"), F.col(c)).otherwise(F.lit(0))).over(w))
+        ranked = ranked.withColumn("early", F.max("early").over(w))
     return ranked.where(F.col("rank") <= k).select("qid", "u", "t", "rank", "v", "score", "examined", "accesses", "early")
 
 
 def rounds(queries: DataFrame, lists: DataFrame, items: DataFrame, k: int, start: int = 64) -> DataFrame:
     """The threshold test as DataFrame jobs: every round doubles the depth for the queries that aren't done.
 
-    ``lists`` as :func:`ranked_lists` has them. Each round is a filter on rank, joins and a window.
+    ``lists`` as :func:`ranked_lists` has them. Each round is a filter on rank, joins and a window. A query without any weight
+    scores all items 0, so the smallest ``k`` items are its answer.
     """
     shared_dir(queries.sparkSession)
     n = items.count()
-    todo, depth, done = queries.select("qid", "u", "t", "qvec"), max(start, k), None
+    todo, depth = queries.select("qid", "u", "t", "qvec"), max(start, k)
+    weighs = F.exists("qvec", lambda x: x > 0)
+    least = items.orderBy("v").limit(k).select("v").withColumn("rank", F.row_number().over(Window.orderBy("v")))  # k rows
+    done = todo.where(~weighs).crossJoin(F.broadcast(least)).select("qid", "u", "t", "rank", "v", F.lit(0.0).alias("score"), F.lit(n).cast("long").alias("examined"), F.lit(n).cast("long").alias("depth"))
+    todo = todo.where(weighs)
     dot = F.aggregate(F.zip_with("qvec", "ivec", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
     while True:
         depth = min(depth, n)
@@ -260,7 +478,7 @@ def rounds(queries: DataFrame, lists: DataFrame, items: DataFrame, k: int, start
         ready = kth.join(edge, "qid", "left").where((F.col("got") >= min(k, n)) & (F.lit(depth >= n) | (F.col("kth") > F.col("bound")))).select("qid")
         part = best.join(ready, "qid", "left_semi").select("qid", "u", "t", "rank", "v", "score", "examined", F.lit(depth).cast("long").alias("depth"))
         part = part.checkpoint()
-        done = part if done is None else done.unionByName(part)
+        done = done.unionByName(part)
         if depth >= n:
             return done
         todo = todo.join(part.select("qid").distinct(), "qid", "left_anti").checkpoint()

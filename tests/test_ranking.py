@@ -6,7 +6,8 @@ from pyspark.sql import functions as F
 
 from dualmix.operators import evaluation, topk
 from dualmix.operators.mixtures import CIM, CTM, item_vectors, query_vectors
-from dualmix.operators.topk import Index, deepen, scan, walk
+from dualmix.functions.hashing import even_keys, spark_hash
+from dualmix.operators.topk import Index, deepen, load_index, scan, scan_many, walk, walk_many
 from dualmix.sources import planted
 from dualmix.sources.scratch import Stored
 
@@ -27,6 +28,35 @@ def test_walks_equal_the_scan(seed, k, ties):
         assert got[2][0] <= n
 
 
+@settings(max_examples=100, deadline=None)
+@given(st.integers(0, 10**6), st.sampled_from([1, 3, 10, 40, 45]), st.booleans(), st.booleans())
+def test_many_in_step_equal_one_at_a_time(seed, k, ties, own):
+    rng = np.random.default_rng(seed)
+    n, z, m = 40, int(rng.integers(1, 6)), int(rng.integers(1, 9))
+    x = rng.integers(0, 4, (n, z)) / 4 if ties else rng.dirichlet(np.full(n, 0.1), z).T
+    qs = rng.dirichlet(np.ones(z + own), m) * (rng.random((m, z + own)) < 0.8)
+    index = load_index(Index(rng.permutation(1000)[:n], x).payload(seed % 3 > 0))
+    if own:
+        index.lists
+        some = rng.permutation(n)[:15]
+        index.with_own(index.ids[some], rng.integers(1, 5, 15) / 5)
+    skips = [np.flatnonzero(rng.random(n) < 0.2) if rng.random() < 0.5 else None for _ in range(m)]
+    for many in (scan_many, walk_many):
+        for q, skip, got in zip(qs, skips, many(index, qs, k, skips)):
+            want = scan(index, q, k, skip)
+            assert list(got[0]) == list(want[0]) and list(got[1]) == list(want[1]) and got[2][0] <= n
+    if not ties:
+        for q, skip, got in zip(qs, skips, walk_many(index, qs, k, skips)):
+            assert got[2][:2] == walk(index, q, k, skip)[2][:2]
+
+
+def test_even_keys(spark):
+    ids = np.arange(-50, 1000)
+    got = [r.h for r in spark.createDataFrame([(int(i),) for i in ids], "i int").select(F.hash("i").alias("h")).collect()]
+    assert got == spark_hash(ids).tolist()
+    assert sorted(spark_hash(np.array(even_keys(97))).astype(int) % 97) == list(range(97))
+
+
 def test_walk_stops_early_on_peaked_topics_and_reads_more_for_larger_k():
     rng = np.random.default_rng(3)
     index = Index(np.arange(2000), rng.dirichlet(np.full(2000, 0.05), 20).T)
@@ -74,8 +104,10 @@ def test_distributed_search_equals_scoring_by_probability(spark, news, which):
     context = m.context if m.kind == "cim" else None
     q, items = query_vectors(m, asked), item_vectors(m)
     scan_ = as_lists(topk.topk(q, items, 5, "bf", context))
-    for method, more in (("walk", {}), ("rounds", {}), ("walk", {"shards": 3}), ("bf", {"shards": 5, "block": 7})):
+    for method, more in (("walk", {}), ("rounds", {}), ("walk", {"shards": 3}), ("bf", {"shards": 5})):
         assert as_lists(topk.topk(q, items, 5, method, context, **more)) == scan_
+    stored = Stored(spark, "index").put("i", topk.index_shards(items, 3))
+    assert as_lists(topk.topk(q, stored, 5, "walk", context)) == scan_
     p = m.prob(asked.crossJoin(m.items.select("v")))
     best = {r.qid: r.m for r in p.groupBy("qid").agg(F.max("p").alias("m")).collect()}
     assert all(abs(l[0][2] - best[k]) < 1e-9 for k, l in scan_.items())
@@ -85,6 +117,7 @@ def test_rounds_as_jobs(spark, news):
     _, m, _ = news
     asked = evaluation.queries_of(news[0]).limit(40)
     q, items = query_vectors(m, asked), item_vectors(m)
+    q = q.union(q.limit(1).select(F.lit(-5).cast("long"), "u", "t", F.transform("qvec", lambda x: F.lit(0.0))))  # a query of no weight
     assert as_lists(topk.rounds(q, topk.ranked_lists(items), items, 5, start=5)) == as_lists(topk.topk(q, items, 5, "bf"))
 
 
