@@ -6,6 +6,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from dualmix.functions.intervals import by_days, by_month
+from dualmix.sources.scratch import Stored
 from dualmix.sources.tables import load
 
 ORDER_ORIGIN = "1995-01-01"
@@ -60,16 +61,11 @@ def densify(df: DataFrame, column: str) -> DataFrame:
     """
     items = df.select(F.col(column).alias("item")).where(F.col("item").isNotNull()).distinct()
     n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    cuts = [r["item"] for r in items.select(F.col("item"), F.xxhash64("item").alias("h")).where(F.pmod("h", F.lit(64)) == 0).orderBy("h").limit(64 * n).select("item").collect()] if n > 1 else []
-    cuts = sorted(set(cuts))
-    cuts = cuts[:: max(1, len(cuts) // n)]  # a sample's quantiles part the items; they needn't be exact
-    if not cuts:
-        return items.select("item", (F.row_number().over(Window.orderBy("item")) - 1).cast("long").alias("v"))
-    part = F.size(F.filter(F.lit(cuts), lambda c: c <= F.col("item")))
-    dealt = items.withColumn("part", part)
+    place = F.monotonically_increasing_id()  # the partition's number, and from the 33rd bit down the row's
+    ranged = items.repartitionByRange(n, "item").sortWithinPartitions("item").select("item", F.shiftright(place, 33).alias("part"), place.bitwiseAND(F.lit((1 << 33) - 1)).alias("k"))
+    dealt = Stored(df.sparkSession, "densify").put("dealt", ranged)  # numbers that no later job deals anew
     before = dealt.groupBy("part").agg(F.count(F.lit(1)).alias("n")).select("part", (F.sum("n").over(Window.orderBy("part")) - F.col("n")).alias("base"))
-    ranked = dealt.withColumn("k", F.row_number().over(Window.partitionBy("part").orderBy("item")))
-    return ranked.join(F.broadcast(before), "part").select("item", (F.col("base") + F.col("k") - 1).cast("long").alias("v"))  # a row a range
+    return dealt.join(F.broadcast(before), "part").select("item", (F.col("base") + F.col("k")).cast("long").alias("v"))  # a row a shuffle partition
 
 
 # The cuboids of the experiments, from the given tables.

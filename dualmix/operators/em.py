@@ -138,7 +138,7 @@ def lay_out(c: DataFrame, store: Stored, spec: Spec, block_cells: int = BLOCK_CE
     c = store.put("rated", c.select(F.col("u").cast("long"), F.col("t").cast("int"), F.col("v").cast("long"), F.col("c").cast("double")).where("c > 0"))
     total, users, items = c.agg(F.count(F.lit(1)), F.approx_count_distinct("u"), F.approx_count_distinct("v")).first()
     cores = int(spark.sparkContext.defaultParallelism)
-    blocks = max(1, math.ceil(total / block_cells), min(cores, total // 20_000))
+    blocks = max(1, math.ceil(total / block_cells), min(cores, total // 75_000))
     k_item = spec.k1 + spec.k2 + 1
     a, s = grid(users, items, spec.k1 + 1, k_item, blocks)
     # heavy users' cells are dealt to stripes by item and interval as well; there are at most 4 x blocks such users
@@ -382,6 +382,28 @@ def step(layout: Layout, spec: Spec, state: State, store: Stored, name: str) ->
     return _read(store.put(name, sums.groupBy("shard").applyInArrow(merge_kernel(spec), _STATE)), spec)
 
 
+def loop_kernel(spec: Spec, state: State) -> Callable[[pa.Table, pa.Table], pa.Table]:
+    """All iterations of a cuboid that is one block, by the kernels of the distributed loop; a likelihood row for each."""
+    merge, by_topic, by_interval = merge_kernel(spec), state.by_topic, state.by_interval
+
+    def run(cells: pa.Table, given: pa.Table) -> pa.Table:
+        topics, times, rows, traced, before = by_topic, by_interval, given, [], None
+        for i in range(spec.max_iter):
+            rows = merge(step_kernel(spec, topics, times, [0])(cells, rows))
+            kinds, ids = rows["kind"].to_numpy(), rows["id"].to_numpy()
+            total = lambda x: rows.filter(pa.array((kinds == TOTAL) & (ids == x)))  # noqa: B023, E731
+            topics, mass, like = _matrix(total(BY_TOPIC)["vec"], spec.k1 + spec.k2).sum(0), total(BY_INTERVAL), total(LIKELIHOOD)
+            times = dict(zip(mass["place"].to_pylist(), mass["val"].to_pylist()))
+            now = like["val"][0].as_py()
+            traced.append(_state(TOTAL, np.array([LIKELIHOOD]), np.array([i]), None, np.zeros((1, 0)), np.array([now]), like["val2"].to_numpy()))
+            if converged(before, now, spec.tol):
+                break
+            before = now
+        return pa.concat_tables([rows.filter(pa.array((kinds != TOTAL) | (ids != LIKELIHOOD))), *traced])
+
+    return run
+
+
 def _final(state: State, spec: Spec, store: Stored, trace: list[tuple[int, float]]) -> Params:
     """The parameters as tables of arrays, written as one."""
     k1, k2 = spec.k1, spec.k2
@@ -424,13 +446,19 @@ def converged(before: float | None, now: float, tol: float) -> bool:
 def run(c: DataFrame, spec: Spec, background: DataFrame | None = None, given: Params | None = None, label: str = "em") -> Params:
     """Fit ``spec`` to the cuboid ``c``, from ``given`` parameters or from starting values.
 
-    Parameters are written after every iteration; the trace holds the log-likelihood before each update.
+    Parameters are written after every iteration, or at the end where one block holds all cells and one task does the iterations; the trace
+    holds the log-likelihood before each update.
     """
     store = Stored(c.sparkSession, label)
     layout = lay_out(c, store, spec)
     params = given or start(store.spark.read.parquet(f"{store.root}/rated"), spec, store.put("background", background) if background is not None else None, divided=False)
     state, trace, before = begin(layout, params, store), [*params.trace], None
-    for i in range(spec.max_iter):
+    if layout.blocks == 1 and spec.max_iter:
+        needed = state.rows.where(F.col("kind") < TOTAL).select(F.explode("blocks").alias("block"), "kind", "id", "place", "vec", "val")
+        rows = store.put("at-all", layout.cells.groupBy("block").cogroup(needed.groupBy("block")).applyInArrow(loop_kernel(spec, state), _STATE))
+        state = _read(rows, spec)[0]
+        trace += [(r.place, r.val) for r in rows.where((F.col("kind") == TOTAL) & (F.col("id") == LIKELIHOOD)).orderBy("place").collect()]
+    for i in range(spec.max_iter if layout.blocks > 1 else 0):
         new, likelihood, _ = step(layout, spec, state, store, f"at-{i + 1}")
         store.drop(f"at-{i}")
         state = new

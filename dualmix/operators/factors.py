@@ -5,6 +5,7 @@ Both keep their factors as tables and update them block by block, so no step nee
 
 from __future__ import annotations
 
+import math
 from dataclasses import dataclass
 
 import numpy as np
@@ -73,11 +74,15 @@ def _pair_steps(seed: int, rate: float, reg: float):
     return run
 
 
+#: Pairs that one round of a block of users goes through, all rounds of an epoch together.
+PAIR_CELLS = 2_000_000
+
+
 @dataclass
 class PairMF:
     """Maximises how surely chosen items score above others, by stochastic steps; time plays no part.
 
-    Users and items are dealt to ``blocks`` blocks each. In a round, task w holds user block w and item
+    Users and items are dealt to ``blocks`` blocks each (by default as many as keep a round's tasks at ``PAIR_CELLS`` / blocks pairs). In a round, task w holds user block w and item
     block w + round, so no two tasks touch a vector; items not chosen are drawn from the task's own block.
     """
 
@@ -85,13 +90,15 @@ class PairMF:
     rate: float = 0.05
     reg: float = 0.01
     epochs: int = 20
-    blocks: int = 2
+    blocks: int | None = None
     seed: int = 7
 
     def fit(self, c: DataFrame) -> Factors:
         store = Stored(c.sparkSession, "pairmf")
-        b, dim, rate, reg, seed = self.blocks, self.dim, self.rate, self.reg, self.seed
-        pairs = c.select("u", "v").distinct()
+        dim, rate, reg, seed = self.dim, self.rate, self.reg, self.seed
+        pairs = store.put("all", c.select("u", "v").distinct())
+        # a round's tasks each hold a block of pairs; blocks x blocks of them make all
+        b = self.blocks or max(2, math.ceil(pairs.count() / PAIR_CELLS))
         of = lambda x: F.pmod(F.xxhash64(x), F.lit(b)).cast("int")
         pairs = store.put("pairs", pairs.select("u", "v", of("u").alias("ub"), of("v").alias("vb")))
 

@@ -452,6 +452,15 @@ def topk(queries: DataFrame, items: DataFrame, k: int, method: str = "walk", con
     return ranked.where(F.col("rank") <= k).select("qid", "u", "t", "rank", "v", "score", "examined", "accesses", "early")
 
 
+def cross_score(queries: DataFrame, items: DataFrame, k: int, most: int = 100_000) -> DataFrame:
+    """The scan as relational operators: a stated set of queries, ``most`` at the highest, sent to all items, and a window."""
+    if queries.count() > most:
+        raise ValueError("too many queries to send to every task; use topk")
+    dot = F.aggregate(F.zip_with("qvec", "ivec", lambda x, y: x * y), F.lit(0.0), lambda s, x: s + x)
+    scored = items.crossJoin(F.broadcast(queries.select("qid", "u", "t", "qvec"))).select("qid", "u", "t", "v", dot.alias("score"))
+    return scored.withColumn("rank", F.row_number().over(Window.partitionBy("qid").orderBy(F.desc("score"), "v"))).where(F.col("rank") <= k)
+
+
 def rounds(queries: DataFrame, lists: DataFrame, items: DataFrame, k: int, start: int = 64) -> DataFrame:
     """The threshold test as DataFrame jobs: every round doubles the depth for the queries that aren't done.
 

@@ -86,7 +86,6 @@ MEASURES = ("precision", "recall", "f1", "ndcg")
 
 def with_mean(found: DataFrame) -> DataFrame:
     """``found`` of ``accuracy`` and, with a null fold, the means over its folds (and all their queries counted)."""
-    found = found.localCheckpoint()  # a row a model, fold and k
     mean = found.groupBy("model", "k").agg(*(F.avg(m).alias(m) for m in MEASURES), F.sum("n_queries").alias("n_queries"))
     return found.unionByName(mean.withColumn("fold", F.lit(None).cast("int")))
 

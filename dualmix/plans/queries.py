@@ -6,6 +6,7 @@ two time topics, three iterations from arithmetic starting values. Searches ask
 
 from __future__ import annotations
 
+import os
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -35,8 +36,12 @@ def query(name: str, sql: str | None = None) -> Callable:
 
 
 def kept(spark: SparkSession, sf_dir: str, key: str, make: Callable[[], object]) -> object:
-    """What ``make`` returns, made once for a session and a folder."""
-    at = (spark.sparkContext.applicationId, sf_dir, key)
+    """What ``make`` returns, made once for a session and a folder as its files are now."""
+    try:
+        stamp = tuple(sorted((e.name, e.stat().st_mtime_ns) for e in os.scandir(sf_dir))) if sf_dir else ()
+    except OSError:  # not a local folder: its files can't be told apart, so nothing is kept
+        return make()
+    at = (spark.sparkContext.applicationId, sf_dir, stamp, key)
     if at not in _KEPT:
         _KEPT[at] = make()
     return _KEPT[at]
@@ -180,7 +185,7 @@ def ctm_explain(s: SparkSession, d: str) -> DataFrame:
     return rounded(model(s, d, "ctm").explain(purchases(s, d)).select("u", "t", "v", "a", "b", "p", "s1"), {"a": 9, "b": 9, "p": 9, "s1": 6})
 
 
-@query("ctm_fixed_lambda")
+@query("ctm_fixed_lambda", S.with_([*_P, *S.em("ctm", K1, K2, 2, learned=False)], "SELECT u, z, round(p, 6) AS p FROM theta_2"))
 def ctm_fixed_lambda(s: SparkSession, d: str) -> DataFrame:
     m = kept(s, d, "ctm fixed", lambda: CTM(K1, K2, lam=0.5, max_iter=2, tol=0).fit(purchases(s, d)))
     return long(m.users, "u", "theta", "z", 6)
@@ -249,6 +254,23 @@ def topk_conventional(s: SparkSession, d: str) -> DataFrame:
     return topk.topk(conventional(m, users), item_vectors(m), TOP).select("u", F.col("rank").cast("long").alias("rank"), "v", F.round("score", 9).alias("score"))
 
 
+@query("topk_walk_growth", "SELECT unnest([1, 5, 10, 20]) AS k, TRUE AS bounded, TRUE AS grows")
+def topk_walk_growth(s: SparkSession, d: str) -> DataFrame:
+    """Whether the walk examines no more items than there are, and no fewer for a larger k, for every query."""
+    m = model(s, d, "ctm")
+    q, n = query_vectors(m, asked(purchases(s, d))), m.items.count()
+    index = Stored(s, "walks").put("index", topk.index_shards(item_vectors(m)))
+    out, before = None, None
+    for k in (1, 5, 10, 20):
+        now = Stored(s, "walks").put(f"k{k}", topk.topk(q, index, k).groupBy("qid").agg(F.max("examined").alias("examined")))
+        both = now.withColumn("was", F.lit(0)) if before is None else now.join(before.withColumnRenamed("examined", "was"), "qid")
+        one = both.agg(F.lit(k).alias("k"), F.every(F.col("examined") <= n).alias("bounded"), F.every(F.col("examined") >= F.col("was")).alias("grows"))
+        out, before = one if out is None else out.union(one), now
+    return out
+
+
+query("join_cross_score", topk_sql("ctm"))(lambda s, d: shown(topk.cross_score(query_vectors(model(s, d, "ctm"), asked(purchases(s, d))), item_vectors(model(s, d, "ctm")), TOP)))
+query("topk_stored_index", topk_sql("cim"))(lambda s, d: shown(topk.topk(query_vectors(model(s, d, "cim"), asked(purchases(s, d))), Stored(s, "index").put("i", topk.index_shards(item_vectors(model(s, d, "cim")), 3)), TOP, "walk", context_of(model(s, d, "cim")))))
 query("topk_walk_counters")(lambda s, d: recommend(model(s, d, "ctm"), asked(purchases(s, d))).groupBy("qid").agg(F.max("examined").alias("examined"), F.max("accesses").alias("accesses"), F.max("early").alias("early")))
 
 

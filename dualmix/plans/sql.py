@@ -59,7 +59,7 @@ def _raw(a: str, b: str) -> str:
     return f"(1 + ((7919 * {a} + 104729 * ({b})) % 1009) / 1009.0)"
 
 
-def em(kind: str, k1: int, k2: int, steps: int, c: str = "c", lam_b: float = 0.1) -> list[tuple[str, str]]:
+def em(kind: str, k1: int, k2: int, steps: int, c: str = "c", lam_b: float = 0.1, learned: bool = True) -> list[tuple[str, str]]:
     """Tables theta_i, phi_i, lam_i, ctx_i (and phix_i) for i up to ``steps``, like_i and post_i of each step, from table ``c``."""
     out: list[tuple[str, str]] = []
     if kind in ("ut", "tt"):
@@ -97,7 +97,7 @@ def em(kind: str, k1: int, k2: int, steps: int, c: str = "c", lam_b: float = 0.1
         out.append((f"jz_{i}", joint))
         out.append((f"theta_{n}", share("u, z", "u", f"SELECT u, z, sum(r) AS r FROM jz_{i} GROUP BY u, z")))
         out.append((f"phi_{n}", share("v, z", "z", f"SELECT v, z, sum(r) AS r FROM jz_{i} GROUP BY v, z")))
-        out.append((f"lam_{n}", f"SELECT u, sum(c * s1) / sum(c) AS lam FROM post_{i} GROUP BY u" if kind in ("cim", "ctm") else f"SELECT * FROM lam_{i}"))
+        out.append((f"lam_{n}", f"SELECT u, sum(c * s1) / sum(c) AS lam FROM post_{i} GROUP BY u" if kind in ("cim", "ctm") and learned else f"SELECT * FROM lam_{i}"))
         if kind == "ctm":
             out.append((f"jx_{i}", f"SELECT o.u, q.t, q.v, q.x, o.c * CASE WHEN b > 0 THEN s0 * q / b ELSE 0 END AS r FROM post_{i} o JOIN qx_{i} q ON q.t = o.t AND q.v = o.v"))
             out.append((f"ctx_{n}", share("t, x", "t", f"SELECT t, x, sum(r) AS r FROM jx_{i} GROUP BY t, x")))

@@ -5,15 +5,21 @@ from __future__ import annotations
 from collections.abc import Callable, Iterator
 
 import pandas as pd
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle
+from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, StreamingQuery
 
 from dualmix.functions.vectors import dot, normalise, vector_sum
 from dualmix.operators.mixtures import Model
 
-#: Windows are aligned to 1970; this shift puts three-day windows on 2024-01-01.
-START = "1 day"
+#: Days from 1970, to which windows are aligned, to 2024-01-01, where intervals begin.
+ORIGIN = 19_723
+
+
+def interval_window(days: int) -> Column:
+    """Windows of some days that begin at the origin."""
+    shift = ORIGIN % days
+    return F.window("ts", f"{days} days", startTime=f"{shift} days") if shift else F.window("ts", f"{days} days")
 
 
 def events(spark: SparkSession, path: str, schema=None) -> DataFrame:
@@ -23,8 +29,7 @@ def events(spark: SparkSession, path: str, schema=None) -> DataFrame:
 
 
 def interval_counts(s: DataFrame, days: int = 3, late: str = "1 hour") -> DataFrame:
-    w = F.window("ts", f"{days} days", startTime=START if days == 3 else None)
-    return s.withWatermark("ts", late).groupBy(w, "event_type").agg(F.count(F.lit(1)).alias("n"))
+    return s.withWatermark("ts", late).groupBy(interval_window(days), "event_type").agg(F.count(F.lit(1)).alias("n"))
 
 
 def sliding_counts(s: DataFrame, width: str = "3 days", every: str = "1 day", late: str = "1 hour") -> DataFrame:
@@ -38,11 +43,17 @@ def sessions(s: DataFrame, gap: str = "30 minutes", late: str = "1 hour") -> Dat
 
 def active_users(s: DataFrame, days: int = 3, late: str = "1 hour") -> DataFrame:
     """Exact distinct users by interval: repeats are dropped first, then counted."""
-    w = s.withWatermark("ts", late).withColumn("w", F.window("ts", f"{days} days", startTime=START))
+    w = s.withWatermark("ts", late).withColumn("w", interval_window(days))
     once = w.select("w", "user_id", F.col("w.end").alias("ends")).dropDuplicates(["w", "user_id"])
     return once.groupBy("w").agg(F.count(F.lit(1)).alias("n"))
 
 
+def late_report(query: StreamingQuery) -> dict[str, int]:
+    """What a query's operators have read, and dropped for being behind the watermark, over its recent batches."""
+    read = sum(p["numInputRows"] for p in query.recentProgress)
+    return {"read": read, "dropped": sum(o["numRowsDroppedByWatermark"] for p in query.recentProgress for o in p["stateOperators"])}
+
+
 def view_to_purchase(s: DataFrame, within: str = "1 hour", late: str = "1 hour") -> DataFrame:
     """Purchases of a user within some time after a view of theirs."""
     side = lambda kind, p: s.where(F.col("event_type") == kind).select(F.col("user_id").alias(f"{p}_user"), F.col("ts").alias(f"{p}_ts"), F.col("event_id").alias(f"{p}_id")).withWatermark(f"{p}_ts", late)
@@ -85,7 +96,22 @@ def item_state(s: DataFrame) -> DataFrame:
 
 
 def fold_in(model: Model, steps: int = 5) -> Callable[[DataFrame], DataFrame]:
-    """A function from the newest interval's cells (u, t, v, c) to its context (t, ctx), all else frozen."""
+    """A function from the newest interval's cells (u, t, v, c) to its context, all else frozen.
+
+    The context is (t, ctx) over time topics, or (t, v, p) over items where the model's is.
+    """
+    if model.kind not in ("ctm", "cim"):
+        raise ValueError("a background isn't an interval's context")
+
+    def over_items(cells: DataFrame) -> DataFrame:
+        joined = cells.join(model.users, "u").join(model.items, "v").withColumn("a", F.col("lam") * dot(F.col("theta"), F.col("phi"))).select("t", "v", "c", "lam", "a")
+        each = cells.groupBy("t").agg(F.sum("c").alias("s"))
+        ctx = cells.groupBy("t", "v").agg(F.sum("c").alias("m")).join(each, "t").select("t", "v", (F.col("m") / F.col("s")).alias("p"))
+        for _ in range(steps):
+            b = (1 - F.col("lam")) * F.col("p")
+            mass = joined.join(ctx, ["t", "v"]).groupBy("t", "v").agg(F.sum(F.when(F.col("a") + b > 0, F.col("c") * b / (F.col("a") + b)).otherwise(F.lit(0.0))).alias("m"))
+            ctx = mass.join(mass.groupBy("t").agg(F.sum("m").alias("s")), "t").select("t", "v", F.when(F.col("s") > 0, F.col("m") / F.col("s")).otherwise(F.lit(0.0)).alias("p")).checkpoint()
+        return ctx
 
     def run(cells: DataFrame) -> DataFrame:
         joined = cells.join(model.users, "u").join(model.items, "v")
@@ -99,7 +125,7 @@ def fold_in(model: Model, steps: int = 5) -> Callable[[DataFrame], DataFrame]:
             ctx = vector_sum(mass, ["t"], "m", k2).select("t", normalise(F.col("m")).alias("ctx")).checkpoint()
         return ctx
 
-    return run
+    return run if model.kind == "ctm" else over_items
 
 
 def drain(df: DataFrame, name: str, mode: str = "complete") -> DataFrame:

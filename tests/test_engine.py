@@ -5,9 +5,10 @@ import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
-from dualmix.operators import cuboid, factors, insight, popularity, relops
+from dualmix.operators import cuboid, factors, insight, popularity, relops, topk
+from dualmix.operators.em import Params, Spec
 from dualmix.operators.evaluation import recovery
-from dualmix.operators.mixtures import CTM
+from dualmix.operators.mixtures import CIM, CTM, Model, item_vectors, query_vectors
 from dualmix.plans import experiments
 from dualmix.plans import queries as Q
 from dualmix.sources import planted, tables
@@ -124,7 +125,13 @@ def test_late_rows_are_dropped_and_counted(spark, sf, tmp_path):
     late.coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     q = run()
     q.awaitTermination()
-    assert sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"]) >= 1
+    assert streams.late_report(q)["dropped"] >= 1
+
+
+@pytest.mark.parametrize("days", [1, 2, 5, 7])
+def test_windows_begin_at_the_origin(spark, days):
+    rows = spark.createDataFrame([("2024-01-01 00:00:00",)], "ts string").select(F.col("ts").cast("timestamp").alias("ts"))
+    assert str(rows.select(streams.interval_window(days).alias("w")).first().w.start) == "2024-01-01 00:00:00"
 
 
 def test_fold_in_follows_the_newest_interval(spark):
@@ -137,6 +144,34 @@ def test_fold_in_follows_the_newest_interval(spark):
     assert abs(sum(got) - 1) < 1e-9 and max(range(4), key=got.__getitem__) == max(range(4), key=want.__getitem__)
 
 
+def test_fold_in_of_an_item_context(spark):
+    spec = planted.Planted(users=60, items=90, events=30, seed=8)
+    c = Stored(spark, "fold").put("ci", planted.cuboid(spark, spec))
+    m = CIM(3, max_iter=12, seed=4).fit(c)
+    got = {r.v: r.p for r in streams.fold_in(m, 6)(c.where("t = 29")).collect()}
+    want = {r.v: r.p for r in m.context.where("t = 29").collect()}
+    assert abs(sum(got.values()) - 1) < 1e-9 and got.keys() == want.keys()
+    assert np.corrcoef([got[v] for v in want], list(want.values()))[0, 1] > 0.9
+
+
+def test_running_example_of_one_choice(spark):
+    """A user who follows their interest with weight 0.64: the parts of one choice's probability, by hand."""
+    theta, ctx = [0.5, 0.2, 0.2, 0.1], [0.7, 0.2, 0.1]
+    phi = [[0.4, 0.1, 0.1, 0.4], [0.2, 0.5, 0.3, 0.3], [0.4, 0.4, 0.6, 0.3]]
+    phix = [[0.6, 0.1, 0.2], [0.3, 0.8, 0.1], [0.1, 0.1, 0.7]]
+    params = Params(spark.createDataFrame([(1, theta, 0.64)], "u long, theta array<double>, lam double"), spark.createDataFrame([(v, phi[v], phix[v]) for v in range(3)], "v long, phi array<double>, phix array<double>"), spark.createDataFrame([(0, ctx)], "t int, ctx array<double>"), Spec(4, 3))
+    m = Model("ctm", params)
+    q = spark.createDataFrame([(5, 1, 0)], "qid long, u long, t int")
+    vec = query_vectors(m, q).first().qvec
+    assert np.allclose(vec, [0.64 * x for x in theta] + [0.36 * x for x in ctx])
+    rows = {r.v: r for r in m.explain(spark.createDataFrame([(1, 0, v) for v in range(3)], "u long, t int, v long")).collect()}
+    for v, r in rows.items():
+        a, b = np.dot(theta, phi[v]), np.dot(ctx, phix[v])
+        assert np.allclose([r.a, r.b, r.p, r.s1], [a, b, 0.64 * a + 0.36 * b, 0.64 * a / (0.64 * a + 0.36 * b)])
+    best = [(r["rank"], r.v) for r in topk.topk(query_vectors(m, q), item_vectors(m), 3).orderBy("rank").collect()]
+    assert [v for _, v in best] == sorted(rows, key=lambda v: -rows[v].p)
+
+
 def test_item_state(spark, tmp_path):
     spark.conf.set("spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
     spark.createDataFrame([("a", 1), ("a", 1), ("a", 2), ("b", 5)], "item string, t long").coalesce(1).write.parquet(str(tmp_path / "in"))
