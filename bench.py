@@ -18,6 +18,7 @@ def main() -> None:
 
     from dualmix.operators import cuboid, evaluation, topk, weighting
     from dualmix.operators.mixtures import CIM, CTM, TimeTopic, item_vectors, query_vectors
+    from dualmix.plans.experiments import peaked
     from dualmix.session import local, ship
     from dualmix.sources.scratch import Stored
 
@@ -44,13 +45,20 @@ def main() -> None:
     asked = store.put("asked", evaluation.queries_of(p).where(F.col("qid") % 200 == 0))
     q, items = store.put("q", query_vectors(models["ctm"], asked)), store.put("i", item_vectors(models["ctm"]))
     n = q.count()
+    items = timed("index", lambda: store.put("index", topk.index_shards(items)))
     for method in ("bf", "rounds", "walk"):
         r = timed(f"top10_{method}", lambda method=method: topk.topk(q, items, 10, method).groupBy("qid").agg(F.max("examined").alias("e")).agg(F.avg("e")).first()[0])
         extra[f"top10_{method}_examined"] = round(r, 1)
         extra[f"top10_{method}_ms_per_query"] = round(times[f"top10_{method}"] * 1000 / n, 3)
+    pq, pi = peaked(spark, 60_000)
+    pq, pi = store.put("pq", pq), store.put("pi", topk.index_shards(pi))
+    for method in ("bf", "walk"):
+        r = timed(f"peaked10_{method}", lambda method=method: topk.topk(pq, pi, 10, method).groupBy("qid").agg(F.max("examined").alias("e")).agg(F.avg("e")).first()[0])
+        extra[f"peaked10_{method}_examined"] = round(r, 1)
+        extra[f"peaked10_{method}_ms_per_query"] = round(times[f"peaked10_{method}"] * 1000 / 4096, 3)
     recs = timed("top10_recs", lambda: store.put("recs", topk.topk(q, items, 10, "bf")))
     timed("metrics", lambda: evaluation.evaluate(recs, p, [1, 5, 10]).collect())
-    extra |= {"queries_asked": n, "cells": p.count(), "items": items.count()}
+    extra |= {"queries_asked": n, "cells": p.count(), "items": models["ctm"].items.count()}
     times.pop("warm_up")
     print(json.dumps({"metric": "engine_total", "value": round(sum(times.values()), 3), "unit": "sec", "queries": times, "sf": SF, "cpus": CPUS, "extra": extra}))
 

@@ -127,7 +127,7 @@ class State:
     by_interval: dict[int, float]
 
 
-def grid(users: int, items: int, k_user: int, k_item: int, blocks: int) -> tuple[int, int]:
+def grid(users: int, items: int, k_user: float, k_item: float, blocks: int) -> tuple[int, int]:
     """Stripes of users and of items that make ``blocks`` blocks or a few more and send the fewest numbers."""
     best = min(range(1, blocks + 1), key=lambda a: (a * items * k_item + math.ceil(blocks / a) * users * k_user, a))
     return best, math.ceil(blocks / best)
@@ -136,18 +136,20 @@ def grid(users: int, items: int, k_user: int, k_item: int, blocks: int) -> tuple
 def lay_out(c: DataFrame, store: Stored, spec: Spec, block_cells: int = BLOCK_CELLS) -> Layout:
     spark = c.sparkSession
     c = store.put("rated", c.select(F.col("u").cast("long"), F.col("t").cast("int"), F.col("v").cast("long"), F.col("c").cast("double")).where("c > 0"))
-    total, users, items = c.agg(F.count(F.lit(1)), F.approx_count_distinct("u"), F.approx_count_distinct("v")).first()
+    places = F.approx_count_distinct(F.struct("t", "v")) if spec.context == "items" else F.lit(0)
+    total, users, items, places = c.agg(F.count(F.lit(1)), F.approx_count_distinct("u"), F.approx_count_distinct("v"), places).first()
     cores = int(spark.sparkContext.defaultParallelism)
     blocks = max(1, math.ceil(total / block_cells), min(cores, total // 75_000))
     k_item = spec.k1 + spec.k2 + 1
-    a, s = grid(users, items, spec.k1 + 1, k_item, blocks)
+    # what an item and interval need goes where the item goes
+    a, s = grid(users, items, spec.k1 + 1, k_item + 4 * places / max(items, 1), blocks)
     # heavy users' cells are dealt to stripes by item and interval as well; there are at most 4 x blocks such users
     heavy = c.groupBy("u").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") > block_cells / 4).select("u", F.ceil(F.col("n") / F.lit(block_cells / 4)).cast("int").alias("k"))
     spread = F.coalesce(F.pmod(F.xxhash64("v", "t"), F.col("k")), F.lit(0))
     at = F.pmod(F.xxhash64("u") + spread, F.lit(a)) * s + F.pmod(F.xxhash64("v", F.lit(1)), F.lit(s))
     keys = F.array(*(F.lit(k) for k in even_keys(a * s)))
     dealt = c.join(F.broadcast(heavy), "u", "left").select(F.get(keys, at.cast("int")).alias("block"), "u", "t", "v", "c")
-    moved = 8 * (a * items * k_item + s * users * (spec.k1 + 1))
+    moved = 8 * (a * (items * k_item + 4 * places) + s * users * (spec.k1 + 1))
     return Layout(dealt.repartition(a * s, "block").persist(), a * s, even_keys(max(cores, math.ceil(moved / SHARD_BYTES))))
 
 

@@ -114,20 +114,35 @@ def topic_grid(c: DataFrame, k1s: Iterable[int], k2s: Iterable[int], k: int = 5,
     return c.sparkSession.createDataFrame(rows, "k1 int, k2 int, ndcg double")
 
 
-def online_cost(model: Model, queries: DataFrame, ks: Sequence[int] = (1, 5, 10, 20), methods: Sequence[str] = ("walk", "rounds", "bf")) -> DataFrame:
-    """(method, k, n_queries, ms_per_query, examined): wall time of whole batches over their number of queries."""
+def peaked(spark: SparkSession, items: int = 20_000, topics: int = 20, queries: int = 4_096, seed: int = 3) -> tuple[DataFrame, DataFrame]:
+    """Query and item vectors whose topics each favour few items, as fitted topics do (powers of hashed draws)."""
+    draw = lambda *x: (F.pmod(F.xxhash64(*x, F.lit(seed)), F.lit(1_000_003)).cast("double") + 0.5) / 1_000_003.0
+    numbers = F.sequence(F.lit(0), F.lit(topics - 1))
+    items_ = spark.range(items).select(F.col("id").alias("v"), F.transform(numbers, lambda z: F.pow(draw(F.col("id"), z), F.lit(40.0))).alias("ivec"))
+    asked = spark.range(queries).select(F.col("id").alias("qid"), F.col("id").alias("u"), F.lit(0).alias("t"), F.transform(numbers, lambda z: F.pow(draw(F.col("id"), z + 1000), F.lit(8.0))).alias("qvec"))
+    return asked, items_
+
+
+def search_cost(queries: DataFrame, items: DataFrame, context: DataFrame | None = None, ks: Sequence[int] = (1, 5, 10, 20), methods: Sequence[str] = ("walk", "rounds", "bf")) -> DataFrame:
+    """(method, k, n_queries, ms_per_query, examined): wall time of whole batches over their number of queries, on stored lists."""
     spark = queries.sparkSession
     store = Stored(spark, "online")
-    q, items = store.put("queries", query_vectors(model, queries)), store.put("items", item_vectors(model))
+    q, index = store.put("queries", queries), store.put("index", topk.index_shards(items))
     n, rows = q.count(), []
+    topk.topk(q, index, 1, "bf", context).count()  # warm
     for method in methods:
         for k in ks:
             began = time.perf_counter()
-            r = topk.topk(q, items, k, method, model.context if model.kind == "cim" else None).groupBy("qid").agg(F.max("examined").alias("e")).agg(F.avg("e")).first()
+            r = topk.topk(q, index, k, method, context).groupBy("qid").agg(F.max("examined").alias("e")).agg(F.avg("e")).first()
             rows.append((method, k, n, (time.perf_counter() - began) * 1000 / max(n, 1), float(r[0] or 0)))
     return spark.createDataFrame(rows, "method string, k int, n_queries long, ms_per_query double, examined double")
 
 
+def online_cost(model: Model, queries: DataFrame, ks: Sequence[int] = (1, 5, 10, 20), methods: Sequence[str] = ("walk", "rounds", "bf")) -> DataFrame:
+    """:func:`search_cost` of a model's queries (qid, u, t)."""
+    return search_cost(query_vectors(model, queries), item_vectors(model), model.context if model.kind == "cim" else None, ks, methods)
+
+
 def train_cost(c: DataFrame, models: dict[str, Fit]) -> DataFrame:
     """(model, cells, seconds)"""
     n, rows = c.count(), []

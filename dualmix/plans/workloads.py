@@ -55,7 +55,17 @@ def x4_topic_grid(s: SparkSession, d: str) -> DataFrame:
 
 @query("x5_online_cost")
 def x5_online_cost(s: SparkSession, d: str) -> DataFrame:
-    return X.online_cost(model(s, d, "ctm"), asked(purchases(s, d)), (1, 10))
+    return X.online_cost(model(s, d, "ctm"), asked(purchases(s, d)))
+
+
+@query("x5_online_cost_peaked")
+def x5_online_cost_peaked(s: SparkSession, d: str) -> DataFrame:
+    """The walk and the scan on topics that favour few items, for two sizes of catalogue."""
+    out = None
+    for n in (10_000, 60_000):
+        one = X.search_cost(*X.peaked(s, n)).select(F.lit(n).alias("items"), "*")
+        out = one if out is None else out.union(one)
+    return out
 
 
 @query("x6_train_cost")
