@@ -59,6 +59,12 @@ def chunk_starts(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     return np.flatnonzero(cut)
 
 
+def _values(arr: pa.Array) -> list[bytes]:
+    """The values of a binary column of 64-bit offsets without nulls."""
+    raw, ends = arr.buffers()[2].to_pybytes(), np.frombuffer(arr.buffers()[1], np.int64)[arr.offset : arr.offset + len(arr) + 1].tolist()
+    return [raw[a:b] for a, b in zip(ends[:-1], ends[1:])]
+
+
 def _byte_letters() -> dict[int, int]:
     """The printable letter that byte-level vocabularies write for each byte."""
     plain = [*range(0x21, 0x7F), *range(0xA1, 0xAD), *range(0xAE, 0x100)]
@@ -193,14 +199,14 @@ class Encoder:
         if len(starts) <= 64:  # a few chunks, as an edit brings: no dictionary
             raw, ends = data.tobytes(), bounds.tolist()
             keys, which = [raw[a:b] for a, b in zip(ends[:-1], ends[1:])], None
+            fresh = dict.fromkeys(k for k in keys if k not in self.kept)
         else:
             arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()
-            keys, which = arr.dictionary.to_pylist(), arr.indices.to_numpy()
-        at = list(map(self.kept.get, keys))
-        if None in at:
-            self._add(list(dict.fromkeys(k for k, i in zip(keys, at) if i is None)))
-            at = list(map(self.kept.get, keys))
-        at = np.array(at, np.int64)
+            keys, which = _values(arr.dictionary), arr.indices.to_numpy()
+            fresh = [k for k in keys if k not in self.kept]
+        if fresh:
+            self._add(list(fresh))
+        at = np.fromiter(map(self.kept.__getitem__, keys), np.int64, len(keys))
         self.hits[at] += 1
         begin, end = self.ends[at], self.ends[at + 1]
         return (starts, begin, end) if which is None else (starts, begin[which], end[which])
