@@ -64,3 +64,27 @@ def evaluate(recs: DataFrame, test: DataFrame, ks: Sequence[int]) -> DataFrame:
 def recovery(found: DataFrame, truth: DataFrame) -> float:
     """Mean absolute difference of mixing weights (u, lam) from the planted ones."""
     return found.join(truth.select("u", F.col("lam").alias("true")), "u").agg(F.avg(F.abs(F.col("lam") - F.col("true")))).first()[0]
+
+
+def topic_distances(found: DataFrame, truth: DataFrame) -> DataFrame:
+    """(found, planted, l1): the L1 distance of each found topic to each planted one; both sides are (v, p), p an item's weight in every topic.
+
+    An item that one side lacks has no weight there.
+    """
+    both = found.select("v", F.col("p").alias("f")).join(truth.select("v", F.col("p").alias("g")), "v", "full")
+    k, g = (df.agg(F.max(F.size("p")).alias("n")).first().n or 0 for df in (found, truth))
+    zeros = lambda n: F.array_repeat(F.lit(0.0), n)
+    each = both.select(F.posexplode(F.coalesce("f", zeros(k))).alias("found", "x"), F.coalesce("g", zeros(g)).alias("g"))
+    each = each.select("found", "x", F.posexplode("g").alias("planted", "y"))
+    return each.groupBy("found", "planted").agg(F.sum(F.abs(F.col("x") - F.col("y"))).alias("l1"))
+
+
+def topic_recovery(found: DataFrame, truth: DataFrame) -> list[tuple[int, int, float]]:
+    """(planted, found, l1) of topics matched one to one, the nearest pair first. The driver sees one number a pair of topics."""
+    left = sorted(((r.l1, r.planted, r.found) for r in topic_distances(found, truth).collect()))
+    out: list[tuple[int, int, float]] = []
+    while left:
+        l1, y, x = left[0]
+        out.append((y, x, l1))
+        left = [z for z in left if z[1] != y and z[2] != x]
+    return out

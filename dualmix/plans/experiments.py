@@ -8,7 +8,10 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable, Iterable, Sequence
+from concurrent.futures import ThreadPoolExecutor
+from itertools import product
 
+from pyspark import inheritable_thread_target
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,6 +20,9 @@ from dualmix.operators.mixtures import CIM, CTM, Model, TimeTopic, UserTopic, it
 from dualmix.sources import planted
 from dualmix.sources.scratch import Stored
 
+#: Fits under way at a time where only their results matter: each is a sequence of short jobs that leave most of a cluster idle.
+AT_ONCE = 6
+
 Fit = Callable[[DataFrame], Callable[[DataFrame, int], DataFrame]]
 
 
@@ -71,13 +77,16 @@ def accuracy(c: DataFrame, models: dict[str, Fit], ks: Sequence[int] = (1, 5, 10
     spark = c.sparkSession
     store = Stored(spark, "accuracy")
     split = store.put("folds", evaluation.folds(c))
-    rows = []
-    for fold in folds:
+
+    def one(fold: int, at: int, name: str) -> list[tuple]:
         train, test = split.where(F.col("fold") != fold).drop("fold"), split.where(F.col("fold") == fold).drop("fold")
         asked = evaluation.with_skip(evaluation.queries_of(test), train, exclude)
-        for name, fit in models.items():
-            recs = store.put(f"recs-{fold}-{name}", fit(train)(asked, max(ks)))
-            rows += [(name, fold, *r) for r in evaluation.evaluate(recs, test, ks).collect()]
+        recs = store.put(f"recs-{fold}-{at}", models[name](train)(asked, max(ks)))
+        return [(name, fold, *r) for r in evaluation.evaluate(recs, test, ks).collect()]
+
+    with ThreadPoolExecutor(AT_ONCE) as pool:
+        runs = [pool.submit(inheritable_thread_target(spark)(one), fold, at, name) for fold in folds for at, name in enumerate(models)]
+        rows = [row for run in runs for row in run.result()]
     return spark.createDataFrame(rows, "model string, fold int, k int, precision double, recall double, f1 double, ndcg double, n_queries long")
 
 
@@ -103,15 +112,15 @@ def interval_length(make: Callable[[int], DataFrame], models: dict[str, Fit], da
     return make(1).sparkSession.createDataFrame(rows, "days int, model string, ndcg double")
 
 
-def topic_grid(c: DataFrame, k1s: Iterable[int], k2s: Iterable[int], k: int = 5, iterations: int = 20) -> DataFrame:
-    """(k1, k2, ndcg) of the weighted topic mixture."""
-    rows = []
-    k2s = list(k2s)
-    for k1 in k1s:
-        for k2 in k2s:
-            fit = mixture(lambda k1=k1, k2=k2: CTM(k1, k2, "full", max_iter=iterations, seed=5))
-            rows.append((k1, k2, mean_ndcg(accuracy(c, {"W-CTM": fit}, [k]))["W-CTM"]))
-    return c.sparkSession.createDataFrame(rows, "k1 int, k2 int, ndcg double")
+def topic_grid(c: DataFrame, k1s: Iterable[int], k2s: Iterable[int], k: int = 5, iterations: Iterable[int] = (20,), folds: Iterable[int] = range(5)) -> DataFrame:
+    """(k1, k2, iterations, ndcg) of the weighted topic mixture, the mean over ``folds``.
+
+    A longer interval is another cuboid: :func:`interval_length` is that axis.
+    """
+    points = list(product(k1s, k2s, iterations))
+    fits = {str(p): mixture(lambda p=p: CTM(p[0], p[1], "full", max_iter=p[2], tol=0, seed=5), "bf") for p in points}
+    got = mean_ndcg(accuracy(c, fits, [k], folds))
+    return c.sparkSession.createDataFrame([(*p, got[str(p)]) for p in points], "k1 int, k2 int, iterations int, ndcg double")
 
 
 def peaked(spark: SparkSession, items: int = 20_000, topics: int = 20, queries: int = 4_096, seed: int = 3) -> tuple[DataFrame, DataFrame]:
@@ -153,14 +162,61 @@ def train_cost(c: DataFrame, models: dict[str, Fit]) -> DataFrame:
     return c.sparkSession.createDataFrame(rows, "model string, cells long, seconds double")
 
 
+def tensor_cost(c: DataFrame, queries: DataFrame, ks: Sequence[int] = (1, 5, 10, 20), **settings: object) -> DataFrame:
+    """:func:`search_cost` of the tensor baseline, which has no lists to walk: signed vectors bound nothing."""
+    return search_cost(*factors.ensemble(factors.TensorMC(**settings).fit(c), queries), ks=ks, methods=("bf",))
+
+
 def influence(spark: SparkSession, iterations: int = 30) -> DataFrame:
-    """(population, planted, fitted, share_above_half): mean weights of interest on planted movie-like and news-like cuboids."""
-    rows = []
+    """(population, segment, n, planted, fitted, share_above_half): mean weights of interest on planted movie-like and news-like cuboids."""
+    out = None
     for name, spec in {"movies": planted.MOVIES, "news": planted.NEWS}.items():
         m = CTM(spec.k1, spec.k2, "full", max_iter=iterations, seed=5).fit(planted.cuboid(spark, spec))
-        r = m.users.agg(F.avg("lam"), F.avg((F.col("lam") > 0.5).cast("double"))).first()
-        rows.append((name, float(spec.parameters()["lam"].mean()), r[0], r[1]))
-    return spark.createDataFrame(rows, "population string, planted double, fitted double, share_above_half double")
+        one = influence_of(m, name, float(spec.parameters()["lam"].mean()))
+        out = one if out is None else out.union(one)
+    return out
+
+
+def influence_of(model: Model, population: str, planted_mean: float | None = None, segments: DataFrame | None = None) -> DataFrame:
+    """(population, segment, n, planted, fitted, share_above_half) of a model's users, all together (null segment) and by ``segments`` (u, segment)."""
+    seen = (F.count(F.lit(1)).alias("n"), F.lit(planted_mean).cast("double").alias("planted"), F.avg("lam").alias("fitted"), F.avg((F.col("lam") > 0.5).cast("double")).alias("share_above_half"))
+    out = model.users.agg(*seen).select(F.lit(None).cast("string").alias("segment"), "*")
+    if segments is not None:
+        out = out.unionByName(model.users.join(segments, "u").groupBy("segment").agg(*seen))
+    return out.select(F.lit(population).alias("population"), "*")
+
+
+def recovery(spark: SparkSession, spec: planted.Planted, models: dict[str, Callable[[], object]]) -> DataFrame:
+    """(model, kind, planted, found, l1): the planted topics, each with the found one that it is matched to."""
+    c, rows = Stored(spark, "recovery").put("c", planted.cuboid(spark, spec)), []
+    for name, make in models.items():
+        m = make().fit(c)
+        for kind, column in (("user", "phi"), ("time", "phix")):
+            got = evaluation.topic_recovery(m.items.select("v", F.col(column).alias("p")), planted.topics(spark, spec, kind))
+            rows += [(name, kind, *r) for r in got]
+    return spark.createDataFrame(rows, "model string, kind string, planted int, found int, l1 double")
+
+
+def event_topics(c: DataFrame, models: dict[str, Model], n: int = 6) -> DataFrame:
+    """(model, topic, rank, v, p, users, spike): the top items of time topics, how many users chose each, and its largest interval over its mean one."""
+    out = None
+    for name, m in models.items():
+        one = insight.top_items(m, "user" if m.kind == "tt" else "time", n).select(F.lit(name).alias("model"), "*")
+        out = one if out is None else out.union(one)
+    out = Stored(c.sparkSession, "events").put("top", out)
+    curves = insight.item_curves(c, out.select("v").distinct()).groupBy("v").agg((F.max("n") / F.avg("n")).alias("spike"))
+    users = c.join(out.select("v").distinct(), "v", "left_semi").groupBy("v").agg(F.count_distinct("u").alias("users"))
+    return out.join(users, "v").join(curves, "v").select("model", "topic", "rank", "v", "p", "users", "spike")
+
+
+def topic_purity(models: dict[str, Model], attributes: DataFrame, attribute: str, n: int = 7) -> DataFrame:
+    """(model, kind, topic, value, purity): the attribute that most of a topic's top items share, for user and time topics."""
+    out = None
+    for name, m in models.items():
+        for kind in ("user", "time"):
+            one = insight.purity(insight.top_items(m, kind, n), attributes, attribute).select(F.lit(name).alias("model"), F.lit(kind).alias("kind"), "*")
+            out = one if out is None else out.union(one)
+    return out
 
 
 def burst_topics(spark: SparkSession, spec: planted.Planted = planted.NEWS, iterations: int = 30, n: int = 10) -> DataFrame:

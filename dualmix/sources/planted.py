@@ -100,6 +100,23 @@ def truth(spark: SparkSession, spec: Planted) -> DataFrame:
     return spark.createDataFrame([(u, float(x)) for u, x in enumerate(spec.parameters()["lam"])], "u long, lam double")
 
 
+def topics(spark: SparkSession, spec: Planted, kind: str = "user") -> DataFrame:
+    """(v, p): every item's weight in each planted user or time topic."""
+    p = spec.parameters()["phi" if kind == "user" else "phix"].T
+    return spark.createDataFrame([(v, row.tolist()) for v, row in enumerate(p)], "v long, p array<double>")
+
+
+def labels(spark: SparkSession, spec: Planted) -> DataFrame:
+    """(v, label): the planted topic that an item belongs to; the items that are popular always share a label."""
+    p = spec.parameters()
+    own = {}
+    for kind in ("phi", "phix"):
+        for z, row in enumerate(p[kind]):
+            own |= {int(v): f"{'user' if kind == 'phi' else 'time'} {z}" for v in np.flatnonzero(row) if v >= spec.noise_items}
+    own |= {v: "always" for v in range(spec.noise_items)}
+    return spark.createDataFrame(sorted(own.items()), "v long, label string")
+
+
 class _Chunk(InputPartition):
     def __init__(self, first: int, last: int):
         self.first, self.last = first, last

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from dualmix.operators import cuboid, factors, insight, popularity, relops, topk
 from dualmix.operators.em import Params, Spec
-from dualmix.operators.evaluation import recovery
+from dualmix.operators.evaluation import recovery, topic_recovery
 from dualmix.operators.mixtures import CIM, CTM, Model, item_vectors, query_vectors
 from dualmix.plans import experiments
 from dualmix.plans import queries as Q
@@ -250,3 +250,29 @@ def test_accuracy_asks_five_folds(spark):
     got = experiments.with_mean(experiments.accuracy(c, {"popular": experiments.popular("interval")}, (5,))).collect()
     assert {r.fold for r in got} == {0, 1, 2, 3, 4, None}
     assert sum(r.n_queries for r in got if r.fold is not None) == next(r.n_queries for r in got if r.fold is None)
+
+
+def test_topics_are_matched_to_the_nearest_planted_ones(spark):
+    truth = spark.createDataFrame([(0, [1.0, 0.0]), (1, [0.0, 0.5]), (2, [0.0, 0.5])], "v long, p array<double>")
+    found = spark.createDataFrame([(1, [0.5, 0.1, 0.0]), (2, [0.5, 0.0, 0.0]), (0, [0.0, 0.9, 0.5]), (7, [0.0, 0.0, 0.5])], "v long, p array<double>")
+    assert [(y, x, round(l1, 9)) for y, x, l1 in topic_recovery(found, truth)] == [(1, 0, 0.0), (0, 1, 0.2)]
+
+
+def test_planted_topics_and_labels(spark):
+    spec = planted.Planted(users=10, items=60, noise_items=6, k1=3, k2=2)
+    p = planted.topics(spark, spec, "time").collect()
+    assert np.allclose(np.sum([r.p for r in p], 0), 1) and len(p) == 60
+    names = {r.v: r.label for r in planted.labels(spark, spec).collect()}
+    assert {names[v] for v in range(6)} == {"always"}
+    for r in p:
+        if r.v >= 6 and max(r.p) > 0:
+            assert names[r.v] == f"time {int(np.argmax(r.p))}"
+
+
+def test_weights_by_segment_count_all_users(spark):
+    from types import SimpleNamespace
+
+    users = spark.createDataFrame([(1, 0.2), (2, 0.8), (3, 0.9)], "u long, lam double")
+    segments = spark.createDataFrame([(1, "a"), (2, "b"), (3, "b")], "u long, segment string")
+    got = {r.segment: (r.n, round(r.fitted, 9), r.share_above_half) for r in experiments.influence_of(SimpleNamespace(users=users), "x", None, segments).collect()}
+    assert got == {None: (3, round(1.9 / 3, 9), 2 / 3), "a": (1, 0.2, 0.0), "b": (2, 0.85, 1.0)}

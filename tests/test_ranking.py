@@ -150,3 +150,29 @@ def test_folds_cover_and_balance(spark, sf):
         sizes = [r[str(k)] for k in range(5)]
         assert max(sizes) - min(sizes) <= 1
     assert sorted(map(tuple, f.repartition(3).collect())) == sorted(map(tuple, evaluation.folds(c.repartition(7)).collect()))
+
+
+def test_running_example(spark):
+    """One user of weight 0.64, four user topics and three time topics over five items, worked by hand."""
+    from dualmix.operators.em import Params, Spec
+    from dualmix.operators.mixtures import Model
+
+    theta, ctx, lam = np.array([0.5, 0.3, 0.1, 0.1]), np.array([0.7, 0.2, 0.1]), 0.64
+    phi = np.array([[0.6, 0.1, 0.1, 0.2], [0.2, 0.6, 0.1, 0.2], [0.1, 0.1, 0.6, 0.2], [0.1, 0.1, 0.1, 0.2], [0.0, 0.1, 0.1, 0.2]])
+    phix = np.array([[0.0, 0.2, 0.2], [0.1, 0.2, 0.2], [0.1, 0.2, 0.2], [0.2, 0.2, 0.2], [0.6, 0.2, 0.2]])
+    users = spark.createDataFrame([(1, theta.tolist(), lam)], "u long, theta array<double>, lam double")
+    items = spark.createDataFrame([(v, phi[v].tolist(), phix[v].tolist()) for v in range(5)], "v long, phi array<double>, phix array<double>")
+    m = Model("ctm", Params(users, items, spark.createDataFrame([(9, ctx.tolist())], "t int, ctx array<double>"), Spec(4, 3, "topics"), []))
+    # interest: 0.36, 0.31, 0.16, 0.11, 0.06; context: 0.06, 0.13, 0.13, 0.2, 0.48
+    interest, timely = phi @ theta, phix @ ctx
+    assert np.allclose(interest, [0.36, 0.31, 0.16, 0.11, 0.06]) and np.allclose(timely, [0.06, 0.13, 0.13, 0.2, 0.48])
+    want = 0.64 * interest + 0.36 * timely
+    asked = spark.createDataFrame([(0, 1, 9)], "qid long, u long, t int")
+    vector = query_vectors(m, asked).first().qvec
+    assert np.allclose(vector, [0.32, 0.192, 0.064, 0.064, 0.252, 0.072, 0.036])
+    for method in ("bf", "walk", "rounds"):
+        got = sorted(topk.topk(query_vectors(m, asked), item_vectors(m), 3, method).collect(), key=lambda r: r["rank"])
+        assert [r.v for r in got] == [0, 1, 4] and np.allclose([r.score for r in got], [0.252, 0.2452, 0.2112])
+    cells = spark.createDataFrame([(1, 9, v) for v in range(5)], "u long, t int, v long")
+    for r in m.explain(cells).collect():
+        assert np.allclose([r.a, r.b, r.p, r.s1], [interest[r.v], timely[r.v], want[r.v], 0.64 * interest[r.v] / want[r.v]])
