@@ -11,6 +11,7 @@ from pyspark.sql.streaming import StatefulProcessor, StatefulProcessorHandle, St
 
 from dualmix.functions.vectors import dot, normalise, vector_sum
 from dualmix.operators.mixtures import Model
+from dualmix.sources.scratch import Stored
 
 #: Days from 1970, to which windows are aligned, to 2024-01-01, where intervals begin.
 ORIGIN = 19_723
@@ -128,8 +129,36 @@ def fold_in(model: Model, steps: int = 5) -> Callable[[DataFrame], DataFrame]:
     return run if model.kind == "ctm" else over_items
 
 
+#: Later than any event: what closes the windows of a stream that has ended.
+END = "9000-01-01 00:00:00"
+ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+
+
+def ended(s: DataFrame) -> DataFrame:
+    """``s`` with one row at ``END``, so that the watermark passes all others and appending sinks get every window. Its own window stays open and is never written."""
+    spark = s.sparkSession
+    store = Stored(spark, "end")
+    store.put("row", spark.range(1).select(*((F.lit(END) if f.name == "ts" else F.lit(None)).cast(f.dataType).alias(f.name) for f in s.schema)))
+    return s.unionByName(spark.readStream.schema(s.schema).parquet(f"{store.root}/row"))
+
+
 def drain(df: DataFrame, name: str, mode: str = "complete") -> DataFrame:
-    """Run a stream over what there is and return its table."""
+    """Run a stream over what there is and return its table: what is appended lies in files, other modes' few rows in the driver."""
+    if mode == "append":
+        return _appended(df)
     q = df.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start()
     q.awaitTermination()
     return df.sparkSession.table(name)
+
+
+def _appended(df: DataFrame) -> DataFrame:
+    """The rows of a stream by way of the shared folder, with states that needn't fit the executors' memory."""
+    spark, store, key = df.sparkSession, Stored(df.sparkSession, "drained"), "spark.sql.streaming.stateStore.providerClass"
+    before = spark.conf.get(key, None)
+    spark.conf.set(key, ROCKSDB)
+    try:
+        q = df.writeStream.outputMode("append").format("parquet").option("path", f"{store.root}/rows").option("checkpointLocation", f"{store.root}/log").trigger(availableNow=True).start()
+    finally:
+        spark.conf.set(key, before) if before else spark.conf.unset(key)
+    q.awaitTermination()
+    return spark.read.schema(df.schema).parquet(f"{store.root}/rows")

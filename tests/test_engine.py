@@ -115,6 +115,14 @@ def test_drained_stream_equals_the_batch(spark, sf, event_folder):
     assert {(r.event_type, r.n) for r in got.groupBy("event_type").agg(F.sum("n").alias("n")).collect()} == {(r.event_type, r["count"]) for r in batch.collect()}
 
 
+def test_all_sessions_are_appended_to_files(spark, sf, event_folder):
+    got = streams.drain(streams.sessions(streams.ended(streams.events(spark, event_folder))), "drained_sessions", "append")
+    assert got.inputFiles() and "drained_sessions" not in [t.name for t in spark.catalog.listTables()]  # no table in the driver
+    rows = tables.load(spark, sf, "events")
+    assert got.agg(F.sum("n")).first()[0] == rows.count() and got.where("user_id IS NULL").isEmpty()
+    assert got.groupBy("user_id").agg(F.sum("n").alias("n")).exceptAll(rows.groupBy("user_id").count()).isEmpty()
+
+
 def test_late_rows_are_dropped_and_counted(spark, sf, tmp_path):
     rows = tables.load(spark, sf, "events")
     rows.coalesce(1).write.parquet(str(tmp_path / "in"))
@@ -276,3 +284,9 @@ def test_weights_by_segment_count_all_users(spark):
     segments = spark.createDataFrame([(1, "a"), (2, "b"), (3, "b")], "u long, segment string")
     got = {r.segment: (r.n, round(r.fitted, 9), r.share_above_half) for r in experiments.influence_of(SimpleNamespace(users=users), "x", None, segments).collect()}
     assert got == {None: (3, round(1.9 / 3, 9), 2 / 3), "a": (1, 0.2, 0.0), "b": (2, 0.85, 1.0)}
+
+
+def test_top_item_is_ranked_as_in_sql(spark):
+    # item ids over 100,000 outweigh a score in the SQL's order
+    c = spark.createDataFrame([(1, 0, 5, 2.0), (2, 0, 300_000, 1.0)], "u long, t int, v long, c double")
+    assert relops.activity(c).first().top_item == 300_000
