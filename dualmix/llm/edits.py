@@ -28,6 +28,8 @@ OUT = "doc_id long, n_tokens long, n_edits int, n_tokens_edited long, n_chars_ed
 
 #: The share of a subtree's leaves that may be filled once pieces are dealt anew among them.
 FILL = 0.8
+#: Bytes of a text that is cut piece by piece rather than through arrays.
+FEW = 2048
 CHARS, TOKENS, FILLED = range(3)
 
 
@@ -40,34 +42,39 @@ class PieceTree:
 
     def __init__(self, data: bytes, bounds: np.ndarray, chars: np.ndarray, tokens: np.ndarray, enc: Encoder):
         self.enc, self.buffer, self.encoded = enc, bytearray(data), 0
-        n = len(chars)
-        self._make(1 << max(0, int(n - 1).bit_length()))
-        self.sums[self.room : self.room + n] = np.stack([chars, tokens, np.ones(n, np.int64)], 1)
-        self.text_at[:n] = np.stack([bounds[:n], bounds[1 : n + 1]], 1)
-        self._sum_up(0, self.room)
+        n, room = len(chars), 2
+        while n > FILL * room:
+            room *= 2
+        self._make(room)
+        at = np.arange(n) * room // max(n, 1)  # leaves to spare lie everywhere
+        leaves, text_at = self.sums[room:], self.text_at
+        leaves[at, CHARS], leaves[at, TOKENS], leaves[at, FILLED] = chars, tokens, 1
+        text_at[at, 0], text_at[at, 1] = bounds[:n], bounds[1 : n + 1]
+        self._sum_up(0, room)
 
     def _make(self, room: int) -> None:
         self.room = room
         self.sums = np.zeros((2 * room, 3), np.int64)
         self.text_at = np.zeros((room, 2), np.int64)
+        #: The sums one after another, from which single numbers are read and written faster.
+        self.flat = memoryview(self.sums.reshape(-1))
 
     def _sum_up(self, first: int, end: int) -> None:
         """Sums above the leaves [first, end)."""
-        low, high = self.room + first, self.room + end - 1
-        while low < high:
+        low, high, flat = self.room + first, self.room + end - 1, self.flat
+        while low > 1:
             low, high = low // 2, high // 2
-            if low == high:
-                break
-            self.sums[low : high + 1] = self.sums[2 * low : 2 * high + 2 : 2] + self.sums[2 * low + 1 : 2 * high + 2 : 2]
-        if low >= self.room:  # one leaf
-            low //= 2
-        if low:
-            change = self.sums[2 * low] + self.sums[2 * low + 1] - self.sums[low]
-            self.sums[low >> np.arange(low.bit_length())] += change
+            if high - low > 8:
+                np.add(self.sums[2 * low : 2 * high + 2 : 2], self.sums[2 * low + 1 : 2 * high + 2 : 2], out=self.sums[low : high + 1])
+                continue
+            for k in range(3 * low, 3 * high + 3, 3):
+                flat[k] = flat[2 * k] + flat[2 * k + 3]
+                flat[k + 1] = flat[2 * k + 1] + flat[2 * k + 4]
+                flat[k + 2] = flat[2 * k + 2] + flat[2 * k + 5]
 
     @property
     def chars(self) -> int:
-        return int(self.sums[1, CHARS])
+        return self.flat[3 + CHARS]
 
     @property
     def tokens(self) -> int:
@@ -79,17 +86,17 @@ class PieceTree:
 
     def find(self, place: int) -> tuple[int, int]:
         """The leaf that holds the character at ``place``, and the characters before the leaf."""
-        k, before = 1, 0
-        while k < self.room:
+        k, before, room, flat = 1, 0, self.room, self.flat
+        while k < room:
             k *= 2
-            left = int(self.sums[k, CHARS])
+            left = flat[3 * k + CHARS]
             if place >= before + left:
                 before += left
                 k += 1
-        return k - self.room, before
+        return k - room, before
 
     def end_of(self, leaf: int, before: int) -> int:
-        return before + int(self.sums[self.room + leaf, CHARS])
+        return before + self.flat[3 * (self.room + leaf) + CHARS]
 
     def text(self, first: int, last: int) -> str:
         """What the leaves [first, last] say."""
@@ -104,9 +111,12 @@ class PieceTree:
 
     def _put(self, low: int, high: int, leaves: np.ndarray, text_at: np.ndarray) -> None:
         """Put pieces in the place of those of the leaves [low, high]."""
-        first, end, width = low, high + 1, 1
-        while len(leaves) + (kept := int(self.sums[self.room + first : self.room + low, FILLED].sum() + self.sums[self.room + high + 1 : self.room + end, FILLED].sum())) > (FILL * (end - first) if kept else end - first):
-            if end - first == self.room:
+        first, end, width, flat = low, high + 1, 1, self.flat
+        gone = int(self.sums[self.room + low : self.room + high + 1, FILLED].sum())
+        while True:
+            nodes = range((self.room + first) // width, (self.room + end) // width)
+            kept = sum([flat[3 * k + FILLED] for k in nodes]) - gone
+            if len(leaves) + kept <= (FILL * (end - first) if kept else end - first) or end - first == self.room:
                 break
             width *= 2
             first, end = first // width * width, -(-end // width) * width
@@ -131,6 +141,7 @@ class PieceTree:
         start = min(max(start, 0), self.chars)
         stop = min(max(stop, start), self.chars)
         low = high = before = after = 0
+        left = right = ""
         if self.chars:
             # the pieces touched, and a filled piece on either side
             low, before = self.find(max(self.find(max(start - 1, 0))[1] - 1, 0))
@@ -149,17 +160,31 @@ class PieceTree:
                 while behind < self.chars and (behind - stop < self.enc.reach or last == high):
                     last, at = self.find(behind)
                     behind = self.end_of(last, at)
-                if self.enc.added.search((self.between(ahead, start) + new + self.between(stop, behind)).encode()):
+                left, right = self.between(ahead, start), self.between(stop, behind)
+                if self.enc.added.search((left + new + right).encode()):
                     low, before, high, after = first, ahead, last, behind
-        text = self.between(before, start) + new + self.between(stop, after)
+                left, right = left[before - ahead :], right[: after - stop]
+            else:
+                left, right = self.between(before, start), self.between(stop, after)
+        text = left + new + right
         self.encoded += len(text)
-        data, off = text_bytes(pa.array([text], pa.string()))
-        starts, begin, end = self.enc.chunks(data, off)
+        raw = text.encode()
+        chars, tokens, bounds = self.enc.few(raw) if len(raw) <= FEW else self._many(raw)
+        n = len(tokens)
+        leaves, text_at = np.empty((n, 3), np.int64), np.empty((n, 2), np.int64)
+        bounds = np.array(bounds, np.int64) + len(self.buffer)
+        leaves[:, CHARS], leaves[:, TOKENS], leaves[:, FILLED] = chars, tokens, 1
+        text_at[:, 0], text_at[:, 1] = bounds[:-1], bounds[1:]
+        self.buffer += raw
+        self._put(low, high, leaves, text_at)
+
+    def _many(self, raw: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+        """Characters and tokens of each piece of a text, and where the pieces begin and the last one ends."""
+        data = np.frombuffer(raw, np.uint8)
+        starts, begin, end = self.enc.chunks(data, np.array([0, len(raw)]))
         char = np.append(0, np.cumsum((data & 0xC0) != 0x80))
         bounds = np.append(starts, len(data)).astype(np.int64)
-        text_at = np.stack([bounds[:-1], bounds[1:]], 1) + len(self.buffer)
-        self.buffer += data.tobytes()
-        self._put(low, high, np.stack([np.diff(char[bounds]), end - begin, np.ones(len(starts), np.int64)], 1), text_at)
+        return np.diff(char[bounds]), end - begin, bounds
 
 
 def recount(docs: DataFrame, tokenizer: str) -> DataFrame:

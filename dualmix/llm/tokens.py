@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import os
 import re
-from itertools import chain
+from itertools import accumulate, chain
 
 import numpy as np
 import pyarrow as pa
@@ -28,6 +28,8 @@ _MARK = np.zeros(256, bool)
 _MARK[[*range(0x21, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x7F)]] = True
 _BEFORE = np.zeros(256, bool)
 _BEFORE[[0x20, 0x0A]] = True
+#: The same places in one text.
+_CUT = re.compile(rb"(?=[ \n][^\x00-\x20\xC2\xE1-\xE3])|(?<=[A-Za-z])(?=[!-/:-@\[-`{-~])")
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[0x41:0x5B] += 0x20
 
@@ -98,6 +100,8 @@ class Encoder:
         self.bare = self.tok.normalizer is not None
         self.table = _byte_letters()
         self.limit = limit
+        #: How many ids the pieces of short texts have, some of them.
+        self.counts: dict[bytes, int] = {}
         self._empty()
 
     def _empty(self) -> None:
@@ -165,6 +169,33 @@ class Encoder:
         self.used = int(ends[-1])
         self.kept.update(zip(keys, range(n, n + len(keys))))
 
+    def _count(self, key: bytes) -> int:
+        """How many ids a chunk has."""
+        at = self.kept.get(key)
+        if at is not None:
+            return int(self.ends[at + 1] - self.ends[at])
+        w = key.decode()
+        if not self.bare and (w.isalpha() or w[:1] == " " and w[1:].isalpha()):
+            return len(self.merges(key.decode("latin-1").translate(self.table)))
+        return len(self.tok.encode(w, add_special_tokens=False).ids)
+
+    def few(self, raw: bytes) -> tuple[list[int], list[int], list[int]]:
+        """Characters and ids of each chunk of a short text, and where the chunks begin and the last one ends. What it meets isn't kept as the chunks of whole texts are."""
+        keys, at = [], 0
+        for m in self.added.finditer(raw) if self.added else ():
+            keys += [k for k in _CUT.split(raw[at : m.start()]) if k]
+            keys.append(m.group())
+            at = m.end()
+        keys += [k for k in _CUT.split(raw[at:]) if k]
+        counts = self.counts
+        if len(counts) > 1 << 16:
+            counts.clear()
+        for k in keys:
+            if k not in counts:
+                counts[k] = self._count(k)
+        sizes = [len(k) for k in keys]
+        return sizes if raw.isascii() else [len(k.decode()) for k in keys], [counts[k] for k in keys], [0, *accumulate(sizes)]
+
     def added_spans(self, data: np.ndarray, off: np.ndarray) -> np.ndarray:
         """Starts and ends (n, 2) of the added tokens in the texts."""
         found: list[tuple[int, int]] = []

@@ -261,3 +261,22 @@ def test_edits_that_make_or_break_added_tokens(spark):
     df = spark.createDataFrame(rows, "doc_id long, text string, edits array<struct<start:long,stop:long,text:string>>")
     got = edits.recount(df, tokenizer_path("byte_bpe_50k.json")).orderBy("doc_id").toPandas()
     assert [tuple(r) for r in got[["doc_id", "n_tokens_edited", "n_chars_edited"]].to_numpy()] == want
+
+
+def test_a_short_text_is_cut_and_counted_as_a_long_one_and_leaves_the_kept_chunks_alone():
+    enc = encoder(tokenizer_path("byte_bpe_50k.json"))
+    random.seed(11)
+    bits = [" ", "\n", "\t", "a", "'s", "é", "…", "1", ".", "!", "　", " ", "word", " the", "\r", "_", "{", "~", "@", "[", "`", "/", "<|endoftext|>"]
+    for _ in range(2000):
+        raw = "".join(random.choices(bits, k=random.randint(0, 12))).encode()
+        data = np.frombuffer(raw, np.uint8)
+        starts, begin, end = enc.chunks(data, np.array([0, len(raw)]))
+        bounds = np.append(starts, len(raw))
+        chars = [len(raw[a:b].decode()) for a, b in zip(bounds[:-1], bounds[1:])]
+        assert tuple(map(list, enc.few(raw))) == (chars, (end - begin).tolist(), bounds.tolist())
+    tree = _tree("some words, and more of them. " * 50, enc)
+    kept, room = len(enc.kept), tree.room
+    for k in range(40):  # new words at places far apart
+        tree.replace(31 * k, 31 * k + 2, f"qzx{k}wv")
+    assert len(enc.kept) == kept and tree.room == room
+    assert tree.tokens == len(enc.tok.encode(tree.between(0, tree.chars), add_special_tokens=False).ids)
