@@ -151,17 +151,32 @@ class Pairs:
             rank = np.full(len(counts), -1, np.int32)
             rank[codes] = np.arange(len(codes))
             mine, used = rank[self.code[at]], np.ones(len(codes), bool)
-            for _ in range(8):  # a pair that gets one place only waits for a later round
-                chosen = self._apart(at, mine)
-                got = np.bincount(mine[chosen], minlength=len(codes))
-                if (got[used] > 1).all():
+            chosen = self._apart(at, mine)
+            run = np.cumsum(np.append(True, self.next[at[:-1]] != at[1:])) - 1  # occurrences that overlap one another
+            while True:  # a pair that gets one place only waits for a later round
+                few = used & (np.bincount(mine[chosen], minlength=len(codes)) < 2)
+                if not few.any():
                     break
-                used = got > 1
-                held = used[mine]
-                at, mine = at[held], mine[held]
-            if len(at):
+                used &= ~few
+                out = few[mine]
+                again = np.zeros(len(at), bool)
+                again[run[out]] = True
+                again = np.flatnonzero(again[run] & used[mine])  # the other runs stay as they are
+                chosen[out] = False
+                chosen[again] = self._apart(at[again], mine[again])
+            if chosen.any():
                 return self._replace(at[chosen], mine[chosen], codes)
-            counts[codes[0]] = 0  # occurs twice only where it overlaps itself
+            counts[codes[0]] = 0
+            self._forget(codes)
+
+    def _forget(self, codes: np.ndarray) -> None:
+        """Leave out the pairs that occur twice only where they overlap themselves: two equal symbols, whose places meet no other such pair's."""
+        at = self._places(codes)
+        at = at[self.sym[at] == self.sym[self.next[at]]]
+        code, counts = self.code[at], self.counts.all
+        got = np.bincount(code[self._apart(at, code)], minlength=len(counts))
+        code = np.unique(code)
+        counts[code[got[code] < 2]] = 0
 
     def _replace(self, i: np.ndarray, rank: np.ndarray, codes: np.ndarray) -> np.ndarray:
         where = np.full(len(codes), -1, np.int64)
@@ -178,7 +193,11 @@ class Pairs:
         lost.append(self.code[h])
         self.code[h] = -1
         code, counts = np.concatenate(lost), self.counts.all
-        counts -= np.bincount(code[code >= 0], minlength=len(counts)).astype(np.int32)
+        code = code[code >= 0]
+        if 8 * len(code) < len(counts):
+            np.subtract.at(counts, code, np.int32(1))
+        else:
+            counts -= np.bincount(code, minlength=len(counts)).astype(np.int32)
         counts[codes[some]] = 0  # an occurrence that isn't replaced overlapped one that is
         self.alive[j] = False
         self.sym[i] = self.known + new

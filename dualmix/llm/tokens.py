@@ -1,7 +1,7 @@
 """Token ids of whole texts through a public tokenizer, each distinct chunk encoded once.
 
 A text is cut where one blank or line feed stands before a character that is surely
-no white space, and between an ASCII letter and an ASCII punctuation mark. Pre-tokenizers that end a piece at each such place give the same ids for the pieces as for the whole text, so a cache of chunks can serve.
+no white space, and between a letter, ASCII or from U+00C0 to U+00FF, and an ASCII punctuation mark. Pre-tokenizers that end a piece at each such place give the same ids for the pieces as for the whole text, so a cache of chunks can serve.
 An added token that stands in a text (such as a literal end-of-text mark) is a chunk of its own, and what is between two of them is cut like a text.
 """
 
@@ -9,7 +9,7 @@ from __future__ import annotations
 
 import os
 import re
-from itertools import accumulate, chain
+from itertools import accumulate, chain, repeat
 
 import numpy as np
 import pyarrow as pa
@@ -28,10 +28,18 @@ _MARK = np.zeros(256, bool)
 _MARK[[*range(0x21, 0x30), *range(0x3A, 0x41), *range(0x5B, 0x61), *range(0x7B, 0x7F)]] = True
 _BEFORE = np.zeros(256, bool)
 _BEFORE[[0x20, 0x0A]] = True
+#: The two bytes of the letters from U+00C0 to U+00FF; two of these code points are signs.
+_FIRST = np.zeros(256, bool)
+_FIRST[0xC3] = True
+_SECOND = np.zeros(256, bool)
+_SECOND[[*range(0x80, 0x97), *range(0x98, 0xB7), *range(0xB8, 0xC0)]] = True
+#: What a byte may be, as a bit of each kind.
+_KINDS = sum(x.astype(np.uint8) << i for i, x in enumerate((_BEFORE, _AFTER, _LETTER, _MARK, _FIRST, _SECOND))).tobytes()
 #: The same places in one text.
-_CUT = re.compile(rb"(?=[ \n][^\x00-\x20\xC2\xE1-\xE3])|(?<=[A-Za-z])(?=[!-/:-@\[-`{-~])")
+_CUT = re.compile(rb"(?=[ \n][^\x00-\x20\xC2\xE1-\xE3])|(?:(?<=[A-Za-z])|(?<=\xC3[\x80-\x96\x98-\xB6\xB8-\xBF]))(?=[!-/:-@\[-`{-~])")
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[0x41:0x5B] += 0x20
+_LOWER = _LOWER.tobytes()
 
 
 def encoder(path: str) -> "Encoder":
@@ -53,9 +61,13 @@ def chunk_starts(data: np.ndarray, off: np.ndarray) -> np.ndarray:
     cut = np.zeros(len(data) + 1, bool)
     filled = off[1:] > off[:-1]
     if len(data):
-        cut[:-2] = _BEFORE[data[:-1]] & _AFTER[data[1:]]
+        kinds = np.frombuffer(data.tobytes().translate(_KINDS), np.uint8)
+        kind = lambda i, x: x >> i & 1
+        cut[:-2] = kind(0, kinds[:-1]) & kind(1, kinds[1:])
         cut[off[1:][filled] - 1] = False
-        cut[1:-1] |= _LETTER[data[:-1]] & _MARK[data[1:]]
+        letter = kind(2, kinds[:-1])
+        letter[1:] |= kind(4, kinds[:-2]) & kind(5, kinds[1:-1])
+        cut[1:-1] |= (letter & kind(3, kinds[1:])).astype(bool)
     cut[off[:-1][filled]] = True
     cut[len(data)] = False
     return np.flatnonzero(cut)
@@ -220,7 +232,7 @@ class Encoder:
             return starts, starts, starts
         bounds = np.append(starts, len(data)).astype(np.int64)
         if self.bare:
-            given, data = data, _LOWER[data]
+            given, data = data, np.frombuffer(bytearray(data.tobytes().translate(_LOWER)), np.uint8)
             for a, b in spans.tolist():
                 data[a:b] = given[a:b]
             lead = _BEFORE[data[starts]] & (np.diff(bounds) > 1)
@@ -230,14 +242,18 @@ class Encoder:
         if len(starts) <= 64:  # a few chunks, as an edit brings: no dictionary
             raw, ends = data.tobytes(), bounds.tolist()
             keys, which = [raw[a:b] for a, b in zip(ends[:-1], ends[1:])], None
-            fresh = dict.fromkeys(k for k in keys if k not in self.kept)
+            fresh = list(dict.fromkeys(k for k in keys if k not in self.kept))
+            if fresh:
+                self._add(fresh)
+            at = np.fromiter(map(self.kept.__getitem__, keys), np.int64, len(keys))
         else:
             arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()
             keys, which = _values(arr.dictionary), arr.indices.to_numpy()
-            fresh = [k for k in keys if k not in self.kept]
-        if fresh:
-            self._add(list(fresh))
-        at = np.fromiter(map(self.kept.__getitem__, keys), np.int64, len(keys))
+            at = np.fromiter(map(self.kept.get, keys, repeat(-1)), np.int64, len(keys))
+            fresh = np.flatnonzero(at < 0)
+            if len(fresh):
+                at[fresh] = np.arange(len(self.kept), len(self.kept) + len(fresh))
+                self._add([keys[i] for i in fresh.tolist()])
         self.hits[at] += 1
         begin, end = self.ends[at], self.ends[at + 1]
         return (starts, begin, end) if which is None else (starts, begin[which], end[which])

@@ -280,3 +280,24 @@ def test_a_short_text_is_cut_and_counted_as_a_long_one_and_leaves_the_kept_chunk
         tree.replace(31 * k, 31 * k + 2, f"qzx{k}wv")
     assert len(enc.kept) == kept and tree.room == room
     assert tree.tokens == len(enc.tok.encode(tree.between(0, tree.chars), add_special_tokens=False).ids)
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_a_mark_after_an_accented_letter_is_a_chunk_of_its_own(name):
+    enc = encoder(tokenizer_path(name))
+    data, off = common.text_bytes(pa.array(["été, ÷, ×. ÿ!"]))
+    starts, _, _ = enc.chunks(data, off)
+    assert [data[a:b].tobytes().decode() for a, b in zip(starts, [*starts[1:], len(data)])] == ["été", ",", " ÷,", " ×.", " ÿ", "!"]
+    random.seed(17)
+    bits = ["é", "É", "ß", "ÿ", "÷", "×", "é", "́", "̸", "=", "<", ".", "'s", "…", "a", " ", "\n", "ñ", "Å", "1", "<|endoftext|>"]
+    texts = ["".join(random.choices(bits, k=random.randint(0, 14))) for _ in range(3000)]
+    ids, bounds = enc.encode(pa.array(texts), None)
+    assert [ids[a:b].tolist() for a, b in zip(bounds[:-1], bounds[1:])] == [e.ids for e in enc.tok.encode_batch(texts, add_special_tokens=False)]
+
+
+def test_pairs_that_only_overlap_themselves_are_left_out_at_once(monkeypatch):
+    ids = np.concatenate([np.array([x, x, x, 900 + x], np.uint32) for x in range(300)])  # each twice, one place only
+    calls, places = [], grammar.Pairs._places
+    monkeypatch.setattr(grammar.Pairs, "_places", lambda self, codes: calls.append(1) or places(self, codes))
+    seq, _, pairs, _ = grammar.compress(ids, np.array([0, len(ids)]), 2000)
+    assert (seq == ids).all() and not len(pairs) and len(calls) < 10
