@@ -222,3 +222,48 @@ def test_cross_score_joins_few_items_with_all_queries(spark, news):
     plain = as_lists(topk.topk(q, items, 2, "bf"))
     assert as_lists(topk.cross_score(q, items, 2)) == plain == as_lists(topk.cross_score(q, items, 2, most=0))
     assert topk.candidates(items, 2).count() < items.count()
+
+
+def test_single_precision_scan_gives_the_results_of_the_double_one():
+    rng = np.random.default_rng(4)
+    x = 0.7 + 0.3 * rng.standard_normal((9_000, 8))
+    x[:, 6] *= 1e-9
+    x[40] = x[30] = x[8_000] = 1.5 * x.max(0)  # equal and best
+    x[5_000:5_030] = x[31] * (1 + 1e-12 * np.arange(30)[:, None])  # apart by less than single precision shows
+    index = topk.Index(np.arange(9_000) * 3, x)
+    qs = rng.standard_normal((700, 8))
+    qs[300], qs[1], qs[2], qs[3] = 0, 1e-200 * qs[1], 1e200 * qs[2], np.abs(qs[3])
+    qs[4] = 1e7 * np.eye(8)[6]
+    for k in (1, 7, 20):
+        got = topk.scan_short(index, qs, k)
+        want = topk._as_rows(topk.scan_many(index, qs, k, [None] * 700))
+        assert all(np.array_equal(a, b) for a, b in zip(got[:3], want[:3])), k
+        assert all(np.array_equal(a, b) for a, b in zip(got[3], want[3])), k
+    assert topk._possible(index, qs[:200], 20) is not None and topk._possible(index, qs[300:301], 20) is None
+    same = topk.Index(np.arange(9_000), np.ones((9_000, 3)))
+    assert topk._possible(same, np.ones((2, 3)), 5) is None
+    assert topk.scan_short(same, np.ones((2, 3)), 5)[1].tolist() == [0, 1, 2, 3, 4] * 2
+    assert len(topk._possible(index, qs[:9], 5)[0]) < 2_000  # few are scored again
+
+
+def test_cost_of_the_scan_asks_all_queries_for_each_k(spark, monkeypatch):
+    from dualmix.plans import experiments
+
+    rng = np.random.default_rng(5)
+    vec = lambda n: rng.standard_normal((n, 4)).tolist()
+    q = spark.createDataFrame([(i, i, 0, x) for i, x in enumerate(vec(300))], "qid long, u long, t int, qvec array<double>")
+    items = spark.createDataFrame(list(enumerate(vec(500))), "v long, ivec array<double>")
+    seen, search = [], topk.topk
+    monkeypatch.setattr(topk, "topk", lambda queries, index, k, *a: seen.append((k, queries.count())) or search(queries, index, k, *a))
+    got = experiments.search_cost(q, items, ks=(1, 5), methods=("bf",)).collect()
+    assert [(r.k, r.n_queries, r.examined) for r in got] == [(1, 300, 500.0), (5, 300, 500.0)]
+    assert seen[1:] == [(1, 300), (5, 300)] and seen[0][1] < 60
+
+
+def test_shards_counts_are_added_once(spark):
+    rng = np.random.default_rng(6)
+    q = spark.createDataFrame([(i, i, 0, x) for i, x in enumerate(rng.standard_normal((30, 4)).tolist())], "qid long, u long, t int, qvec array<double>")
+    items = spark.createDataFrame(list(enumerate(rng.standard_normal((90, 4)).tolist())), "v long, ivec array<double>")
+    got = topk.topk(q, items, 5, "bf", shards=4)
+    assert {(r.examined, r.accesses) for r in got.collect()} == {(90, 90)} and got.count() == 150
+    assert got._jdf.queryExecution().optimizedPlan().toString().count("Window [") <= 3
