@@ -239,6 +239,32 @@ def test_tensor_draws_its_hyperparameters(spark):
     assert 0 < zero.count() <= 480 and zero.join(c, ["u", "t", "v"]).count() == 0
 
 
+def test_tensor_draws_the_same_in_blocks_and_by_joins(spark, monkeypatch):
+    rng = np.random.default_rng(8)
+    rows = {(int(u), int(t), int(v)): float(c) for u, t, v, c in zip(rng.integers(0, 40, 600) * 2**40, rng.integers(-1, 4, 600), rng.integers(-20, 20, 600), rng.integers(1, 5, 600))}
+    c = Stored(spark, "b").put("c", spark.createDataFrame([(*key, x) for key, x in rows.items()], "u long, t int, v long, c double"))
+    found = []
+    for blocks in (0, 1, 5):
+        monkeypatch.setattr(factors._Blocks, "number", staticmethod(lambda cells, n=blocks: n))
+        monkeypatch.setattr(factors, "TENSOR_SLICE", 50)
+        kept = factors.TensorMC(dim=3, burn_in=1, samples=2).fit(c)
+        found.append([{r.id: r.vec for r in part.collect()} for f in kept for part in (f.users, f.items, f.times)])
+    for other in found[1:]:
+        for want, got in zip(found[0], other):
+            assert want.keys() == got.keys() and all(np.allclose(want[i], got[i], rtol=1e-8, atol=1e-8) for i in want)
+    assert len(found[0]) == 6 and not np.allclose(found[0][0][0], found[0][3][0])
+    z = factors._normals(1, np.arange(-50_000, 50_000), 7, 3)
+    assert np.allclose(z.mean(0), 0, atol=0.02) and np.allclose(np.cov(z.T), np.eye(3), atol=0.02)
+    assert np.array_equal(z[:9], factors._normals(1, np.arange(-50_000, -49_991), 7, 3)) and not np.allclose(z, factors._normals(0, np.arange(-50_000, 50_000), 7, 3))
+
+
+def test_heavy_users_are_not_put_into_one_block(spark, monkeypatch):
+    c = spark.range(900).select(F.when(F.col("id") < 800, 1).otherwise(F.col("id")).alias("u"), F.lit(0).alias("t"), F.col("id").alias("v"))
+    assert factors._Blocks.number(c) == 1
+    monkeypatch.setattr(factors, "TENSOR_CELLS", 100)
+    assert factors._Blocks.number(c) == 0 and factors._Blocks.number(c.where("u > 1")) > 0
+
+
 def test_accuracy_covers_all_models_and_folds(spark, monkeypatch):
     from dualmix.plans import workloads
 
