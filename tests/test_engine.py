@@ -247,6 +247,7 @@ def test_tensor_draws_the_same_in_blocks_and_by_joins(spark, monkeypatch):
     for blocks in (0, 1, 5):
         monkeypatch.setattr(factors._Blocks, "number", staticmethod(lambda cells, n=blocks: n))
         monkeypatch.setattr(factors, "TENSOR_SLICE", 50)
+        monkeypatch.setattr(factors, "PIECE", 900)
         kept = factors.TensorMC(dim=3, burn_in=1, samples=2).fit(c)
         found.append([{r.id: r.vec for r in part.collect()} for f in kept for part in (f.users, f.items, f.times)])
     for other in found[1:]:
