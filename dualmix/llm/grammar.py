@@ -32,7 +32,9 @@ _HEAD = "<4sIIIIIIB"
 
 
 def _gather(begin: np.ndarray, size: np.ndarray) -> np.ndarray:
-    return np.arange(size.sum()) + np.repeat(begin - (np.cumsum(size) - size), size)
+    out = np.repeat(begin - (np.cumsum(size) - size), size)
+    out += np.arange(len(out))
+    return out
 
 
 class Grown:
@@ -61,12 +63,15 @@ def _grouped(key: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         return key[order], at[order]
     both = key << shift | at
     both.sort()
-    return both >> shift, (both & (1 << shift) - 1).astype(np.int32)
+    at = both & (1 << shift) - 1
+    both >>= shift
+    return both, at
 
 
 class Pairs:
     """A sequence under replacement: symbols in a list linked both ways, and every pair's number and occurrences.
 
+    Places are held in 32 bits and used in 64, which NumPy takes as they are.
     A pair's number is looked up by place. A round makes new symbols only, and leaves no occurrence
     of the pairs that it replaces, so pairs that it brings are none of the old ones and are numbered after them.
     """
@@ -83,19 +88,22 @@ class Pairs:
         self.code = np.full(n, -1, np.int32)
         self.counts, self.start, self.size, self.pool = Grown(), Grown(), Grown(), Grown(n + 1)
         self.known = first
-        self._number(np.flatnonzero(self.next >= 0).astype(np.int32))
+        self._number(np.flatnonzero(self.next >= 0))
 
     def _number(self, at: np.ndarray) -> None:
         """Give the pairs at these places numbers of their own; one that occurs once gets none."""
         if not len(at):
             return
-        key, at = _grouped(self.sym[at].astype(np.int64) * self.known + self.sym[self.next[at]], at)
+        key = self.sym.take(at).astype(np.int64)
+        key *= self.known
+        key += self.sym.take(self.next.take(at))
+        key, at = _grouped(key, at)
         lead = np.flatnonzero(np.append(True, key[1:] != key[:-1]))
         count = np.diff(np.append(lead, len(key)))
         often = count > 1
         if not often.any():
             return
-        at, count = at[np.repeat(often, count)], count[often]
+        at, count = at.compress(np.repeat(often, count)), count.compress(often)
         self.code[at] = np.repeat(np.arange(self.counts.n, self.counts.n + len(count), dtype=np.int32), count)
         self.start.add(self.pool.n + np.cumsum(count) - count)
         self.counts.add(count)
@@ -105,24 +113,24 @@ class Pairs:
     def _places(self, codes: np.ndarray) -> np.ndarray:
         """Where these pairs stand now, ascending."""
         size = self.size.all[codes]
-        at = self.pool.all[_gather(self.start.all[codes], size)]
-        at = at[self.code[at] == np.repeat(codes, size)]
+        at = self.pool.all.take(_gather(self.start.all[codes], size))
+        at = at.compress(self.code.take(at) == np.repeat(codes.astype(np.int32), size))
         at.sort()
-        return at
+        return at.astype(np.intp)
 
     def _apart(self, at: np.ndarray, rank: np.ndarray) -> np.ndarray:
         """Which of the occurrences to replace: none overlaps another, the least rank has its way, and no more would fit."""
         chosen = np.ones(len(at), bool)
         left = np.arange(len(at))
-        tied = self.next[at[:-1]] == at[1:]  # an occurrence and the next overlap
+        tied = self.next.take(at[:-1]) == at[1:]  # an occurrence and the next overlap
         alone = np.ones(len(at), bool)
         alone[1:] &= ~tied
         alone[:-1] &= ~tied
-        left = left[~alone]
+        left = left.compress(~alone)
         chosen[left] = False
         while len(left):
             a, r = at[left], rank[left]
-            tied = self.next[a[:-1]] == a[1:]
+            tied = self.next.take(a[:-1]) == a[1:]
             before, after = np.append(False, tied), np.append(tied, False)
             same = np.append(False, tied & (r[1:] == r[:-1]))
             lead = np.flatnonzero(~same)  # runs of one pair that overlaps itself, such as aaaa
@@ -134,8 +142,8 @@ class Pairs:
             gone = take.copy()
             gone[1:] |= take[:-1] & tied
             gone[:-1] |= take[1:] & tied
-            chosen[left[take]] = True
-            left = left[~gone]
+            chosen[left.compress(take)] = True
+            left = left.compress(~gone)
         return chosen
 
     def round(self) -> np.ndarray | None:
@@ -150,11 +158,11 @@ class Pairs:
             codes = codes[np.argsort(-counts[codes], kind="stable")]
             rank = np.full(len(counts), -1, np.int32)
             rank[codes] = np.arange(len(codes))
-            mine, used = rank[self.code[at]], np.ones(len(codes), bool)
+            mine, used = rank.take(self.code.take(at)), np.ones(len(codes), bool)
             chosen = self._apart(at, mine)
-            run = np.cumsum(np.append(True, self.next[at[:-1]] != at[1:])) - 1  # occurrences that overlap one another
+            run = np.cumsum(np.append(True, self.next.take(at[:-1]) != at[1:])) - 1  # occurrences that overlap one another
             while True:  # a pair that gets one place only waits for a later round
-                few = used & (np.bincount(mine[chosen], minlength=len(codes)) < 2)
+                few = used & (np.bincount(mine.compress(chosen), minlength=len(codes)) < 2)
                 if not few.any():
                     break
                 used &= ~few
@@ -165,7 +173,7 @@ class Pairs:
                 chosen[out] = False
                 chosen[again] = self._apart(at[again], mine[again])
             if chosen.any():
-                return self._replace(at[chosen], mine[chosen], codes)
+                return self._replace(at.compress(chosen), mine.compress(chosen), codes)
             counts[codes[0]] = 0
             self._forget(codes)
 
@@ -182,33 +190,35 @@ class Pairs:
         where = np.full(len(codes), -1, np.int64)
         where[rank] = i  # any place of each
         some = where >= 0
-        new = (np.cumsum(some, dtype=np.int32) - 1)[rank]
-        j, where = self.next[i], where[some]
+        new = (np.cumsum(some, dtype=np.int32) - 1).take(rank)
+        j, where = self.next.take(i).astype(np.intp), where[some]
         pairs = np.stack([self.sym[where], self.sym[self.next[where]]], 1)
-        h, k = self.prev[i], self.next[j]
+        h, k = self.prev.take(i), self.next.take(j)
         self.code[i] = -1
-        lost = [self.code[j]]
+        lost = [self.code.take(j)]
         self.code[j] = -1
-        h = h[h >= 0]
-        lost.append(self.code[h])
+        h = h.compress(h >= 0).astype(np.intp)
+        lost.append(self.code.take(h))
         self.code[h] = -1
         code, counts = np.concatenate(lost), self.counts.all
-        code = code[code >= 0]
+        code = code.compress(code >= 0)
         if 8 * len(code) < len(counts):
             np.subtract.at(counts, code, np.int32(1))
         else:
             counts -= np.bincount(code, minlength=len(counts)).astype(np.int32)
         counts[codes[some]] = 0  # an occurrence that isn't replaced overlapped one that is
         self.alive[j] = False
-        self.sym[i] = self.known + new
+        new += np.int32(self.known)
+        self.sym[i] = new
         self.next[i] = k
         inner = k >= 0
-        self.prev[k[inner]] = i[inner]
-        h = self.prev[i]
+        led = i.compress(inner)
+        self.prev[k.compress(inner).astype(np.intp)] = led
+        h = self.prev.take(i)
         apart = h >= 0
         apart[1:] &= h[1:] != i[:-1]
         self.known += len(where)
-        self._number(np.concatenate([i[inner], h[apart]]))
+        self._number(np.concatenate([led, h.compress(apart)]))
         return pairs
 
 

@@ -86,11 +86,85 @@ def _byte_letters() -> dict[int, int]:
     return {**{b: b for b in plain}, **{b: 0x100 + i for i, b in enumerate(rest)}}
 
 
+class Numbered:
+    """Numbers of short chunks, found for arrays of chunks at once.
+
+    A chunk's bytes and its size are three words, which are compared whole; their hash only says where to look.
+    """
+
+    LONGEST = 23
+    _KEEP = np.array([[(1 << 8 * min(max(n - 8 * i, 0), 8)) - 1 for i in range(3)] for n in range(LONGEST + 1)], np.uint64)
+    #: The words of a number that is never found.
+    _NO_CHUNK = np.uint64((1 << 64) - 1)
+
+    def __init__(self, room: int = 1 << 18):
+        self.words = np.empty((room // 2, 3), np.uint64)
+        self.n = 0
+        self._clear(room)
+
+    def _clear(self, room: int) -> None:
+        self.at = np.full(room, -1, np.int32)
+        self.shift = np.uint64(65 - room.bit_length())
+
+    def _packed(self, raw: bytes, starts: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """The words of chunks of up to 23 bytes; behind the last chunk ``raw`` has room for them."""
+        words = np.ndarray(len(raw) - 23, "V24", raw, 0, (1,))[starts].view("<u8").reshape(-1, 3)  # the bytes from each place on
+        words &= self._KEEP.take(size, axis=0)
+        words[:, 2] |= size.astype(np.uint64) << np.uint64(56)
+        return words
+
+    def _slots(self, words: np.ndarray) -> np.ndarray:
+        h = words[:, 0] * np.uint64(0x9E3779B97F4A7C15)
+        for i in (1, 2):
+            h ^= h >> np.uint64(29)
+            h += words[:, i]
+            h *= np.uint64(0xBF58476D1CE4E5B9)
+        return (h >> self.shift).astype(np.intp)
+
+    def add(self, keys: list[bytes]) -> None:
+        """The next numbers for these chunks, which have none; a longer one is never found."""
+        size = np.fromiter(map(len, keys), np.int64, len(keys))
+        short = np.flatnonzero(size <= self.LONGEST)
+        n = self.n + len(keys)
+        if n > len(self.words):
+            self.words = np.append(self.words[: self.n], np.empty((max(n, 2 * len(self.words)) - self.n, 3), np.uint64), axis=0)
+        self.words[self.n : n] = self._NO_CHUNK
+        self.words[self.n + short] = self._packed(b"".join([*keys, bytes(24)]), (np.cumsum(size) - size)[short], size[short])
+        new, self.n = self.n + short, n
+        if 2 * n > len(self.at):
+            self._clear(1 << (2 * n).bit_length())
+            new = np.flatnonzero(self.words[:n, 2] != self._NO_CHUNK)
+        slot = self._slots(self.words[new])
+        while len(new):
+            free = self.at[slot] < 0
+            self.at[slot[free]] = new[free]
+            left = self.at[slot] != new
+            new, slot = new[left], slot[left] + 1 & len(self.at) - 1
+
+    def find(self, raw: bytes, starts: np.ndarray, size: np.ndarray) -> np.ndarray:
+        """The chunks' numbers, -1 for one that has none or is long; ``raw`` ends with 24 bytes more."""
+        out = np.full(len(starts), -1, np.intp)
+        todo = np.flatnonzero(size <= self.LONGEST)
+        words = self._packed(raw, starts.take(todo), size.take(todo))
+        slot = self._slots(words)
+        while len(todo):
+            at = self.at.take(slot).astype(np.intp)
+            some = at >= 0
+            own = self.words.take(at, axis=0, mode="clip")
+            same = some.copy()
+            for i in range(3):
+                same &= own[:, i] == words[:, i]
+            out[todo.compress(same)] = at.compress(same)
+            some &= ~same  # another chunk stands there
+            todo, words, slot = todo.compress(some), words.compress(some, axis=0), slot.compress(some) + 1 & len(self.at) - 1
+        return out
+
+
 class Encoder:
     """Encodes batches of texts; ``limit`` bounds the chunks whose ids it keeps in memory, of which the often met stay.
 
     A new chunk that is one blank and letters is a single piece, so it goes straight to the
-    merges of the tokenizer's model; the whole tokenizer takes any other.
+    merges of the tokenizer's model, the whole tokenizer takes any other.
     """
 
     def __init__(self, path: str, limit: int = 450_000):
@@ -118,6 +192,9 @@ class Encoder:
 
     def _empty(self) -> None:
         self.kept: dict[bytes, int] = {}
+        self.numbered = Numbered()
+        #: Kept chunks that are not numbered there yet.
+        self.late: list[bytes] = []
         self.ids = np.zeros(1 << 16, np.uint32)
         self.ends = np.zeros(1 << 15, np.int64)
         self.hits = np.zeros(1 << 15, np.uint16)
@@ -139,6 +216,7 @@ class Encoder:
         self.hits = np.append(hits, np.zeros(1 << 15, np.uint16))
         self.used = len(ids)
         self.kept = {k: i for i, (k, _) in enumerate(pieces)}
+        self.late = list(self.kept)
 
     def _lowered(self, words: list[str]) -> list[str]:
         """Words without white space as the tokenizer's normalizer leaves them."""
@@ -180,6 +258,7 @@ class Encoder:
         self.ends[n + 1 : n + 1 + len(keys)] = ends
         self.used = int(ends[-1])
         self.kept.update(zip(keys, range(n, n + len(keys))))
+        self.late += keys
 
     def _count(self, key: bytes) -> int:
         """How many ids a chunk has."""
@@ -241,22 +320,28 @@ class Encoder:
             self._prune()
         if len(starts) <= 64:  # a few chunks, as an edit brings: no dictionary
             raw, ends = data.tobytes(), bounds.tolist()
-            keys, which = [raw[a:b] for a, b in zip(ends[:-1], ends[1:])], None
+            keys = [raw[a:b] for a, b in zip(ends[:-1], ends[1:])]
             fresh = list(dict.fromkeys(k for k in keys if k not in self.kept))
             if fresh:
                 self._add(fresh)
             at = np.fromiter(map(self.kept.__getitem__, keys), np.int64, len(keys))
         else:
-            arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).dictionary_encode()
-            keys, which = _values(arr.dictionary), arr.indices.to_numpy()
-            at = np.fromiter(map(self.kept.get, keys, repeat(-1)), np.int64, len(keys))
-            fresh = np.flatnonzero(at < 0)
-            if len(fresh):
-                at[fresh] = np.arange(len(self.kept), len(self.kept) + len(fresh))
-                self._add([keys[i] for i in fresh.tolist()])
+            if self.late:
+                self.numbered.add(self.late)
+                self.late = []
+            at = self.numbered.find(data.tobytes() + bytes(24), bounds[:-1], np.diff(bounds))
+            lacking = np.flatnonzero(at < 0)
+            if len(lacking):
+                arr = pa.Array.from_buffers(pa.large_binary(), len(starts), [None, pa.py_buffer(bounds), pa.py_buffer(data)]).take(pa.array(lacking)).dictionary_encode()
+                keys = _values(arr.dictionary)
+                found = np.fromiter(map(self.kept.get, keys, repeat(-1)), np.int64, len(keys))
+                fresh = np.flatnonzero(found < 0)
+                if len(fresh):
+                    found[fresh] = np.arange(len(self.kept), len(self.kept) + len(fresh))
+                    self._add([keys[i] for i in fresh.tolist()])
+                at[lacking] = found[arr.indices.to_numpy()]
         self.hits[at] += 1
-        begin, end = self.ends[at], self.ends[at + 1]
-        return (starts, begin, end) if which is None else (starts, begin[which], end[which])
+        return starts, self.ends.take(at), self.ends.take(at + 1)
 
     def encode(self, texts: pa.Array, end: int | None = END_ID) -> tuple[np.ndarray, np.ndarray]:
         """Ids of all texts one after another (each followed by ``end``), and offsets by text."""

@@ -9,6 +9,7 @@ from hypothesis import strategies as st
 from tokenizers import Tokenizer
 
 from dualmix.llm import common, edits, grammar, packing
+from dualmix.llm import tokens
 from dualmix.llm.tokens import encoder, tokenizer_path
 
 ODD = ["", " ", "a  b", "x\n\n\ny \t z  ", "it's  'll we'll\n 's", "é ́x", "\x1c a \x1f", "a  b  　c ", "İI ΑΣ.", "a<|endoftext|>,b", "1 234 5.5  \n", "\r\n a \r\nb"]
@@ -301,3 +302,42 @@ def test_pairs_that_only_overlap_themselves_are_left_out_at_once(monkeypatch):
     monkeypatch.setattr(grammar.Pairs, "_places", lambda self, codes: calls.append(1) or places(self, codes))
     seq, _, pairs, _ = grammar.compress(ids, np.array([0, len(ids)]), 2000)
     assert (seq == ids).all() and not len(pairs) and len(calls) < 10
+
+
+def test_chunks_met_before_are_found_without_their_bytes_objects(monkeypatch):
+    enc, asked, values = tokens.Encoder(tokenizer_path("word_bpe_49k.json")), [], tokens._values
+    monkeypatch.setattr(tokens, "_values", lambda arr: asked.append(len(arr)) or values(arr))
+    long = "ab" * 40
+    texts = pa.array([f"{' '.join(f'w{chr(97 + i % 26)}{chr(97 + i // 26)}' for i in range(300))} {long}"])
+    first, _ = enc.encode(texts)
+    again, _ = enc.encode(texts)
+    assert (first == again).all() and asked[0] > 300 and asked[1:] == [1]  # of the second text only the long chunk
+
+
+@pytest.mark.parametrize("crowded", [False, True])
+def test_numbered_chunks_are_told_apart_by_all_their_bytes(monkeypatch, crowded):
+    if crowded:
+        monkeypatch.setattr(tokens.Numbered, "_slots", lambda self, words: np.full(len(words), 3))
+    random.seed(23)
+    keys = {b"\0" * n for n in range(1, 24)} | {b"a" * n for n in range(1, 40)} | {b"a" * n + b"\0" for n in range(1, 30)} | {b"\xff" * n for n in range(1, 30)}
+    keys = list(keys | {bytes(random.choices(b"ab\0\xff", k=random.randint(1, 24))) for _ in range(300)})
+    known, lacking = keys[: len(keys) // 2], keys[len(keys) // 2 :]
+    held = tokens.Numbered(16)
+    for i in range(0, len(known), 7):
+        held.add(known[i : i + 7])
+    asked = [*known, *lacking, *known[::-1]]
+    size = np.array([len(k) for k in asked])
+    got = held.find(b"".join([*asked, bytes(24)]), np.cumsum(size) - size, size)
+    want = {k: i for i, k in enumerate(known) if len(k) <= 23}
+    assert got.tolist() == [want.get(k, -1) for k in asked]
+
+
+@pytest.mark.parametrize("name", ["byte_bpe_50k.json", "word_bpe_49k.json"])
+def test_ids_stay_the_tokenizers_while_chunks_are_forgotten(name):
+    enc = tokens.Encoder(tokenizer_path(name), limit=200)
+    random.seed(29)
+    word = lambda: "".join(random.choices("abcé,.1İ", k=random.choice([1, 2, 3, 9, 30])))
+    for _ in range(12):
+        texts = [" ".join(word() for _ in range(random.randint(0, 40))) for _ in range(10)]
+        ids, bounds = enc.encode(pa.array(texts), None)
+        assert [ids[a:b].tolist() for a, b in zip(bounds[:-1], bounds[1:])] == [e.ids for e in enc.tok.encode_batch(texts, add_special_tokens=False)]
