@@ -267,3 +267,19 @@ def test_shards_counts_are_added_once(spark):
     got = topk.topk(q, items, 5, "bf", shards=4)
     assert {(r.examined, r.accesses) for r in got.collect()} == {(90, 90)} and got.count() == 150
     assert got._jdf.queryExecution().optimizedPlan().toString().count("Window [") <= 3
+
+
+def test_many_sets_are_searched_by_themselves_in_one_search(spark):
+    rng = np.random.default_rng(3)
+    items = [(run, v, rng.random(3).tolist()) for run in (2, 7) for v in range(90)]
+    asked = [(run, q, q, q % 3, rng.random(4).tolist()) for run in (2, 7) for q in range(20)]
+    own = [(run, t, v, float(rng.random())) for run in (2, 7) for t in range(3) for v in range(0, 90, 4)]
+    i, q, c = (spark.createDataFrame(x, s) for x, s in ((items, "run int, v long, ivec array<double>"), (asked, "run int, qid long, u long, t int, qvec array<double>"), (own, "run int, t int, v long, p double")))
+    pick = lambda df, run: df.where(F.col("run") == run).drop("run")
+    plain = lambda q: q.withColumn("qvec", F.slice("qvec", 1, 3))
+    for shards in (1, 3):
+        for ask, context in ((plain, None), (lambda q: q, c)):
+            for prune in (False, True):
+                got = {(r.run, r.qid, r["rank"]): (r.v, r.score) for r in topk.topk(ask(q), i, 5, "bf", context, shards, prune, by=("run", [2, 7])).collect()}
+                want = {(run, r.qid, r["rank"]): (r.v, r.score) for run in (2, 7) for r in topk.topk(ask(pick(q, run)), pick(i, run), 5, "bf", None if context is None else pick(c, run), shards, prune).collect()}
+                assert got == want and len(got) == 200
